@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trajcrowd.llm import decontamination, packing, tokens
+from trajcrowd.llm import decontamination, packing, personal_data, secrets, tokens
 from trajcrowd.llm.common import table
 
 
@@ -18,7 +18,9 @@ def queries():
     return {
         "op1_decontamination": decontamination.op1_decontamination,
         "op3_best_fit_packing": op3_best_fit_packing,
+        "op5_secret_scan": secrets.op5_secret_scan,
         "op8_token_counts": op8_token_counts,
+        "op9_personal_data": personal_data.op9_personal_data,
     }
 
 
