@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trajcrowd.llm import decontamination, packing, personal_data, secrets, tokens
+from trajcrowd.llm import decontamination, embedding_duplicates, near_duplicates, packing, personal_data, secrets, tokens
 from trajcrowd.llm.common import table
 
 
@@ -19,8 +19,10 @@ def queries():
         "op1_decontamination": decontamination.op1_decontamination,
         "op3_best_fit_packing": op3_best_fit_packing,
         "op5_secret_scan": secrets.op5_secret_scan,
+        "op7_minhash_near_duplicates": near_duplicates.op7_minhash_near_duplicates,
         "op8_token_counts": op8_token_counts,
         "op9_personal_data": personal_data.op9_personal_data,
+        "op10_embedding_near_duplicates": embedding_duplicates.op10_embedding_near_duplicates,
     }
 
 
