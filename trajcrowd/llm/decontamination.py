@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from trajcrowd.llm.common import table, written
 
 #: Words in a shard of the index before it is closed, and test windows searched at once (about 80 bytes each).
-SHARD_WORDS, BLOCK_WINDOWS = 1 << 20, 1 << 18
+SHARD_WORDS, BLOCK_WINDOWS = 1 << 19, 1 << 18
 #: Bytes of lower-case words (digits, a-z, all above ASCII), capitals folded; others become spaces.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
