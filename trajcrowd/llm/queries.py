@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trajcrowd.llm import decontamination, embedding_duplicates, near_duplicates, packing, personal_data, secrets, tokens
+from trajcrowd.llm import decontamination, embedding_duplicates, near_duplicates, packing, personal_data, secrets, sharding, tokens
 from trajcrowd.llm.common import table
 
 
@@ -19,6 +19,7 @@ def queries():
         "op1_decontamination": decontamination.op1_decontamination,
         "op3_best_fit_packing": op3_best_fit_packing,
         "op5_secret_scan": secrets.op5_secret_scan,
+        "op6_label_propagation_shards": sharding.op6_label_propagation_shards,
         "op7_minhash_near_duplicates": near_duplicates.op7_minhash_near_duplicates,
         "op8_token_counts": op8_token_counts,
         "op9_personal_data": personal_data.op9_personal_data,
