@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trajcrowd.llm import decontamination, embedding_duplicates, near_duplicates, packing, personal_data, secrets, sharding, tokens
+from trajcrowd.llm import decontamination, embedding_duplicates, near_duplicates, packing, personal_data, secrets, sharding, tokens, toxicity
 from trajcrowd.llm.common import table
 
 
@@ -17,6 +17,7 @@ def op8_token_counts(spark, sf_dir):
 def queries():
     return {
         "op1_decontamination": decontamination.op1_decontamination,
+        "op2_toxicity": toxicity.op2_toxicity,
         "op3_best_fit_packing": op3_best_fit_packing,
         "op5_secret_scan": secrets.op5_secret_scan,
         "op6_label_propagation_shards": sharding.op6_label_propagation_shards,
