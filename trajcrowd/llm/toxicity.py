@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trajcrowd.llm.common import fold, table
+from trajcrowd.llm.near_duplicates import shingle_set, signature
 
 #: Weight of a unit of spread; the widest step between two letters of a triple.
 DECAY, STEP = 0.6, 3
@@ -160,6 +161,17 @@ def _words(codes, starts, first) -> list[list[tuple[int, ...]]]:
     return [sorted(set(all_words[a:b])) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
 
 
+def with_insertions(words: list[bytes]) -> dict[bytes, bytes]:
+    """{variant: word}: words of four letters or more with one letter put in, at up to four inner places."""
+    out = {}
+    for w in words:
+        if len(w) >= 5:
+            draw = sum(w) * 7 + len(w)
+            for i in {2 + (draw + k) % (len(w) - 2) for k in range(4)}:
+                out[w[:i] + bytes([1 + (draw + 5 * i) % 26]) + w[i:]] = w
+    return out
+
+
 def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, ridge: float) -> tuple[np.ndarray, float]:
     """Linear support vector machine with squared hinge loss, by Newton steps on the rows inside the margin."""
     x = np.hstack((x, np.ones((len(x), 1))))
@@ -175,8 +187,22 @@ def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, ridge: float)
     return w[:-1], float(w[-1])
 
 
+def without_copies(texts: list[str], labels: list[int]) -> tuple[list[str], list[int]]:
+    """Drops exact and near copies, whose words would otherwise look as if many texts had them."""
+    seen, kept = set(), []
+    for i, text in enumerate(texts):
+        shingles = shingle_set(text)
+        sig = signature(shingles, 16) if len(shingles) else np.zeros(16, np.uint32)
+        keys = {(k, sig[4 * k : 4 * k + 4].tobytes()) for k in range(4)}
+        if not keys & seen:
+            kept.append(i)
+        seen |= keys
+    return [texts[i] for i in kept], [labels[i] for i in kept]
+
+
 def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns: int = 6) -> Machine:
     """Fits a machine; without both classes it answers the share of toxic texts for every text."""
+    texts, toxic = without_copies(texts, toxic)
     y = np.asarray(toxic)
     if not len(y) or y.min() == y.max():
         share = float(y.mean()) if len(y) else 0.0
@@ -194,6 +220,12 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
     good = value > 1e-6 * value[-1]
     project = vector[:, good] / np.sqrt(value[good])  # landmark weights of each feature
     to_table = marks.T.astype(np.float64) @ project
+
+    @functools.cache
+    def features(word: bytes) -> np.ndarray:
+        k, v = triples(tuple(word))
+        return v @ to_table[k]
+
     # the word that stands for a text: first the one that leans most to the toxic side
     chosen = [max(own, key=lambda w: (lean.get(w, -9.0), w)) if label else max(own, key=lambda w: (neg[w] < 3, hash(w) % 97, w)) for own, label in zip(words, y, strict=True)]
     against: dict[bytes, None] = dict.fromkeys([w for w, _ in neg.most_common(3000)])
@@ -204,25 +236,25 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
     weights, bias = np.zeros(1 << 15), 0.0
     for _ in range(turns):
         against.update(dict.fromkeys(w for w, label in zip(chosen, y, strict=True) if not label))
-        for_, no = Counter(w for w, label in zip(chosen, y, strict=True) if label), list(against)
-        yes = list(for_)
-        x = np.vstack([feature_matrix([tuple(w) for w in part]) @ to_table for part in _parts(yes + no)])
-        label = np.concatenate((np.ones(len(yes)), -np.ones(len(no))))
-        cost = np.concatenate((np.array([math.sqrt(for_[w]) for w in yes]), np.ones(len(no))))
+        for_ = Counter(w for w, label in zip(chosen, y, strict=True) if label)
+        # a text stands for its most toxic word only; words that many toxic and hardly any clean texts have count as well
+        for_.update({w: pos[w] for w in lean if lean[w] > 2 and pos[w] >= 8})
+        yes, no = list(for_), list(against)
+        # the same words with an inserted letter, on both sides, so that an insertion says nothing by itself
+        more_yes = with_insertions([w for w in yes if for_[w] > 1 and lean.get(w, 0) > 2])
+        more_no = with_insertions(no[:1500])
+        x = np.stack([features(w) for w in [*yes, *more_yes, *no, *more_no]])
+        label = np.concatenate((np.ones(len(yes) + len(more_yes)), -np.ones(len(no) + len(more_no))))
+        cost = np.concatenate((np.array([math.sqrt(for_[w]) for w in yes]), np.array([0.5 * math.sqrt(for_[w]) for w in more_yes.values()]), np.ones(len(no)), np.full(len(more_no), 0.5)))
         w, bias = _squared_hinge(x, label, cost, ridge=0.05)
         weights = to_table @ w
         value = word_scores(joined, starts, weights.astype(np.float32))
         chosen = [own[int(np.argmax(value[a : a + len(own)]))] for own, a in zip(words, first.tolist(), strict=True)]
     top = np.maximum.reduceat(value, first) + bias
-    slope, shift = _platt(top, y)
+    slope, shift = _platt(np.clip(top, -1.5, 1.5), y)  # values beyond the margin say no more about where to cut
     return Machine(weights, bias, slope, shift)
 
 
-def _parts(items: list, n: int = 500):
-    for i in range(0, len(items), n):
-        yield items[i : i + n]
-
-
 def _platt(value: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     """Logistic fit of labels on values, with both classes of equal weight and softened targets."""
     share = y.mean()
