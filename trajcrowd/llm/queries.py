@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trajcrowd.llm import decontamination, embedding_duplicates, near_duplicates, packing, personal_data, secrets, sharding, tokens, toxicity
+from trajcrowd.llm import decontamination, embedding_duplicates, language_model, near_duplicates, packing, personal_data, secrets, sharding, tokens, toxicity
 from trajcrowd.llm.common import table
 
 
@@ -19,6 +19,7 @@ def queries():
         "op1_decontamination": decontamination.op1_decontamination,
         "op2_toxicity": toxicity.op2_toxicity,
         "op3_best_fit_packing": op3_best_fit_packing,
+        "op4_language_model": language_model.op4_language_model,
         "op5_secret_scan": secrets.op5_secret_scan,
         "op6_label_propagation_shards": sharding.op6_label_propagation_shards,
         "op7_minhash_near_duplicates": near_duplicates.op7_minhash_near_duplicates,
