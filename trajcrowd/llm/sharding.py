@@ -1,21 +1,20 @@
 """Sharding by balanced label propagation, in DataFrame functions only.
 
 Documents with equal texts are linked. Members of a link group are interchangeable, so the state of the propagation is
-the number of members that a group has in each shard: a group of any size is at most as many rows as there are shards.
-Each round, members move to the shard where most of their group is, as far as the quotas of the shards allow; groups
+the number of members that a group has in each shard, one row whatever the size of the group. Each round, members move to the shard where most of their group is, as far as the quotas of the shards allow; groups
 that no shard can hold flow on to the next. Documents without links fill what the quotas leave, so that the numbers of
 documents of any two shards differ by one at most.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from trajcrowd.llm.common import slices, table, unsigned_crc32, written
 
 SHARDS = 24
-ROUNDS = 16
+ROUNDS = 12
 
 
 def _by_shard(values: list) -> Column:
@@ -23,46 +22,50 @@ def _by_shard(values: list) -> Column:
 
 
 def propagate(groups: DataFrame, quotas: list[int], rounds: int = ROUNDS) -> DataFrame:
-    """(k1, k2, shard, c): how many members of each group (k1, k2, n) go to which shard.
+    """(k1, k2, c): for each group (k1, k2, n) an array with the number of its members in every shard.
 
-    Starts with members dealt round. A round has two small aggregates of one row per shard for the driver. Blocks of
-    members move whole where a hash of the group lies below the share of the demand that the quota leaves; blocks
-    that are large against a quota move that share of their members instead. No shard exceeds its quota by a move.
+    Starts with members dealt round. A round is an aggregate of one number per shard for the driver and a rewrite of
+    the rows, without a shuffle. Members that lie apart go where most of their group is, among shards with room:
+    all of them where a draw lies below the share of the demand that the quota leaves, or that share of the members
+    where the group is large against the quota.
     """
     k = len(quotas)
+    shard = F.sequence(F.lit(0), F.lit(k - 1))
     first = F.pmod(F.xxhash64("k1", "k2"), F.lit(k))
-    dealt = groups.select("k1", "k2", "n", F.explode(F.sequence(F.lit(0), F.least(F.col("n"), F.lit(k)) - 1)).alias("i"))
-    state = dealt.select("k1", "k2", F.pmod(first + F.col("i"), F.lit(k)).cast("int").alias("shard"), (F.floor(F.col("n") / k) + (F.col("i") < F.pmod("n", F.lit(k))).cast("long")).cast("long").alias("c"))
-    state = written(state, "labels")
-    group = Window.partitionBy("k1", "k2")
+    dealt = F.transform(shard, lambda s: (F.floor(F.col("n") / k) + (F.pmod(s - first, F.lit(k)) < F.pmod("n", F.lit(k))).cast("long")).cast("long"))
+    load = [F.sum(F.element_at("c", s + 1)).alias(str(s)) for s in range(k)]
+
+    def wrote(df: DataFrame) -> tuple[DataFrame, list[int]]:
+        seen = Observation()
+        out = written(df.observe(seen, *load), "labels")
+        return out, [int(seen.get.get(str(s)) or 0) for s in range(k)]
+
+    state, loads = wrote(groups.select("k1", "k2", dealt.alias("c")))
     for step in range(rounds):
-        load = {r.shard: r.load for r in state.groupBy("shard").agg(F.sum("c").alias("load")).collect()}  # one row per shard
-        free = [max(0, quotas[s] - load.get(s, 0)) for s in range(k)]
+        free = [q - x for q, x in zip(quotas, loads, strict=True)]
         free = [f if 100 * f >= q else 0 for f, q in zip(free, quotas, strict=True)]  # the last hundredth is for the evening out
-        open_ = F.element_at(_by_shard(free), F.col("shard") + 1) > 0
-        pull = F.struct("c", F.xxhash64("k1", "k2", "shard").alias("h"), "shard")
-        best = F.max(F.when(open_, pull)).over(group)
-        asked = state.withColumn("own", pull).withColumn("best", best).withColumn("go", F.coalesce(F.col("best") > F.col("own"), F.lit(False)))
-        asked = asked.select("k1", "k2", "shard", "c", F.when(F.col("go"), F.col("best.shard")).alias("to"))
-        demand = {r.to: r.d for r in asked.where("to IS NOT NULL").groupBy("to").agg(F.sum("c").alias("d")).collect()}
-        if not demand:
+        pull = lambda s: F.struct(F.element_at("c", s + 1).alias("c"), F.xxhash64("k1", "k2", s).alias("h"), s.alias("s"))
+        room = _by_shard(free)
+        best = F.array_max(F.transform(F.filter(shard, lambda s: F.element_at(room, s + 1) > 0), pull))
+        asked = state.withColumn("best", best)
+        # members apart from the best shard, except in shards where the group is stronger still
+        apart = F.transform(shard, lambda s: F.when(pull(s) < F.col("best"), F.element_at("c", s + 1)).otherwise(F.lit(0).cast("long")))
+        asked = asked.withColumn("apart", F.when(F.col("best").isNotNull(), apart))
+        total = F.aggregate("apart", F.lit(0).cast("long"), lambda x, y: x + y)
+        demand = asked.agg(*(F.sum(F.when(F.col("best.s") == s, total)).alias(str(s)) for s in range(k))).first()
+        demand = [int(d or 0) for d in demand]
+        if not any(demand):
             break
         # a little less than the quota leaves: what stays behind asks again, and draws differ from round to round
-        share = [(1.0 if demand[s] <= free[s] else 0.9 * free[s] / demand[s]) if s in demand else 0.0 for s in range(k)]
-        rate = F.element_at(_by_shard(share), F.col("to") + 1)
+        share = [0.0 if not d else 1.0 if d <= f else 0.9 * f / d for f, d in zip(free, demand, strict=True)]
+        rate = F.element_at(_by_shard(share), F.col("best.s") + 1)
         draw = F.pmod(F.xxhash64("k1", "k2", F.lit(step)), F.lit(1 << 30)) / float(1 << 30)
-        large = F.col("c") * 64 > F.element_at(_by_shard([max(1, q) for q in quotas]), F.col("to") + 1)
-        part = F.when(large, F.floor(F.col("c") * rate)).when(draw < rate, F.col("c")).otherwise(F.lit(0)).cast("long")
-        moves = written(asked.withColumn("m", F.when(F.col("to").isNotNull(), part).otherwise(F.lit(0).cast("long"))), "moves")
-        coming = {r.to: r.m for r in moves.where("m > 0").groupBy("to").agg(F.sum("m").alias("m")).collect()}
-        over = [s for s, m in coming.items() if m > free[s]]
-        if over:  # a draw that took more than the quota is not carried out in that shard this round
-            moves = moves.withColumn("m", F.when(F.col("to").isin(over), F.floor(F.col("m") * 0)).otherwise(F.col("m")).cast("long"))
-        state = written(
-            moves.select("k1", "k2", "shard", (F.col("c") - F.col("m")).alias("c")).union(moves.where("m > 0").select("k1", "k2", F.col("to").alias("shard"), F.col("m").alias("c")))
-            .groupBy("k1", "k2", "shard").agg(F.sum("c").alias("c")).where("c > 0"),
-            "labels",
-        )
+        large = total * 64 > F.element_at(_by_shard([max(1, q) for q in quotas]), F.col("best.s") + 1)
+        part = F.transform("apart", lambda x: F.when(large, F.floor(x * rate)).when(draw < rate, x).otherwise(F.lit(0)).cast("long"))
+        moved = asked.withColumn("m", F.coalesce(part, F.array_repeat(F.lit(0).cast("long"), k)))
+        coming = F.aggregate("m", F.lit(0).cast("long"), lambda x, y: x + y)
+        after = F.transform("c", lambda x, s: x - F.element_at("m", s + 1) + F.when(s == F.col("best.s"), coming).otherwise(F.lit(0)))
+        state, loads = wrote(moved.select("k1", "k2", after.alias("c")))
     return state
 
 
@@ -90,7 +93,7 @@ def assign(docs: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> DataF
     groups = written(per.groupBy("k1", "k2").agg(F.sum("c").alias("n")).where("n > 1"), "groups")
     state = propagate(groups, quotas, rounds)
     # a group's members in order: so many to this shard, so many to the next
-    spread = state.groupBy("k1", "k2").agg(F.array_sort(F.collect_list(F.struct("shard", "c"))).alias("to"))
+    spread = state.select("k1", "k2", F.transform("c", lambda x, i: F.struct(i.cast("int").alias("shard"), x.alias("c"))).alias("to"))
     before = Window.partitionBy("k1", "k2").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     base = per.join(groups.select("k1", "k2"), ["k1", "k2"], "left_semi").withColumn("base", F.coalesce(F.sum("c").over(before), F.lit(0))).join(spread, ["k1", "k2"]).select("k1", "k2", "bucket", "base", "to")
     inside = Window.partitionBy("k1", "k2", "bucket").orderBy("row")
