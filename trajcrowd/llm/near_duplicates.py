@@ -4,9 +4,10 @@ Two permutations make the whole signature. The first scatters shingle numbers ov
 is the least value of the second permutation, shifted by k, over the scattered positions. So a shingle's contribution to
 all coordinates is one run of consecutive entries of the second permutation.
 
-Only one document per distinct shingle set takes part, and a bucket never emits all its pairs: its members are first
-compared with the bucket's least document, and only members that still lie in different components afterwards are
-compared with each other.
+Only one document per distinct shingle set takes part, and no bucket emits its pairs: members are first compared with
+the bucket's least document. Buckets whose members then still lie in different components are joined into regions, and
+in a region the documents outside its largest component are compared, block against block, with all others. A block
+pair returns a forest of the links it finds. No pair that could join two components is left out.
 """
 
 from __future__ import annotations
@@ -27,6 +28,8 @@ CIRCLE = 1 << 20
 SEED = 20240229
 #: Candidate ids that go to all workers as a set (8 bytes each); above it they are joined by a shuffle.
 BROADCAST_IDS = 1 << 20
+#: Shingles of a block of documents that is compared with another block in one task.
+BLOCK_SHINGLES = 1 << 20
 
 
 class _Hashes(dict):
@@ -43,6 +46,10 @@ _WORDS = _Hashes()
 _MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))
 
 
+def forget_words() -> None:
+    _WORDS.clear()
+
+
 def word_hashes(text: str | None) -> np.ndarray:
     own = text.encode().lower().split() if text else []  # bytes: only A-Z change, only ASCII white space separates
     return np.fromiter(map(_WORDS.__getitem__, own), np.uint64, len(own))
@@ -135,13 +142,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
 
     Links join documents whose shingle sets have 100 * intersection >= ``percent`` * union, confirmed on the full
     sets. ``component_id`` is the smallest doc_id reachable, ``kept`` marks it. Null, empty and wordless texts have
-    no shingles and are linked with nothing. Rows that repeat a doc_id are answered each. An empty table gives none.
+    no shingles and are linked with nothing; so are rows without a doc_id, which are kept. Rows that repeat a doc_id are
+    answered each. An empty table gives none; other columns are ignored.
     """
     spark = docs.sparkSession
     text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     signed = written(text.mapInArrow(_signed(bands, rows, width), "doc_id long, n long, k1 long, k2 long, bands array<long>"), "signed")
     # one representative per distinct set; copies only ever cost this aggregate
-    least = signed.where("n > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.first("bands").alias("bands"))
+    least = signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.first("bands").alias("bands"))
     least = written(least, "distinct-sets")
     members = least.select("id", "n", F.explode("bands").alias("bucket"))
     buckets = members.groupBy("bucket").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("size")).where("size > 1").select("bucket", "rep")
@@ -154,27 +162,83 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     else:
         sets = text.join(wanted.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInArrow(_sets(width), "id long, shingles binary")
     sets = written(sets, "sets").dropDuplicates(["id"]) if _repeated_ids(signed) else written(sets, "sets")
-    linked = verify(pairs, sets, percent)
-    linked = written(linked, "links")
+    linked = written(verify(pairs, sets, percent), "links")
     label = components(linked, "near")
+    late = written(_between_components(shared, label, sets, percent), "links")
+    if not late.isEmpty():
+        label = components(label.select(F.col("node").alias("a"), F.col("component").alias("b")).union(late), "near")
+    by_set = least.select("k1", "k2", "id").join(label, F.col("id") == F.col("node"), "left").select("k1", "k2", F.coalesce("component", "id").alias("component_id"))
+    out = signed.select("doc_id", "n", "k1", "k2").join(by_set, ["k1", "k2"], "left")
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+
+
+def _between_components(shared: DataFrame, label: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) that join different components of ``label`` among documents that share a bucket."""
     placed = shared.select("bucket", "id", "n").join(label, F.col("id") == F.col("node"), "left").select("bucket", "id", "n", F.coalesce("component", "id").alias("component"))
     placed = written(placed, "placed")
-    per = placed.groupBy("bucket", "component").agg(F.count(F.lit(1)).alias("members"))
-    mixed = per.groupBy("bucket").agg(F.max(F.struct("members", "component")).alias("m"), F.count(F.lit(1)).alias("parts")).where("parts > 1").select("bucket", F.col("m.component").alias("main"))
-    live = placed.join(mixed, "bucket")
-    few = live.where("component <> main").select("bucket", F.col("id").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    every = live.select("bucket", F.col("id").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"), "main")
-    open_pairs = few.join(every, "bucket").where("ca <> cb AND (cb = main OR a < b)").where((100 * F.least("na", "nb")) >= (percent * F.greatest("na", "nb")))
-    open_pairs = open_pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    late = written(verify(open_pairs, sets, percent), "late-links")
-    if late.isEmpty():
-        final = label
-    else:
-        final = components(linked.union(late), "near-final")
-    by_set = least.select("k1", "k2", "id").join(final, F.col("id") == F.col("node"), "left").select("k1", "k2", F.coalesce("component", "id").alias("component_id"))
-    out = signed.select("doc_id", "n", "k1", "k2").join(by_set, ["k1", "k2"], "left")
-    component = F.coalesce("component_id", "doc_id")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), (F.col("doc_id") == component).alias("kept"))
+    mixed = placed.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.min("id").alias("rep")).where("lo <> hi").select("bucket", "rep")
+    live = written(placed.join(mixed, "bucket").select("id", "n", "component", "rep").distinct(), "mixed")
+    region = components(live.select(F.col("id").alias("a"), F.col("rep").alias("b")), "regions")
+    docs = written(_with_region(live, region), "regions")
+    per = docs.groupBy("region", "component").agg(F.count(F.lit(1)).alias("docs"), F.sum("n").alias("n"))
+    whole = per.groupBy("region").agg(F.max(F.struct("docs", "component", "n")).alias("m"), F.sum("n").alias("n"))
+    blocks = lambda n: F.greatest(F.lit(1), F.ceil(n / BLOCK_SHINGLES)).cast("int")
+    cut = whole.select("region", F.col("m.component").alias("main"), blocks(F.col("m.n")).alias("inner"), blocks(F.col("n") - F.col("m.n")).alias("outer"))
+    at = docs.join(cut, "region").withColumn("out", F.col("component") != F.col("main"))
+    at = at.withColumn("block", F.pmod(F.xxhash64("id"), F.when(F.col("out"), F.col("outer")).otherwise(F.col("inner"))).cast("int"))
+    others = F.transform(F.sequence(F.lit(0), F.col("outer") - 1), lambda j: F.struct(F.lit(0).alias("kind"), F.least("block", j).alias("i"), F.greatest("block", j).alias("j"), F.col("block").alias("side")))
+    mains = F.transform(F.sequence(F.lit(0), F.col("inner") - 1), lambda j: F.struct(F.lit(1).alias("kind"), F.col("block").alias("i"), j.alias("j"), F.lit(0).alias("side")))
+    inner = F.transform(F.sequence(F.lit(0), F.col("outer") - 1), lambda j: F.struct(F.lit(1).alias("kind"), j.alias("i"), F.col("block").alias("j"), F.lit(1).alias("side")))
+    units = at.select("region", "id", "component", F.explode(F.when(F.col("out"), F.concat(others, mains)).otherwise(inner)).alias("u")).select("region", "id", "component", "u.*")
+    return units.join(sets, "id").groupBy("region", "kind", "i", "j").applyInArrow(_compared(percent), "a long, b long")
+
+
+def _with_region(live: DataFrame, region: DataFrame) -> DataFrame:
+    own = live.select("id", "n", "component").distinct()
+    return own.join(region.select(F.col("node").alias("id"), F.col("component").alias("region")), "id")
+
+
+def _compared(percent: int):
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def run(table_):
+        kind, i, j = (table_.column(c)[0].as_py() for c in ("kind", "i", "j"))
+        ids, component, side = (table_.column(c).to_numpy() for c in ("id", "component", "side"))
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in table_.column("shingles")]
+        left = np.flatnonzero(side == (i if kind == 0 else 0))
+        right = np.flatnonzero(side == (j if kind == 0 else 1))
+        if not len(left) or not len(right):
+            return pa.table([pa.array([], pa.int64())] * 2, schema=schema)
+        size = np.array([len(x) for x in sets], np.int64)
+        # inverted lists of the right side: shingles in order, and the document that each stands in
+        shingles = np.concatenate([sets[k] for k in right])
+        owner = np.repeat(np.arange(len(right)), size[right])
+        order = np.argsort(shingles, kind="stable")
+        shingles, owner = shingles[order], owner[order]
+        parent: dict[int, int] = {}
+
+        def root(x: int) -> int:
+            while parent.setdefault(x, x) != x:
+                parent[x] = parent[parent[x]]
+                x = parent[x]
+            return x
+
+        edges = []
+        for k in left:
+            lo, hi = np.searchsorted(shingles, sets[k], "left"), np.searchsorted(shingles, sets[k], "right")
+            n = hi - lo
+            hits = owner[np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
+            both = np.bincount(hits, minlength=len(right))
+            close = (100 * both >= percent * (size[k] + size[right] - both)) & (component[right] != component[k])
+            for m in np.flatnonzero(close):
+                a, b = root(int(component[k])), root(int(component[right[m]]))
+                if a != b:
+                    parent[max(a, b)] = min(a, b)
+                    edges.append((int(ids[k]), int(ids[right[m]])))
+        return pa.table([pa.array([e[0] for e in edges], pa.int64()), pa.array([e[1] for e in edges], pa.int64())], schema=schema)
+
+    return run
 
 
 def _repeated_ids(signed: DataFrame) -> bool:
@@ -188,5 +252,15 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.select("a", "b", "left", "right").mapInArrow(_verified(percent), "a long, b long")
 
 
+def without_near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of ``docs`` with all their columns, less all but one of every group of near copies."""
+    kept = near_duplicates(docs, width, percent).where("kept AND doc_id IS NOT NULL").select(F.col("doc_id").alias("_kept_id")).distinct()
+    rest = docs.join(kept, docs["doc_id"].cast("long") == kept["_kept_id"], "left_semi")
+    ids = docs.agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
+    if ids[0] != ids[1]:  # a repeated row is a copy of itself
+        rest = rest.dropDuplicates(["doc_id", "text"])
+    return rest.unionByName(docs.where(docs["doc_id"].isNull()))
+
+
 def op7_minhash_near_duplicates(spark, sf_dir):
     return near_duplicates(table(spark, sf_dir, "documents"), width=2)
