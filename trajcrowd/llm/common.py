@@ -40,10 +40,10 @@ def shared_dir(spark: SparkSession) -> str:
     return _LOCAL[app]
 
 
-def written(df: DataFrame, tag: str) -> DataFrame:
+def written(df: DataFrame, tag: str, **options: str) -> DataFrame:
     """``df`` as a table in the shared folder: computed once, lineage cut, safe when executors are lost."""
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex[:12]}"
-    df.write.parquet(path)
+    df.write.options(**options).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from trajcrowd.llm.common import table, written
 
 #: Words in a shard of the index before it is closed, and test windows searched at once (about 80 bytes each).
-SHARD_WORDS, BLOCK_WINDOWS = 1 << 19, 1 << 18
+SHARD_WORDS, BLOCK_WINDOWS = 1 << 17, 1 << 18
 #: Bytes of lower-case words (digits, a-z, all above ASCII), capitals folded; others become spaces.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
 
@@ -34,6 +34,8 @@ def windows_of(item: list[bytes], size: int) -> Iterator[tuple[bytes, ...]]:
         yield tuple(item[i : i + size])
 
 
+#: A row holds a whole shard: pages are closed by size and not after a hundred rows.
+_PAGES = {"parquet.page.size.row.check.min": "1", "parquet.page.size.row.check.max": "4"}
 SHARD = "doc_ids array<long>, doc_starts array<long>, terms array<binary>, list_ends array<long>, postings binary"
 
 
@@ -74,7 +76,7 @@ def build_index(docs: DataFrame, gap: int = 16) -> DataFrame:
     Documents in a shard are ``gap`` or more positions apart, so that no match of up to ``gap`` words crosses them.
     A null or wordless text takes part with no positions.
     """
-    return written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_index(gap), SHARD), "postings")
+    return written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_index(gap), SHARD), "postings", **_PAGES)
 
 
 class _Shard:
@@ -103,24 +105,38 @@ class _Shard:
         return window[start >= 0], start[start >= 0]
 
 
-def _numbered(windows: list[tuple[bytes, ...]], shard: _Shard, width: int) -> tuple[np.ndarray, np.ndarray]:
-    get = shard.numbers.get
-    terms = np.array([[get(w, -1) for w in win] + [0] * (width - len(win)) for win in windows], np.int64).reshape(-1, width)
-    return terms, np.flatnonzero((terms >= 0).all(axis=1))
+class Windows:
+    """Test windows as numbers of their distinct words; width is that of the longest, 0 stands for no word."""
 
+    def __init__(self, windows: list[tuple[bytes, ...]], width: int):
+        number: dict[bytes, int] = {}
+        for w in windows:
+            for x in w:
+                number.setdefault(x, len(number) + 1)
+        self.words, self.width = list(number), width
+        self.table = np.array([[number[x] for x in w] + [0] * (width - len(w)) for w in windows], np.int64).reshape(-1, width)
+        self.lengths = (self.table > 0).sum(axis=1)
 
-def phrase_hits(shard: _Shard, windows: list[tuple[bytes, ...]], width: int) -> tuple[np.ndarray, np.ndarray]:
+    def numbered(self, shard: _Shard) -> tuple[np.ndarray, np.ndarray]:
+        """(the shard's numbers of the words of the windows whose words it all has, which windows those are)."""
+        get = shard.numbers.get
+        own = np.fromiter((get(w, -1) for w in self.words), np.int64, len(self.words))
+        terms = np.concatenate((np.zeros(1, np.int64), own))[self.table]
+        live = np.flatnonzero((terms >= 0).all(axis=1))
+        return terms[live], live
+
+
+def phrase_hits(shard: _Shard, windows: Windows) -> tuple[np.ndarray, np.ndarray]:
     """(window, start) of every exact occurrence in the shard."""
-    terms, live = _numbered(windows, shard, width)
+    terms, live = windows.numbered(shard)
     if not len(live):
         return np.empty(0, np.int64), np.empty(0, np.int64)
-    terms = terms[live]
     often = np.where(terms > 0, shard.frequency(np.maximum(terms, 1)), np.iinfo(np.int64).max)
     by_rarity = np.argsort(often, axis=1, kind="stable")
     first = by_rarity[:, 0]
     rows = np.arange(len(terms))
     window, start = shard.candidates(terms[rows, first], first)
-    for k in range(1, width):
+    for k in range(1, windows.width):
         offset = by_rarity[window, k]
         wanted = terms[window, offset]
         keep = (wanted == 0) | (shard.at[np.minimum(start + offset, len(shard.at) - 1)] == wanted)
@@ -128,19 +144,18 @@ def phrase_hits(shard: _Shard, windows: list[tuple[bytes, ...]], width: int) ->
     return live[window], start
 
 
-def proximity_hits(shard: _Shard, windows: list[tuple[bytes, ...]], width: int, slop: int) -> tuple[np.ndarray, np.ndarray]:
+def proximity_hits(shard: _Shard, windows: Windows, slop: int) -> tuple[np.ndarray, np.ndarray]:
     """(window, position of its rarest word) where each word of the window stands within ``slop`` of that word, in any
     order; ``slop`` is at most the gap between documents."""
-    terms, live = _numbered(windows, shard, width)
+    terms, live = windows.numbered(shard)
     if not len(live):
         return np.empty(0, np.int64), np.empty(0, np.int64)
-    terms = terms[live]
     often = np.where(terms > 0, shard.frequency(np.maximum(terms, 1)), np.iinfo(np.int64).max)
     by_rarity = np.argsort(often, axis=1, kind="stable")
     first = by_rarity[:, 0]
     window, pos = shard.candidates(terms[np.arange(len(terms)), first], np.zeros(len(terms), np.int64))
     reach = np.arange(-slop, slop + 1)
-    for k in range(1, width):
+    for k in range(1, windows.width):
         wanted = terms[window, by_rarity[window, k]]
         near = np.zeros(len(window), bool)
         for d in reach:
@@ -156,7 +171,8 @@ def _search(block, gap: int, width: int, slop: int | None):
 
     def run(batches):
         windows, owners = block.value
-        lengths = np.array([len(w) for w in windows], np.int64)
+        windows = Windows(windows, width)
+        lengths = windows.lengths
         for batch in batches:
             for i in range(batch.num_rows):
                 row = {c: batch.column(j)[i].as_py() for j, c in enumerate(batch.schema.names)}
@@ -164,7 +180,7 @@ def _search(block, gap: int, width: int, slop: int | None):
                 docs = len(shard.starts)
                 bounds = np.append(shard.starts, len(shard.at))
                 words_of = np.add.reduceat((shard.at > 0).astype(np.int64), shard.starts) if docs else np.empty(0, np.int64)
-                window, start = phrase_hits(shard, windows, width)
+                window, start = phrase_hits(shard, windows)
                 edge = np.zeros(len(shard.at) + 1, np.int32)
                 np.add.at(edge, start, 1)
                 np.add.at(edge, start + lengths[window], -1)
@@ -175,7 +191,7 @@ def _search(block, gap: int, width: int, slop: int | None):
                     items.setdefault(d, set()).update(owners[w])
                 near: dict[int, set] = {}
                 if slop is not None:
-                    window, pos = proximity_hits(shard, windows, width, slop)
+                    window, pos = proximity_hits(shard, windows, slop)
                     at = np.searchsorted(bounds, pos, "right") - 1
                     for d, w in set(zip(at.tolist(), window.tolist(), strict=True)):
                         near.setdefault(d, set()).update(owners[w])
@@ -234,19 +250,23 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10, slop: int
     ``items`` lists the items with occurring windows as sorted strings, and ``n_near`` counts items of which a window
     has all its words within ``slop`` positions of its rarest one (0 without ``slop``). Null texts have no words;
     items without words or id have no windows; repeated rows are answered each; an empty side gives zero hits.
-    However large the benchmark, a block of at most ``block_windows`` windows is broadcast at once and the stored
-    index is searched once per block.
+    However large the benchmark, a block of at most ``block_windows`` windows is broadcast at once; with more than
+    one block the index is stored and searched once per block.
     """
     spark, gap = docs.sparkSession, max(size, slop or 0)
-    index = build_index(docs, gap).withColumn("shard", F.monotonically_increasing_id())
     found_schema = "doc_id long, shard long, place int, n_words long, runs array<long>, items array<string>, near_items array<string>"
     lists = ["runs", "items", "near_items"]
-    search = lambda block: index.mapInArrow(_search(spark.sparkContext.broadcast(block), gap, size, slop), found_schema)
     blocks = list_of_two(_blocks(benchmark, size, block_windows))
     first, more = next(blocks)
     if not more:
-        merged = search(first).withColumns({c: F.array(c) for c in lists})
+        # a single block passes over each shard once, as it is built
+        build, find = _index(gap), _search(spark.sparkContext.broadcast(first), gap, size, slop)
+        unnamed = lambda shard: shard.append_column("shard", pa.array([0], pa.int64()))
+        once = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lambda batches: find(map(unnamed, build(batches))), found_schema)
+        merged = once.withColumns({c: F.array(c) for c in lists})
     else:
+        index = build_index(docs, gap).withColumn("shard", F.monotonically_increasing_id())
+        search = lambda block: index.mapInArrow(_search(spark.sparkContext.broadcast(block), gap, size, slop), found_schema)
         parts = written(search(first), "hits")
         for block, _ in blocks:
             parts = parts.union(written(search(block), "hits"))
@@ -263,6 +283,12 @@ def list_of_two(blocks):
     yield held, False
 
 
+def without_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> DataFrame:
+    """The rows of ``docs``, all columns, that hold no benchmark window; rows without a doc_id stay."""
+    leaking = find_leaks(docs, benchmark, size).where("n_hit > 0").select(F.col("doc_id").alias("_leaking_id")).distinct()
+    return docs.join(leaking, docs["doc_id"].cast("long") == leaking["_leaking_id"], "left_anti")
+
+
 def op1_decontamination(spark, sf_dir):
     found = find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), size=10)
     return found.select(
