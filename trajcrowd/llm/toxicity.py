@@ -23,12 +23,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trajcrowd.llm.common import fold, table
-from trajcrowd.llm.near_duplicates import shingle_set, signature
+from trajcrowd.llm.near_duplicates import forget_words, shingle_set, signature
 
 #: Weight of a unit of spread; the widest step between two letters of a triple.
 DECAY, STEP = 0.6, 3
 #: Bounds of the training sample: labelled documents of each class, and characters of them in all.
-SAMPLE_DOCS, SAMPLE_CHARS = 3000, 24_000_000
+SAMPLE_DOCS, SAMPLE_CHARS = 2000, 12_000_000
 LANDMARKS = 384
 SEPARATOR, START = 0, 27
 #: Digits and signs that stand for letters.
@@ -125,18 +125,20 @@ def triples(word: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(keys), np.concatenate(values) / norms(np.array([len(codes)]))[0]
 
 
-def feature_matrix(words: list[tuple[int, ...]]) -> np.ndarray:
-    out = np.zeros((len(words), 1 << 15), np.float32)
-    for i, w in enumerate(words):
-        k, v = triples(w)
-        np.add.at(out[i], k, v)
+def inner(a: list[tuple[np.ndarray, np.ndarray]], b: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
+    """Kernel values of every word of ``a`` with every word of ``b``, both given by their features."""
+    table_, out = np.zeros(1 << 15), np.empty((len(a), len(b)))
+    for i, (k, v) in enumerate(a):
+        np.add.at(table_, k, v)
+        out[i] = [float(table_[q] @ w) for q, w in b]
+        table_[k] = 0
     return out
 
 
 def kernel(x: str, y: str) -> float:
     """The kernel of two single words."""
-    a, b = (feature_matrix([tuple(encode([s])[0])])[0] for s in (x, y))
-    return float(a @ b)
+    one = [[triples(tuple(encode([s])[0].tolist()))] for s in (x, y)]
+    return float(inner(*one)[0, 0])
 
 
 class Machine:
@@ -153,12 +155,16 @@ class Machine:
         return 1 / (1 + np.exp(-np.clip(self.slope * self.values(texts) + self.shift, -60, 60)))
 
 
-def _words(codes, starts, first) -> list[list[tuple[int, ...]]]:
-    """The distinct words of every text."""
-    ends, raw = np.append(starts[1:], len(codes)), codes.astype(np.uint8).tobytes()
-    all_words = [raw[a:b] for a, b in zip(starts.tolist(), ends.tolist(), strict=True)]
-    bounds = np.append(first, len(starts)).tolist()
-    return [sorted(set(all_words[a:b])) for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
+def _words(texts: list[str]) -> tuple[list[bytes], list[np.ndarray]]:
+    """(distinct words of all texts, for every text the numbers of its distinct words)."""
+    number: dict[bytes, int] = {}
+    out = []
+    for text in texts:
+        codes, starts, _ = encode([text])
+        raw, ends = codes.astype(np.uint8).tobytes(), np.append(starts[1:], len(codes))
+        own = {raw[a:b] for a, b in zip(starts.tolist(), ends.tolist(), strict=True)}
+        out.append(np.array([number.setdefault(w, len(number)) for w in sorted(own)], np.int32))
+    return list(number), out
 
 
 def with_insertions(words: list[bytes]) -> dict[bytes, bytes]:
@@ -174,13 +180,14 @@ def with_insertions(words: list[bytes]) -> dict[bytes, bytes]:
 
 def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, ridge: float) -> tuple[np.ndarray, float]:
     """Linear support vector machine with squared hinge loss, by Newton steps on the rows inside the margin."""
-    x = np.hstack((x, np.ones((len(x), 1))))
+    x = np.hstack((x, np.ones((len(x), 1), x.dtype)))
     w, keep = np.zeros(x.shape[1]), ridge * np.eye(x.shape[1])
     keep[-1, -1] = 1e-6
     for _ in range(30):
         inside = y * (x @ w) < 1
-        a, c = x[inside], cost[inside]
-        fresh = np.linalg.solve(keep + (a * c[:, None]).T @ a, (a * c[:, None]).T @ y[inside])
+        a = x[inside].astype(np.float64)
+        b = a * cost[inside][:, None]
+        fresh = np.linalg.solve(keep + b.T @ a, b.T @ y[inside])
         if np.abs(fresh - w).max() < 1e-6:
             break
         w = 0.5 * w + 0.5 * fresh if _ > 10 else fresh
@@ -197,6 +204,7 @@ def without_copies(texts: list[str], labels: list[int]) -> tuple[list[str], list
         if not keys & seen:
             kept.append(i)
         seen |= keys
+    forget_words()
     return [texts[i] for i in kept], [labels[i] for i in kept]
 
 
@@ -207,32 +215,40 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
     if not len(y) or y.min() == y.max():
         share = float(y.mean()) if len(y) else 0.0
         return Machine(np.zeros(1 << 15), 0.0, 0.0, math.log((share + 1e-3) / (1 - share + 1e-3)))
-    words = _words(*encode(texts))
-    pos, neg = Counter(), Counter()
-    for own, label in zip(words, y, strict=True):
-        (pos if label else neg).update(own)
+    vocabulary, owned = _words(texts)
+    seen = np.zeros((2, len(vocabulary)), np.int64)
+    for own, label in zip(owned, y, strict=True):
+        seen[int(label), own] += 1
+    neg, pos = ({w: int(n) for w, n in zip(vocabulary, row, strict=True) if n} for row in seen)
     n_pos, n_neg = int(y.sum()), int(len(y) - y.sum())
-    lean = {w: math.log((pos[w] + 0.1) / (n_pos + 0.2)) - math.log((neg[w] + 0.1) / (n_neg + 0.2)) for w in pos if len(w) >= 4}
+    lean = {w: math.log((n + 0.1) / (n_pos + 0.2)) - math.log((neg.get(w, 0) + 0.1) / (n_neg + 0.2)) for w, n in pos.items() if len(w) >= 4}
     leading = sorted((w for w in lean if lean[w] > 2), key=lambda w: (-pos[w] * lean[w], w))[: landmarks // 2]
     common = [w for w, _ in sorted(neg.items(), key=lambda x: (-x[1], x[0])) if len(w) >= 4][: landmarks - len(leading)]
-    marks = feature_matrix([tuple(w) for w in leading + common])
-    value, vector = np.linalg.eigh((marks @ marks.T).astype(np.float64))
+    marks = [triples(tuple(w)) for w in leading + common]
+    value, vector = np.linalg.eigh(inner(marks, marks))
     good = value > 1e-6 * value[-1]
     project = vector[:, good] / np.sqrt(value[good])  # landmark weights of each feature
-    to_table = marks.T.astype(np.float64) @ project
+    # features of a word: its kernel values with the landmarks, which share few of its triples
+    used = np.unique(np.concatenate([k for k, _ in marks]))
+    place = np.full(1 << 15, -1, np.int64)
+    place[used] = np.arange(len(used))
+    held = np.zeros((len(used), len(marks)), np.float32)
+    for j, (k, v) in enumerate(marks):
+        np.add.at(held[:, j], place[k], v)
+    to_table = (held @ project.astype(np.float32)).astype(np.float32)
 
     @functools.cache
     def features(word: bytes) -> np.ndarray:
         k, v = triples(tuple(word))
-        return v @ to_table[k]
+        at = place[k]
+        return (v[at >= 0] @ to_table[at[at >= 0]]).astype(np.float32)
 
     # the word that stands for a text: first the one that leans most to the toxic side
-    chosen = [max(own, key=lambda w: (lean.get(w, -9.0), w)) if label else max(own, key=lambda w: (neg[w] < 3, hash(w) % 97, w)) for own, label in zip(words, y, strict=True)]
-    against: dict[bytes, None] = dict.fromkeys([w for w, _ in neg.most_common(3000)])
-    flat = [w for own in words for w in own]
-    first = np.cumsum([0] + [len(own) for own in words])[:-1]
-    joined = np.concatenate([np.frombuffer(w, np.uint8) for w in flat]).astype(np.int32)
-    starts = np.cumsum([0] + [len(w) for w in flat])[:-1]
+    leaning = np.array([lean.get(w, -9.0) for w in vocabulary])
+    chosen = [vocabulary[own[np.argmax(leaning[own])]] if label else vocabulary[own[len(own) // 2]] for own, label in zip(owned, y, strict=True)]
+    against: dict[bytes, None] = dict.fromkeys(sorted(neg, key=lambda w: (-neg[w], w))[:3000])
+    joined = np.frombuffer(b"".join(vocabulary), np.uint8).astype(np.int32)
+    starts = np.cumsum([0] + [len(w) for w in vocabulary])[:-1]
     weights, bias = np.zeros(1 << 15), 0.0
     for _ in range(turns):
         against.update(dict.fromkeys(w for w, label in zip(chosen, y, strict=True) if not label))
@@ -247,10 +263,11 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
         label = np.concatenate((np.ones(len(yes) + len(more_yes)), -np.ones(len(no) + len(more_no))))
         cost = np.concatenate((np.array([math.sqrt(for_[w]) for w in yes]), np.array([0.5 * math.sqrt(for_[w]) for w in more_yes.values()]), np.ones(len(no)), np.full(len(more_no), 0.5)))
         w, bias = _squared_hinge(x, label, cost, ridge=0.05)
-        weights = to_table @ w
+        weights = np.zeros(1 << 15)
+        weights[used] = to_table @ w
         value = word_scores(joined, starts, weights.astype(np.float32))
-        chosen = [own[int(np.argmax(value[a : a + len(own)]))] for own, a in zip(words, first.tolist(), strict=True)]
-    top = np.maximum.reduceat(value, first) + bias
+        chosen = [vocabulary[own[np.argmax(value[own])]] for own in owned]
+    top = np.array([value[own].max() for own in owned]) + bias
     slope, shift = _platt(top, y)
     return Machine(weights, bias, slope, shift)
 
@@ -288,7 +305,7 @@ def _scored(machine):
                     part, size = [], 0
             if part:
                 out.append(machine.value.scores(part))
-            yield pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(out) if out else np.empty(0))], schema=schema)
+            yield pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(out) if out else np.empty(0))], names=schema.names)
 
     return run
 
@@ -324,5 +341,19 @@ def apply_machine(docs: DataFrame, machine: Machine, parts: int = 5) -> DataFram
     return found.select("doc_id", F.coalesce(fold(F.col("doc_id"), parts) == 0, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
+    """The rows of ``docs``, all columns, whose score is below ``threshold``."""
+    texts, toxic = labelled_sample(docs, labels)
+    held = docs.sparkSession.sparkContext.broadcast(train(texts, toxic))
+    place = docs.columns.index("text")
+
+    def run(batches):
+        for batch in batches:
+            keep = [x < threshold for scored in _scored(held)([batch.select([place, place])]) for x in scored.column(1).to_pylist()]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op2_toxicity(spark, sf_dir):
     return score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
