@@ -24,7 +24,7 @@ PIVOTS = (64, 4096)
 BLOCK = 2048
 
 
-def _clean(length_of):
+def _clean():
     """(vec_id, unit vector in double precision or null, two hashes of the given components)."""
     import xxhash
 
@@ -35,7 +35,7 @@ def _clean(length_of):
             out: dict[str, list] = {c: [] for c in schema.names}
             for vec_id, value in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 unit = None
-                if value.is_valid and len(value.values) and not value.values.null_count:
+                if vec_id is not None and value.is_valid and len(value.values) and not value.values.null_count:
                     x = value.values.to_numpy(zero_copy_only=False).astype(np.float64)
                     top = np.abs(x).max()
                     if np.isfinite(top) and top > 0:
@@ -142,7 +142,7 @@ def similar_vectors(vectors: DataFrame, threshold: float = 0.95, ranked: int = R
     """(vec_id, n_links, component_id, kept) for every row of ``vectors`` (vec_id, embedding, ...).
 
     ``n_links`` counts the other vectors linked directly (found, and cosine at least ``threshold``), equal vectors
-    included. Vectors that are null, empty, zero or hold null or non-finite components link with nothing; vectors of
+    included. Rows without a vec_id and vectors that are null, empty, zero or hold null or non-finite components link with nothing; vectors of
     different lengths are not compared. An empty table gives an empty result; other columns are ignored.
 
     Equal vectors are one entry of the index with their number, so a vector that a third of all rows repeat is
@@ -150,7 +150,7 @@ def similar_vectors(vectors: DataFrame, threshold: float = 0.95, ranked: int = R
     a group returns counts and a spanning forest of its links, never the links themselves.
     """
     spark = vectors.sparkSession
-    clean = written(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).mapInArrow(_clean(None), "vec_id long, k1 long, k2 long, unit binary"), "vectors")
+    clean = written(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).mapInArrow(_clean(), "vec_id long, k1 long, k2 long, unit binary"), "vectors")
     distinct = written(clean.where("unit IS NOT NULL").groupBy("k1", "k2").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("unit").alias("unit")), "distinct-vectors")
     n = distinct.count()
     wanted = pivots or int(min(PIVOTS[1], max(PIVOTS[0], 1.5 * math.sqrt(max(n, 1)))))
@@ -178,7 +178,7 @@ def similar_vectors(vectors: DataFrame, threshold: float = 0.95, ranked: int = R
     )
     usable = clean.where("unit IS NOT NULL").select("vec_id", "k1", "k2").join(by_class, ["k1", "k2"]).select("vec_id", "n_links", "component_id")
     lone = clean.where("unit IS NULL").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
-    return usable.union(lone).select("vec_id", "n_links", "component_id", (F.col("vec_id") == F.col("component_id")).alias("kept"))
+    return usable.union(lone).select("vec_id", "n_links", "component_id", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
 def op10_embedding_near_duplicates(spark, sf_dir):

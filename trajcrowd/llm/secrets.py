@@ -57,22 +57,40 @@ def scan(docs: DataFrame, extra=EXTRA) -> tuple[DataFrame, DataFrame]:
     """(documents with their spans and statuses, table of values with ownership).
 
     The first has all rows of ``docs`` (doc_id, text, source): doc_id, base, added, and ``live`` / ``copied``: how
-    many of its values are owner-specific / widely copied. Null texts have no spans, repeated ids stay apart, an
+    many of its values are owner-specific / widely copied, and ``live_values`` themselves. Null texts have no spans, repeated ids stay apart, an
     empty table gives empty results, and other columns are ignored.
     """
     if "source" not in docs.columns:
         docs = docs.withColumn("source", F.lit(None).cast("string"))
     found = find_spans(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col("source").cast("string").alias("source")), extra)
     kept = written(found.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("owner"), F.coalesce("source", F.lit("")).alias("repository"), "base", "added").withColumn("row", F.monotonically_increasing_id()), "spans")
-    values = kept.where((F.size("base") > 0) | (F.size("added") > 0)).select("row", "owner", "repository", F.explode(F.array_distinct(F.transform(F.concat("base", "added"), lambda x: F.xxhash64(x["value"])))).alias("hash"))
+    values = kept.where((F.size("base") > 0) | (F.size("added") > 0)).select("row", "owner", "repository", F.explode(F.array_distinct(F.transform(F.concat("base", "added"), lambda x: x["value"]))).alias("value")).withColumn("hash", F.xxhash64("value"))
     owned = ownership(values)
-    status = values.select("row", "hash").join(owned.select("hash", "status"), "hash").groupBy("row").agg(
-        F.count_if(F.col("status") == "owned").alias("live"), F.count_if(F.col("status") == "copied").alias("copied")
+    status = values.select("row", "hash", "value").join(owned.select("hash", "status"), "hash").groupBy("row").agg(
+        F.count_if(F.col("status") == "owned").alias("live"), F.count_if(F.col("status") == "copied").alias("copied"),
+        F.collect_list(F.when(F.col("status") == "owned", F.col("value"))).alias("live_values"),
     )
-    docs_out = kept.join(status, "row", "left").select("doc_id", "base", "added", F.coalesce("live", F.lit(0)).alias("live"), F.coalesce("copied", F.lit(0)).alias("copied"))
+    docs_out = kept.join(status, "row", "left").select("doc_id", "base", "added", F.coalesce("live", F.lit(0)).alias("live"), F.coalesce("copied", F.lit(0)).alias("copied"), F.coalesce("live_values", F.expr("cast(array() AS array<string>)")).alias("live_values"))
     return docs_out, owned
 
 
+def redact(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
+    """``docs`` with all rows and columns, each owner-specific value in a text replaced by ``mark``.
+
+    Widely copied examples stay as they are. ``n_chars``, where there is such a column, follows the text. Rows without
+    a doc_id stay as they are.
+    """
+    found, _ = scan(docs)
+    live = found.where("live > 0 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("_id"), F.explode("live_values").alias("_value"))
+    longest_first = F.array_sort(F.collect_set(F.struct((-F.length("_value")).alias("n"), F.col("_value").alias("v"))))
+    per = live.groupBy("_id").agg(longest_first.alias("_live"))
+    joined = docs.join(per, docs["doc_id"].cast("long") == per["_id"], "left")
+    clean = F.aggregate("_live", docs["text"], lambda text, x: F.replace(text, x["v"], F.lit(mark)))
+    text = F.when(F.col("_live").isNull(), docs["text"]).otherwise(clean)
+    columns = [text.alias("text") if c == "text" else F.when(F.col("_live").isNull(), docs[c]).otherwise(F.length(text).cast(docs.schema[c].dataType)).alias(c) if c == "n_chars" else docs[c] for c in docs.columns]
+    return joined.select(*columns)
+
+
 def op5_secret_scan(spark, sf_dir):
     found, _ = scan(table(spark, sf_dir, "documents"))
     return found.select(
