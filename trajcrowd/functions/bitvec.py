@@ -49,7 +49,9 @@ def fold_stages(x: Column, width: int = WORD) -> list[Column]:
     out = []
     for shift, mask in fold_masks(width):
         m = F.lit(mask).cast("long")
-        x = x.bitwiseAND(m) + F.shiftrightunsigned(x, shift).bitwiseAND(m)
+        a, b = x.bitwiseAND(m), F.shiftrightunsigned(x, shift).bitwiseAND(m)
+        # two ones in the top field reach the sign bit: the first sum is made of its digits and carries
+        x = a.bitwiseXOR(b).bitwiseOR(F.shiftleft(a.bitwiseAND(b), 1)) if shift == 1 else a + b
         out.append(x)
     return out
 

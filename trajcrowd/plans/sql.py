@@ -79,7 +79,9 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("split_crowd", SplitCrowd)
     spark.udtf.register("maximal_paths", MaximalPaths)
     for shift, mask in fold_masks(64):
-        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION fold_{shift}(x BIGINT) RETURNS BIGINT RETURN (x & ({mask}L)) + (shiftrightunsigned(x, {shift}) & ({mask}L))")
+        a, b = f"(x & ({mask}L))", f"(shiftrightunsigned(x, {shift}) & ({mask}L))"
+        total = f"({a} ^ {b}) | shiftleft({a} & {b}, 1)" if shift == 1 else f"{a} + {b}"
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION fold_{shift}(x BIGINT) RETURNS BIGINT RETURN {total}")
     nested = "x"
     for shift, _ in fold_masks(64):
         nested = f"fold_{shift}({nested})"
