@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from trajcrowd.operators import crowds as cr
 from trajcrowd.operators import gatherings as ga
 from trajcrowd.operators import gridindex, incremental, metrics, patterns, rangesearch, simplify, snapshot, timegrid
+from trajcrowd.operators.graph import components
 from trajcrowd.plans import examples, sql
 from trajcrowd.plans.api import discover
 from trajcrowd.plans.fixtures import V, events_plane
@@ -73,6 +74,14 @@ def test_edges_agree(spark, small):
     assert metrics.bound_violations(strong, members).count() == 0
 
 
+def test_components_both_ways(spark):
+    rng = random.Random(4)
+    made = [(g, rng.randrange(60), rng.randrange(60)) for g in range(3) for _ in range(40)] + [(7, i, i + 1) for i in range(40)]
+    df = spark.createDataFrame(made, "g int, a long, b long")
+    want = rows(components(df, ["g"]))
+    assert want == rows(components(df, ["g"], local_edges=0)) and {r[2] for r in want if r[0] == 7} == {0}
+
+
 def test_grid_rules_on_random_points():
     rng = random.Random(1)
     for _ in range(4000):
