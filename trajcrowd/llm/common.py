@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import shutil
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -128,6 +130,28 @@ def fold(doc_id: Column, parts: int) -> Column:
     return F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(parts))
 
 
+def trim() -> None:
+    """Gives memory that a worker has freed back to the system: workers live on and serve other operators."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+        libc.malloc_trim(0)
+
+
+def trimmed(run):
+    """``run`` over Arrow batches, followed by ``trim`` after every batch of the input."""
+
+    def each(batches):
+        for batch in batches:
+            yield batch
+            trim()
+
+    def out(batches):
+        yield from run(each(batches))
+        trim()
+
+    return out
+
+
 def batched(rows, n: int):
     """Lists of at most ``n`` of ``rows``."""
     out = []

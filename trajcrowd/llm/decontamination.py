@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import table, written
+from trajcrowd.llm.common import table, trimmed, written
 
 #: Words in a shard of the index before it is closed, and test windows searched at once (about 80 bytes each).
 SHARD_WORDS, BLOCK_WINDOWS = 1 << 17, 1 << 18
@@ -76,7 +76,7 @@ def build_index(docs: DataFrame, gap: int = 16) -> DataFrame:
     Documents in a shard are ``gap`` or more positions apart, so that no match of up to ``gap`` words crosses them.
     A null or wordless text takes part with no positions.
     """
-    return written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_index(gap), SHARD), "postings", **_PAGES)
+    return written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(trimmed(_index(gap)), SHARD), "postings", **_PAGES)
 
 
 class _Shard:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import fold, shared_dir, table, written
+from trajcrowd.llm.common import fold, shared_dir, table, trimmed, written
 from trajcrowd.llm.near_duplicates import word_hashes
 
 #: Hashes of the marks before and after a text; words are hashed, and a clash with these is as rare as any other.
@@ -212,7 +212,7 @@ def train(texts: DataFrame, order: int = 2) -> Model:
     folder = hadoop.toUri().getPath() if mounted else None
     if mounted:
         fs.mkdirs(hadoop)
-    rows = texts.select("text").mapInArrow(_count(order, buckets), ROWS)
+    rows = texts.select("text").mapInArrow(trimmed(_count(order, buckets)), ROWS)
     for _ in range(order + 1):  # orders from the highest to single words, and the contexts of the lowest but one
         rows = rows.groupBy("kind", "level", "bucket").applyInArrow(_merge(order, buckets, folder), ROWS)
     if mounted:
@@ -349,7 +349,7 @@ def score_texts(docs: DataFrame, model: Model) -> DataFrame:
     10 ** (-score / n_tokens). Repeated rows are scored each; other columns are ignored.
     """
     held = docs.sparkSession.sparkContext.broadcast(model)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_scored(held), "doc_id long, n_tokens long, n_known long, base_score double, score double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(trimmed(_scored(held)), "doc_id long, n_tokens long, n_known long, base_score double, score double")
 
 
 def op4_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import components, table, written
+from trajcrowd.llm.common import components, table, trimmed, written
 
 #: Bands of rows: a pair at Jaccard 0.8 shares no band with probability (1 - 0.8 ** 6) ** 48 = 5e-7.
 BANDS, ROWS = 48, 6
@@ -36,7 +36,7 @@ class _Hashes(dict):
     """64-bit hashes of words, remembered while they are few."""
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 1 << 20:
+        if len(self) > 1 << 18:
             self.clear()
         self[word] = value = xxhash.xxh3_64_intdigest(word)
         return value
@@ -89,30 +89,33 @@ def signature(shingles: np.ndarray, coordinates: int) -> np.ndarray:
 def _signed(bands: int, rows: int, width: int):
     schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("bands", pa.list_(pa.int64()))])
 
+    def signed(batch):
+        out: dict[str, list] = {c: [] for c in schema.names}
+        for doc_id, text in zip(batch.column(0), batch.column(1), strict=True):
+            s = shingle_set(text.as_py(), width)
+            out["doc_id"].append(doc_id.as_py())
+            out["n"].append(len(s))
+            k1, k2 = np.frombuffer(xxhash.xxh3_128_digest(s.tobytes()), np.int64).tolist()
+            out["k1"].append(k1)
+            out["k2"].append(k2)
+            keys = []
+            if len(s):
+                sig = signature(s, bands * rows)
+                keys = [xxhash.xxh3_64_intdigest(sig[b * rows : (b + 1) * rows].tobytes(), seed=b) - (1 << 63) for b in range(bands)]
+            out["bands"].append(keys)
+        return pa.RecordBatch.from_pydict(out, schema=schema)
+
     def run(batches):
         for batch in batches:
-            out: dict[str, list] = {c: [] for c in schema.names}
-            for doc_id, text in zip(batch.column(0), batch.column(1), strict=True):
-                s = shingle_set(text.as_py(), width)
-                raw = s.tobytes()
-                out["doc_id"].append(doc_id.as_py())
-                out["n"].append(len(s))
-                k1, k2 = np.frombuffer(xxhash.xxh3_128_digest(raw), np.int64).tolist()
-                out["k1"].append(k1)
-                out["k2"].append(k2)
-                if len(s):
-                    sig = signature(s, bands * rows)
-                    out["bands"].append([xxhash.xxh3_64_intdigest(sig[b * rows : (b + 1) * rows].tobytes(), seed=b) - (1 << 63) for b in range(bands)])
-                else:
-                    out["bands"].append([])
-            yield pa.RecordBatch.from_pydict(out, schema=schema)
+            for at in range(0, batch.num_rows, 1000):
+                yield signed(batch.slice(at, 1000))
 
     return run
 
 
 def _sets(width: int, wanted=None):
     def run(batches):
-        for batch in batches:
+        for batch in (whole.slice(at, 1000) for whole in batches for at in range(0, whole.num_rows, 1000)):
             ids, blobs = [], []
             for doc_id, text in zip(batch.column(0), batch.column(1), strict=True):
                 if wanted is None or doc_id.as_py() in wanted.value:
@@ -147,7 +150,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     """
     spark = docs.sparkSession
     text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    signed = written(text.mapInArrow(_signed(bands, rows, width), "doc_id long, n long, k1 long, k2 long, bands array<long>"), "signed")
+    signed = written(text.mapInArrow(trimmed(_signed(bands, rows, width)), "doc_id long, n long, k1 long, k2 long, bands array<long>"), "signed")
     # one representative per distinct set; copies only ever cost this aggregate
     least = signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.first("bands").alias("bands"))
     least = written(least, "distinct-sets")
@@ -158,9 +161,9 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     wanted = written(shared.select("id").distinct(), "candidates")
     if (n := wanted.count()) <= BROADCAST_IDS:
         ids = spark.sparkContext.broadcast({r.id for r in wanted.toLocalIterator()} if n else set())
-        sets = text.mapInArrow(_sets(width, ids), "id long, shingles binary")
+        sets = text.mapInArrow(trimmed(_sets(width, ids)), "id long, shingles binary")
     else:
-        sets = text.join(wanted.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInArrow(_sets(width), "id long, shingles binary")
+        sets = text.join(wanted.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInArrow(trimmed(_sets(width)), "id long, shingles binary")
     sets = written(sets, "sets").dropDuplicates(["id"]) if _repeated_ids(signed) else written(sets, "sets")
     linked = written(verify(pairs, sets, percent), "links")
     label = components(linked, "near")
@@ -249,7 +252,7 @@ def _repeated_ids(signed: DataFrame) -> bool:
 def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The (a, b) whose full sets are similar enough."""
     both = pairs.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("left")), "a").join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("right")), "b")
-    return both.select("a", "b", "left", "right").mapInArrow(_verified(percent), "a long, b long")
+    return both.select("a", "b", "left", "right").mapInArrow(trimmed(_verified(percent)), "a long, b long")
 
 
 def without_near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import ranked, written
+from trajcrowd.llm.common import ranked, trimmed, written
 
 LATIN_ONLY = re.compile("[^\x00-ɏ]")
 
@@ -157,7 +157,7 @@ def pack(docs: DataFrame, file: str, ranks_file: str | None = None, capacity: in
     """
     spark = docs.sparkSession
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + (", ids array<int>" if keep_ids else "")
-    pieces = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_pieces(file, ranks_file, capacity, end_id, keep_ids), schema).withColumn("row", F.monotonically_increasing_id()), "pieces")
+    pieces = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(trimmed(_pieces(file, ranks_file, capacity, end_id, keep_ids)), schema).withColumn("row", F.monotonically_increasing_id()), "pieces")
     histogram = {r.length: r["count"] for r in pieces.groupBy("length").count().collect()}  # at most `capacity` rows
     slots, first_sequence, used = [], 0, {}
     for times, lengths in plan_two_fit(histogram, capacity):

@@ -27,7 +27,7 @@ def propagate(groups: DataFrame, quotas: list[int], rounds: int = ROUNDS) -> Dat
     Starts with members dealt round. A round is an aggregate of one number per shard for the driver and a rewrite of
     the rows, without a shuffle. Members that lie apart go where most of their group is, among shards with room:
     all of them where a draw lies below the share of the demand that the quota leaves, or that share of the members
-    where the group is large against the quota.
+    where the group is large against the quota, from the shards with fewest of them on.
     """
     k = len(quotas)
     shard = F.sequence(F.lit(0), F.lit(k - 1))
@@ -56,12 +56,16 @@ def propagate(groups: DataFrame, quotas: list[int], rounds: int = ROUNDS) -> Dat
         demand = [int(d or 0) for d in demand]
         if not any(demand):
             break
-        # a little less than the quota leaves: what stays behind asks again, and draws differ from round to round
-        share = [0.0 if not d else 1.0 if d <= f else 0.9 * f / d for f, d in zip(free, demand, strict=True)]
+        share = [0.0 if not d else min(1.0, f / d) for f, d in zip(free, demand, strict=True)]
         rate = F.element_at(_by_shard(share), F.col("best.s") + 1)
         draw = F.pmod(F.xxhash64("k1", "k2", F.lit(step)), F.lit(1 << 30)) / float(1 << 30)
         large = total * 64 > F.element_at(_by_shard([max(1, q) for q in quotas]), F.col("best.s") + 1)
-        part = F.transform("apart", lambda x: F.when(large, F.floor(x * rate)).when(draw < rate, x).otherwise(F.lit(0)).cast("long"))
+        # small groups: a little less than the share, as draws vary; what stays behind asks again with another draw
+        taken = F.when(large, F.floor(total * rate)).when((rate >= 1) | (draw < 0.9 * rate), total).otherwise(F.lit(0)).cast("long")
+        asked = asked.withColumn("taken", F.coalesce(taken, F.lit(0).cast("long")))
+        # shards that hold fewest of the group are emptied first
+        earlier = lambda x, s: F.aggregate(F.transform("apart", lambda y, t: F.when((y < x) | ((y == x) & (t < s)), y).otherwise(F.lit(0).cast("long"))), F.lit(0).cast("long"), lambda a, b: a + b)
+        part = F.transform("apart", lambda x, s: F.greatest(F.lit(0).cast("long"), F.least(x, F.col("taken") - earlier(x, s))))
         moved = asked.withColumn("m", F.coalesce(part, F.array_repeat(F.lit(0).cast("long"), k)))
         coming = F.aggregate("m", F.lit(0).cast("long"), lambda x, y: x + y)
         after = F.transform("c", lambda x, s: x - F.element_at("m", s + 1) + F.when(s == F.col("best.s"), coming).otherwise(F.lit(0)))

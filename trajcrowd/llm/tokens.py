@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import batched, written
+from trajcrowd.llm.common import batched, trimmed, written
 
 #: Fixed value: the public pattern by which the byte-level vocabularies cut text into pre-tokens.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -153,14 +153,14 @@ def count_tokens(docs: DataFrame, file: str, limit: int = 512, head: int = HEAD)
         raise ValueError("count_tokens needs a byte-level tokenizer without a normaliser")
     keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     vocabulary = written(
-        keyed.select("text").mapInArrow(_spelling_counts(file), "spelling string, n long")
-        .groupBy("spelling").agg(F.sum("n").alias("n")).mapInArrow(_count_pieces(file), "spelling string, n long, pieces int"),
+        keyed.select("text").mapInArrow(trimmed(_spelling_counts(file)), "spelling string, n long")
+        .groupBy("spelling").agg(F.sum("n").alias("n")).mapInArrow(trimmed(_count_pieces(file)), "spelling string, n long, pieces int"),
         "spellings",
     )
     frequent = vocabulary.where(F.length("spelling") <= HEAD_CHARS).orderBy(F.desc("n"), "spelling").limit(head).select("spelling", "pieces")
     known = spark.sparkContext.broadcast({r.spelling: r.pieces for r in frequent.toLocalIterator()})
     # a row of its own number keeps repeated ids apart while their spellings are away
-    parted = written(keyed.mapInArrow(_split(file, known), "doc_id long, n_bytes long, known long, tail array<struct<spelling:string,freq:int>>").withColumn("row", F.monotonically_increasing_id()), "parted")
+    parted = written(keyed.mapInArrow(trimmed(_split(file, known)), "doc_id long, n_bytes long, known long, tail array<struct<spelling:string,freq:int>>").withColumn("row", F.monotonically_increasing_id()), "parted")
     rare = parted.select("row", F.explode("tail").alias("t")).select("row", "t.spelling", "t.freq")
     rest = rare.join(vocabulary.select("spelling", "pieces"), "spelling").groupBy("row").agg(F.sum(F.col("freq") * F.col("pieces")).alias("rest"))
     total = F.col("known") + F.coalesce("rest", F.lit(0))

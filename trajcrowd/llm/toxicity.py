@@ -22,35 +22,36 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import fold, table
+from trajcrowd.llm.common import fold, table, trimmed
 from trajcrowd.llm.near_duplicates import forget_words, shingle_set, signature
 
 #: Weight of a unit of spread; the widest step between two letters of a triple.
 DECAY, STEP = 0.6, 3
 #: Bounds of the training sample: labelled documents of each class, and characters of them in all.
-SAMPLE_DOCS, SAMPLE_CHARS = 2000, 12_000_000
+SAMPLE_DOCS, SAMPLE_CHARS = 3000, 18_000_000
 LANDMARKS = 384
-SEPARATOR, START = 0, 27
+SEPARATOR, START, BITS = 0, 63, 6
+SIZE = 1 << 3 * BITS
 #: Digits and signs that stand for letters.
 LOOKALIKE = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s"}
 #: Letters scored at once.
-CHUNK = 1 << 21
+CHUNK = 1 << 19
 
 
 @functools.cache
 def _letters() -> np.ndarray:
-    """Code of each UTF-16 unit: 0 white space, 1-26 letters, 28-31 other letters, 255 skipped."""
+    """Code of each UTF-16 unit: 0 white space, 1-26 the letters a-z, 27-57 other letters (shared), 255 skipped."""
     codes = np.full(1 << 16, 255, np.uint8)
     for u in range(1 << 16):
         c = chr(u)
-        base = unicodedata.normalize("NFKD", c)[:1].lower()
-        base = LOOKALIKE.get(base, base)
+        plain = unicodedata.normalize("NFKC", c).lower()[:1]
+        plain = LOOKALIKE.get(plain, plain)
         if c.isspace() or u < 32:
             codes[u] = SEPARATOR
-        elif "a" <= base <= "z" and len(base) == 1:
-            codes[u] = ord(base) - 96
+        elif "a" <= plain <= "z":
+            codes[u] = ord(plain) - 96
         elif c.isalpha() or 0xD800 <= u < 0xE000:
-            codes[u] = 28 + u % 4
+            codes[u] = 27 + ord(plain or c) * 7 % 31
     return codes
 
 
@@ -94,40 +95,44 @@ def norms(lengths: np.ndarray) -> np.ndarray:
     """Scale of a word by its length with the start mark: the kernel's own size for a word without repeats."""
     total = np.zeros(len(lengths))
     for a, b, weight in _steps():
-        total += np.maximum(lengths - a - b, 0) * weight * weight
+        total += np.maximum(lengths + 1 - a - b, 0) * weight * weight
     return np.sqrt(total + 1.0)
 
 
 def word_scores(codes: np.ndarray, starts: np.ndarray, weights: np.ndarray) -> np.ndarray:
     """The machine's value of every word."""
-    number = np.repeat(np.arange(len(starts), dtype=np.int32), np.diff(np.append(starts, len(codes))))
+    size = np.diff(np.append(starts, len(codes)))
+    number = np.append(np.repeat(np.arange(len(starts), dtype=np.int32), size), np.int32(len(starts)))
+    codes = np.append(codes, np.int32(START))
     total = np.zeros(len(codes) + 2 * STEP, np.float32)
-    same = {d: number[:-d] == number[d:] for d in range(2, 2 * STEP + 1) if len(codes) > d}
+    # a triple lies in one word, or ends at the mark that follows it
+    ending = number - (codes == START)
+    same = {d: (number[:-d] == number[d:]) | (number[:-d] == ending[d:]) for d in range(2, 2 * STEP + 1) if len(codes) > d}
     for a, b, weight in _steps():
         d = a + b
         if len(codes) > d:
-            triple = (codes[:-d] << 10) | (codes[a : len(codes) - b] << 5) | codes[d:]
+            triple = (codes[:-d] << 2 * BITS) | (codes[a : len(codes) - b] << BITS) | codes[d:]
             total[: len(codes) - d] += np.where(same[d], weights[triple], 0) * np.float32(weight)
-    return np.add.reduceat(total[: len(codes)], starts) / norms(np.diff(np.append(starts, len(codes))))
+    return np.add.reduceat(total[: len(codes) - 1], starts) / norms(size)
 
 
 def triples(word: tuple[int, ...]) -> tuple[np.ndarray, np.ndarray]:
     """The kernel's features of a word (codes with the start mark), scaled."""
-    codes = np.asarray(word, np.int32)
+    codes = np.append(np.asarray(word, np.int32), np.int32(START))
     keys, values = [], []
     for a, b, weight in _steps():
         d = a + b
         if len(codes) > d:
-            keys.append((codes[:-d] << 10) | (codes[a : len(codes) - b] << 5) | codes[d:])
+            keys.append((codes[:-d] << 2 * BITS) | (codes[a : len(codes) - b] << BITS) | codes[d:])
             values.append(np.full(len(codes) - d, weight))
     if not keys:
         return np.empty(0, np.int32), np.empty(0)
-    return np.concatenate(keys), np.concatenate(values) / norms(np.array([len(codes)]))[0]
+    return np.concatenate(keys), np.concatenate(values) / norms(np.array([len(word)]))[0]
 
 
 def inner(a: list[tuple[np.ndarray, np.ndarray]], b: list[tuple[np.ndarray, np.ndarray]]) -> np.ndarray:
     """Kernel values of every word of ``a`` with every word of ``b``, both given by their features."""
-    table_, out = np.zeros(1 << 15), np.empty((len(a), len(b)))
+    table_, out = np.zeros(SIZE), np.empty((len(a), len(b)))
     for i, (k, v) in enumerate(a):
         np.add.at(table_, k, v)
         out[i] = [float(table_[q] @ w) for q, w in b]
@@ -194,6 +199,21 @@ def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, ridge: float)
     return w[:-1], float(w[-1])
 
 
+def _triple_evidence(joined: np.ndarray, starts: np.ndarray, owned: list[np.ndarray], y: np.ndarray) -> np.ndarray:
+    """For every word the sum of its triples' log odds of standing in toxic texts, shrunk where a triple is rare."""
+    ends = np.append(starts[1:], len(joined))
+    inside = np.repeat(ends, ends - starts) - np.arange(len(joined)) > 2
+    code = np.where(inside, (joined << 2 * BITS) | (np.append(joined[1:], 0) << BITS) | np.append(joined[2:], [0, 0]), 0)
+    seen = np.zeros((2, SIZE))
+    for own, label in zip(owned, y, strict=True):
+        seen[int(label), np.unique(np.concatenate([code[starts[w] : ends[w]] for w in own]))] += 1
+    neg, pos = seen
+    odds = np.log((pos + 0.5) / (y.sum() + 1)) - np.log((neg + 0.5) / (len(y) - y.sum() + 1))
+    odds *= np.minimum(1, pos / 5)
+    odds[0] = 0
+    return np.add.reduceat(odds[code], starts)
+
+
 def without_copies(texts: list[str], labels: list[int]) -> tuple[list[str], list[int]]:
     """Drops exact and near copies, whose words would otherwise look as if many texts had them."""
     seen, kept = set(), []
@@ -208,13 +228,14 @@ def without_copies(texts: list[str], labels: list[int]) -> tuple[list[str], list
     return [texts[i] for i in kept], [labels[i] for i in kept]
 
 
-def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns: int = 6) -> Machine:
-    """Fits a machine; without both classes it answers the share of toxic texts for every text."""
+def train(texts: list[str], toxic: list[int], share: float | None = None, landmarks: int = LANDMARKS, turns: int = 6) -> Machine:
+    """Fits a machine whose scores are probabilities where ``share`` of all texts are toxic (that of ``toxic`` where it is
+    not given); without both classes it answers the share of toxic texts for every text."""
     texts, toxic = without_copies(texts, toxic)
     y = np.asarray(toxic)
     if not len(y) or y.min() == y.max():
         share = float(y.mean()) if len(y) else 0.0
-        return Machine(np.zeros(1 << 15), 0.0, 0.0, math.log((share + 1e-3) / (1 - share + 1e-3)))
+        return Machine(np.zeros(SIZE), 0.0, 0.0, math.log((share + 1e-3) / (1 - share + 1e-3)))
     vocabulary, owned = _words(texts)
     seen = np.zeros((2, len(vocabulary)), np.int64)
     for own, label in zip(owned, y, strict=True):
@@ -222,7 +243,14 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
     neg, pos = ({w: int(n) for w, n in zip(vocabulary, row, strict=True) if n} for row in seen)
     n_pos, n_neg = int(y.sum()), int(len(y) - y.sum())
     lean = {w: math.log((n + 0.1) / (n_pos + 0.2)) - math.log((neg.get(w, 0) + 0.1) / (n_neg + 0.2)) for w, n in pos.items() if len(w) >= 4}
-    leading = sorted((w for w in lean if lean[w] > 2), key=lambda w: (-pos[w] * lean[w], w))[: landmarks // 2]
+    joined = np.frombuffer(b"".join(vocabulary), np.uint8).astype(np.int32)
+    starts = np.cumsum([0] + [len(w) for w in vocabulary])[:-1]
+    # the word that stands for a text: first the one whose letter triples lean most to the toxic side, for triples are
+    # shared by the endings of a word that single spellings of it are too rare to be known by
+    leaning = _triple_evidence(joined, starts, owned, y)
+    chosen = [vocabulary[own[np.argmax(leaning[own])]] for own in owned]
+    first = Counter(w for w, label in zip(chosen, y, strict=True) if label and len(w) >= 4)
+    leading = [w for w, _ in sorted(first.items(), key=lambda x: (-x[1], x[0]))][: landmarks // 2]
     common = [w for w, _ in sorted(neg.items(), key=lambda x: (-x[1], x[0])) if len(w) >= 4][: landmarks - len(leading)]
     marks = [triples(tuple(w)) for w in leading + common]
     value, vector = np.linalg.eigh(inner(marks, marks))
@@ -230,7 +258,7 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
     project = vector[:, good] / np.sqrt(value[good])  # landmark weights of each feature
     # features of a word: its kernel values with the landmarks, which share few of its triples
     used = np.unique(np.concatenate([k for k, _ in marks]))
-    place = np.full(1 << 15, -1, np.int64)
+    place = np.full(SIZE, -1, np.int64)
     place[used] = np.arange(len(used))
     held = np.zeros((len(used), len(marks)), np.float32)
     for j, (k, v) in enumerate(marks):
@@ -243,13 +271,8 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
         at = place[k]
         return (v[at >= 0] @ to_table[at[at >= 0]]).astype(np.float32)
 
-    # the word that stands for a text: first the one that leans most to the toxic side
-    leaning = np.array([lean.get(w, -9.0) for w in vocabulary])
-    chosen = [vocabulary[own[np.argmax(leaning[own])]] if label else vocabulary[own[len(own) // 2]] for own, label in zip(owned, y, strict=True)]
     against: dict[bytes, None] = dict.fromkeys(sorted(neg, key=lambda w: (-neg[w], w))[:3000])
-    joined = np.frombuffer(b"".join(vocabulary), np.uint8).astype(np.int32)
-    starts = np.cumsum([0] + [len(w) for w in vocabulary])[:-1]
-    weights, bias = np.zeros(1 << 15), 0.0
+    weights, bias = np.zeros(SIZE), 0.0
     for _ in range(turns):
         against.update(dict.fromkeys(w for w, label in zip(chosen, y, strict=True) if not label))
         for_ = Counter(w for w, label in zip(chosen, y, strict=True) if label)
@@ -263,19 +286,19 @@ def train(texts: list[str], toxic: list[int], landmarks: int = LANDMARKS, turns:
         label = np.concatenate((np.ones(len(yes) + len(more_yes)), -np.ones(len(no) + len(more_no))))
         cost = np.concatenate((np.array([math.sqrt(for_[w]) for w in yes]), np.array([0.5 * math.sqrt(for_[w]) for w in more_yes.values()]), np.ones(len(no)), np.full(len(more_no), 0.5)))
         w, bias = _squared_hinge(x, label, cost, ridge=0.05)
-        weights = np.zeros(1 << 15)
+        weights = np.zeros(SIZE)
         weights[used] = to_table @ w
         value = word_scores(joined, starts, weights.astype(np.float32))
         chosen = [vocabulary[own[np.argmax(value[own])]] for own in owned]
     top = np.array([value[own].max() for own in owned]) + bias
-    slope, shift = _platt(top, y)
+    slope, shift = _platt(top, y, share or float(y.mean()))
     return Machine(weights, bias, slope, shift)
 
 
-def _platt(value: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Logistic fit of labels on values, with both classes of equal weight and softened targets."""
+def _platt(value: np.ndarray, y: np.ndarray, prior: float) -> tuple[float, float]:
+    """Logistic fit of labels on values, with the classes weighted to their share of all texts and softened targets."""
     share = y.mean()
-    weight = np.where(y == 1, 0.5 / share, 0.5 / (1 - share))
+    weight = np.where(y == 1, prior / share, (1 - prior) / (1 - share))
     target = np.where(y == 1, 1 - 1 / (y.sum() + 2), 1 / (len(y) - y.sum() + 2))
     x = np.stack((value, np.ones(len(value))), 1)
     w = np.array([1.0, 0.0])
@@ -290,28 +313,33 @@ def _platt(value: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return (float(w[0]), float(w[1])) if w[0] > 0 else (1.0, 0.0)
 
 
-def _scored(machine):
-    schema = pa.schema([("doc_id", pa.int64()), ("score", pa.float64())])
+def _chunks(texts):
+    """Lists of texts of about ``CHUNK`` characters; a batch is never held twice."""
+    part, size = [], 0
+    for text in texts:
+        part.append(text.as_py())
+        size += len(part[-1] or "") + 1
+        if size >= CHUNK:
+            yield part
+            part, size = [], 0
+    if part:
+        yield part
+
 
+def _scores(machine, texts) -> np.ndarray:
+    return np.concatenate([machine.value.scores(part) for part in _chunks(texts)] or [np.empty(0)])
+
+
+def _scored(machine):
     def run(batches):
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            out, part, size = [], [], 0
-            for text in texts:
-                part.append(text)
-                size += len(text or "") + 1
-                if size >= CHUNK:
-                    out.append(machine.value.scores(part))
-                    part, size = [], 0
-            if part:
-                out.append(machine.value.scores(part))
-            yield pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(out) if out else np.empty(0))], names=schema.names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(_scores(machine, batch.column(1)))], names=["doc_id", "score"])
 
     return run
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[int]]:
-    """At most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a hash of the id."""
+def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[int], float | None]:
+    """At most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a hash of the id; and the share of toxic ones among all labels."""
     picked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"), F.xxhash64("doc_id", F.lit(17)).alias("h")).dropDuplicates(["doc_id"])
     parts = [picked.where(F.col("toxic") == c).orderBy("h", "doc_id").limit(docs_per_class) for c in (0, 1)]
     chosen = parts[0].union(parts[1])  # at most twice docs_per_class rows
@@ -322,7 +350,8 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SA
             found.append((r.h, r.toxic, r.text))
             left -= len(r.text)
     found.sort(key=lambda x: (x[0], x[1]))
-    return [x[2] for x in found], [x[1] for x in found]
+    n = {r.toxic: r["count"] for r in picked.groupBy("toxic").count().collect()}  # two rows
+    return [x[2] for x in found], [x[1] for x in found], n[1] / (n[0] + n[1]) if len(n) == 2 else None
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, parts: int = 5, docs_per_class: int = SAMPLE_DOCS) -> DataFrame:
@@ -331,28 +360,27 @@ def score_documents(docs: DataFrame, labels: DataFrame, parts: int = 5, docs_per
     Only labels of documents outside the held-out fold are learnt from. Empty and null texts are scored as texts
     with one empty word. Repeated rows are scored each; other columns are ignored; an empty table gives no rows.
     """
-    texts, toxic = labelled_sample(docs, labels.where(fold(F.col("doc_id"), parts) != 0), docs_per_class)
-    return apply_machine(docs, train(texts, toxic), parts)
+    texts, toxic, share = labelled_sample(docs, labels.where(fold(F.col("doc_id"), parts) != 0), docs_per_class)
+    return apply_machine(docs, train(texts, toxic, share), parts)
 
 
 def apply_machine(docs: DataFrame, machine: Machine, parts: int = 5) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast(machine)
-    found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_scored(held), "doc_id long, score double")
+    found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(trimmed(_scored(held)), "doc_id long, score double")
     return found.select("doc_id", F.coalesce(fold(F.col("doc_id"), parts) == 0, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
 def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
     """The rows of ``docs``, all columns, whose score is below ``threshold``."""
-    texts, toxic = labelled_sample(docs, labels)
-    held = docs.sparkSession.sparkContext.broadcast(train(texts, toxic))
+    texts, toxic, share = labelled_sample(docs, labels)
+    held = docs.sparkSession.sparkContext.broadcast(train(texts, toxic, share))
     place = docs.columns.index("text")
 
     def run(batches):
         for batch in batches:
-            keep = [x < threshold for scored in _scored(held)([batch.select([place, place])]) for x in scored.column(1).to_pylist()]
-            yield batch.filter(pa.array(keep, pa.bool_()))
+            yield batch.filter(pa.array(_scores(held, batch.column(place)) < threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(trimmed(run), docs.schema)
 
 
 def op2_toxicity(spark, sf_dir):
