@@ -107,26 +107,22 @@ def closed_sets(sets: dict[int, list[frozenset]], min_o: int, min_t: int) -> lis
                 home[o][t] = i
     objects = sorted(o for o in home if len(home[o]) >= min_t)
     found, seen = [], 0
-    stack = [((o,), frozenset(home[o].items()), i) for i, o in enumerate(objects)]
+    stack = [(frozenset(), o, frozenset(home[o].items()), i) for i, o in enumerate(objects)]
     while stack:
-        group, places, at = stack.pop()
+        parent, o, places, at = stack.pop()
         seen += 1
         if seen > MAX_SETS:
             raise RuntimeError("too many candidate groups; raise min_o or min_t")
-        inside = set(group)
-        common = frozenset.intersection(*(sets[t][i] for t, i in places))
-        extra = common - inside
-        if any(o < group[-1] for o in extra if len(home[o]) >= min_t):
+        group = frozenset.intersection(*(sets[t][i] for t, i in places))
+        if any(x < o and x not in parent for x in group):
             continue
-        group = tuple(sorted(inside | {o for o in extra if o in home}))
         if len(group) >= min_o:
-            found.append((group, tuple(sorted(t for t, _ in places))))
+            found.append((tuple(sorted(group)), tuple(sorted(t for t, _ in places))))
         for j in range(at + 1, len(objects)):
-            o = objects[j]
-            if o not in group:
-                both = places & frozenset(home[o].items())
+            if objects[j] not in group:
+                both = places & frozenset(home[objects[j]].items())
                 if len(both) >= min_t:
-                    stack.append(((*sorted(inside), o), both, j))
+                    stack.append((group, objects[j], both, j))
     return sorted(set(found))
 
 
