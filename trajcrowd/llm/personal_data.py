@@ -165,6 +165,8 @@ def detect(docs: DataFrame) -> DataFrame:
     names = [f"vote_{k}" for k in votes]
     # at most 3 ** labelers rows come to the driver
     patterns = [(tuple(r[n] for n in names), float(r["count"])) for r in voted.groupBy(*names).count().collect()]
+    if not patterns:
+        return kept.select("doc_id", _bare(F.col("base")).alias("base"), nothing().alias("added"))
     prior, tables = reliabilities(patterns)
     soft = F.lit(math.log(prior / (1 - prior)))
     for name, t in zip(names, tables, strict=True):
@@ -178,8 +180,6 @@ def detect(docs: DataFrame) -> DataFrame:
     yes = sum(v[0] for k, v in fitted.items() if k.startswith("kind="))
     no = sum(v[1] for k, v in fitted.items() if k.startswith("kind="))
     weights = {k: math.log((a + 1) / (yes + 2)) - math.log((b + 1) / (no + 2)) for k, (a, b) in fitted.items()}
-    if not weights:
-        return kept.select("doc_id", _bare(F.col("base")).alias("base"), nothing().alias("added"))
     lookup = F.create_map(*chain.from_iterable((F.lit(k), F.lit(w)) for k, w in sorted(weights.items())))
     score = F.lit(math.log((yes + 1) / (no + 1)))
     for k in features():
