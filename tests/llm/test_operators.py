@@ -114,6 +114,23 @@ def test_toxicity(spark, docs, texts):
     assert toxicity.score_documents(docs.where("false"), labels).count() == 0
 
 
+def test_toxicity_sample_is_spent_by_hash(spark):
+    """Clean texts stand first in the table and exceed the budget; a row near its head is longer than all the rest."""
+    rows = [(0, "clean " * 500, 0)] + [(i, f"clean {i} " + "a" * 90, 0) for i in range(1, 60)] + [(i, f"toxic {i} " + "b" * 90, 1) for i in range(60, 80)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int").coalesce(1)
+    got = toxicity.labelled_sample(df, df, chars=2000)
+    back = toxicity.labelled_sample(df.orderBy(F.desc("doc_id")).coalesce(1), df, chars=2000)
+    assert got == back and sum(map(len, got[0])) <= 2000
+    assert 9 <= sum(got[1]) <= 10 and 9 <= got[1].count(0) <= 10 and got[2] == 0.25
+    h = {r.doc_id: r.h for r in df.select("doc_id", F.xxhash64("doc_id", F.lit(17)).alias("h")).collect()}
+    for c in (0, 1):
+        own = [i for i in sorted(h, key=h.get) if i and (i >= 60) == c]
+        assert [int(t.split()[1]) for t, y in zip(*got[:2], strict=True) if y == c] == own[: got[1].count(c)]
+    # what one class leaves is spent by the other; a class none of whose texts fits is not lost
+    assert len(toxicity.labelled_sample(df.where("doc_id <> 0"), df, chars=59 * 99 + 20 * 99)[0]) == 79
+    assert toxicity.within_budget([(0, 50), (1, 9), (0, 40), (1, 8)], 34) == [(1, 9), (2, 17), (3, 8)]
+
+
 def test_toxicity_held_out_accuracy(spark):
     """Some three hundred labelled toxic texts to learn from; in this table clean texts hold some of the same stems."""
     sf = "/root/testdata/sf0.1"

@@ -338,20 +338,44 @@ def _scored(machine):
     return run
 
 
+def within_budget(rows: list[tuple[int, int]], chars: int) -> list[tuple[int, int]]:
+    """(place, characters) of the texts to learn from, of ``rows`` (class, characters) in the order of their hashes.
+
+    Each class spends half of ``chars`` in that order, passing over texts that no longer fit; what the other class
+    leaves of its half is spent as well. Where no text of a class fits, it gives the beginning of its shortest one.
+    """
+    places = {c: [i for i, (own, _) in enumerate(rows) if own == c] for c in (0, 1)}
+    total = {c: sum(rows[i][1] for i in places[c]) for c in (0, 1)}
+    out = []
+    for c in (0, 1):
+        share = left = max(chars // 2, chars - total[1 - c])
+        fit = []
+        for i in places[c]:
+            if rows[i][1] <= left:
+                fit.append((i, rows[i][1]))
+                left -= rows[i][1]
+        if places[c] and not fit:
+            fit = [(min(places[c], key=lambda i: (rows[i][1], i)), share)]
+        out += fit
+    return sorted(out)
+
+
 def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[int], float | None]:
-    """At most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a hash of the id; and the share of toxic ones among all labels."""
+    """At most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a hash of the id within
+    each class, wherever they stand in the table; and the share of toxic ones among all labels."""
     picked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"), F.xxhash64("doc_id", F.lit(17)).alias("h")).dropDuplicates(["doc_id"])
     parts = [picked.where(F.col("toxic") == c).orderBy("h", "doc_id").limit(docs_per_class) for c in (0, 1)]
     chosen = parts[0].union(parts[1])  # at most twice docs_per_class rows
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text IS NOT NULL").join(F.broadcast(chosen), "doc_id").select("h", "toxic", "text").sortWithinPartitions("h")
-    found, left = [], chars
-    for r in rows.toLocalIterator():
-        if len(r.text) <= left:
-            found.append((r.h, r.toxic, r.text))
-            left -= len(r.text)
-    found.sort(key=lambda x: (x[0], x[1]))
+    whole = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text IS NOT NULL")
+    sizes = whole.join(F.broadcast(chosen), "doc_id").select("h", "doc_id", F.xxhash64("text").alias("t"), "toxic", F.length("text").alias("size")).dropDuplicates(["doc_id", "t"])
+    order = ["h", "doc_id", "t"]
+    found = sorted(r for c in (0, 1) for r in sizes.where(F.col("toxic") == c).orderBy(*order).limit(docs_per_class).collect())
+    taken = [(found[i].doc_id, found[i].t, i, size) for i, size in within_budget([(r.toxic, r.size) for r in found], chars)]
+    keys = docs.sparkSession.createDataFrame(taken, "doc_id long, t long, place int, size int")
+    rows = whole.withColumn("t", F.xxhash64("text")).join(F.broadcast(keys), ["doc_id", "t"]).select("place", F.expr("left(text, size)").alias("text")).dropDuplicates(["place"])
+    texts = {r.place: r.text for r in rows.toLocalIterator()}
     n = {r.toxic: r["count"] for r in picked.groupBy("toxic").count().collect()}  # two rows
-    return [x[2] for x in found], [x[1] for x in found], n[1] / (n[0] + n[1]) if len(n) == 2 else None
+    return [texts[i] for i in sorted(texts)], [found[i].toxic for i in sorted(texts)], n[1] / (n[0] + n[1]) if len(n) == 2 else None
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, parts: int = 5, docs_per_class: int = SAMPLE_DOCS) -> DataFrame:
