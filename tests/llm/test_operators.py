@@ -429,6 +429,18 @@ def test_similar_vectors(spark):
     assert emb.similar_vectors(df.where("false")).count() == 0
 
 
+def test_similar_vectors_of_rare_lengths(spark):
+    """Pairs of lengths that few vectors have, among many of another length, and a table of two vectors only."""
+    rng = np.random.default_rng(6)
+    rows = [(i, x.tolist()) for i, x in enumerate(rng.normal(size=(300, 16)))]
+    rows += [(1000 + 10 * d + k, (np.arange(1.0, d + 1) + 0.01 * k).tolist()) for d in range(3, 9) for k in range(2)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    for part, block in ((df, 2048), (df, 20), (df.where("vec_id >= 1080"), 2048)):
+        got = by_id(emb.similar_vectors(part, block=block), "vec_id")
+        rare = [i for i in got if i >= 1000]
+        assert len(rare) in (2, 12) and all((got[i].n_links, got[i].component_id) == (1, i - i % 2) for i in rare)
+
+
 def test_ranks_and_components(spark):
     df = spark.range(500).select((F.col("id") % 3).alias("k"), "id").withColumn("k", F.when(F.col("id") < 400, 0).otherwise(F.col("k")))
     got = ranked(df, ["k"], ["id"], "at").toPandas()

@@ -2,7 +2,8 @@
 
 A vector is described by its nearest reference points (pivots) in order of nearness. Inverted lists lead from a pivot
 to the vectors that rank it; two vectors are candidates when enough pivots are shared, and candidates are verified by
-their cosine in double precision. Every vector is indexed; only the pivots come from a bounded sample.
+their cosine in double precision. Every vector is indexed; only the pivots come from a bounded sample, drawn for each
+vector length by itself. The vectors of a rare length need no pivots: they form one list, compared directly.
 """
 
 from __future__ import annotations
@@ -65,7 +66,7 @@ def _permutations(pivots, ranked: int):
             n = batch.num_rows
             if not n:
                 continue
-            perm = np.empty((n, min(ranked, max(len(p) for p in pivots.value.values()))), np.int32)
+            perm = np.empty((n, min(ranked, max((len(p) for p in pivots.value.values()), default=1))), np.int32)
             perm.fill(-1)
             sizes = np.array([len(x.as_buffer()) // 8 for x in raw])
             for dim in np.unique(sizes):
@@ -74,6 +75,8 @@ def _permutations(pivots, ranked: int):
                     units = np.stack([np.frombuffer(raw[int(i)].as_buffer(), np.float64) for i in own])
                     got = describe(units, pivots.value[dim], ranked)
                     perm[own, : got.shape[1]] = got
+                else:
+                    perm[own, 0] = 0
             lists = pa.array([[int(p) for p in row if p >= 0] for row in perm], pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=[*batch.schema.names, "ranked"])
 
@@ -96,6 +99,7 @@ def _compare(threshold: float, shared: int):
         units = [units[i] for i in order]
         dims = np.array([len(u) for u in units])
         lists = table.column("ranked").to_pylist()
+        least = min(shared, max(len(x) for x in lists))  # all of a group have equally many
         marks = np.zeros((len(ids), max(max(x) for x in lists) + 1), np.float32)
         for row, i in enumerate(order):
             marks[row, lists[i]] = 1
@@ -118,7 +122,7 @@ def _compare(threshold: float, shared: int):
             for k in range(0, len(rows), 256):
                 part = rows[k : k + 256]
                 near = np.stack([units[i] for i in part]) @ wide.T >= threshold
-                near &= marks[part] @ marks[cols].T >= shared
+                near &= marks[part] @ marks[cols].T >= least
                 # a pair may stand in several lists: the one of its least shared pivot counts it
                 if pivot:
                     near &= marks[part][:, :pivot] @ marks[cols][:, :pivot].T == 0
@@ -152,24 +156,27 @@ def similar_vectors(vectors: DataFrame, threshold: float = 0.95, ranked: int = R
     spark = vectors.sparkSession
     clean = written(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).mapInArrow(_clean(), "vec_id long, k1 long, k2 long, unit binary"), "vectors")
     distinct = written(clean.where("unit IS NOT NULL").groupBy("k1", "k2").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("unit").alias("unit")), "distinct-vectors")
-    n = distinct.count()
-    wanted = pivots or int(min(PIVOTS[1], max(PIVOTS[0], 1.5 * math.sqrt(max(n, 1)))))
-    sample = distinct.select("unit", F.length("unit").alias("bytes"), F.xxhash64("k1", "k2").alias("h")).orderBy("h").limit(wanted).collect()  # bounded: the pivots
-    points: dict[int, list] = {}
-    for r in sample:
-        points.setdefault(len(r.unit) // 8, []).append(np.frombuffer(bytes(r.unit), np.float64))
-    held = spark.sparkContext.broadcast({dim: np.stack(x) for dim, x in points.items()} or {0: np.zeros((1, 0))})
-    indexed = written(distinct.mapInArrow(_permutations(held, ranked), "k1 long, k2 long, id long, copies long, unit binary, ranked array<int>"), "permutations")
-    lists = indexed.select("id", "copies", "unit", "ranked", F.explode("ranked").alias("pivot"))
-    sizes = {r.pivot: r["count"] for r in indexed.select(F.explode("ranked").alias("pivot")).groupBy("pivot").count().collect()}  # one row per pivot
-    parts = {p: -(-c // block) for p, c in sizes.items() if c > block}
+    distinct = distinct.withColumn("dim", (F.length("unit") / 8).cast("int"))
+    n = {r.dim: r["count"] for r in distinct.groupBy("dim").count().collect()}  # one row per vector length
+    long = {dim: c for dim, c in n.items() if c > max(block, ranked)}
+    total = sum(long.values())
+    wanted = pivots or int(min(PIVOTS[1], max(PIVOTS[0], 1.5 * math.sqrt(max(total, 1)))))
+    points = {}
+    for dim, c in long.items():
+        sample = distinct.where(F.col("dim") == dim).select("unit", F.xxhash64("k1", "k2").alias("h")).orderBy("h").limit(max(ranked, wanted * c // total)).collect()  # bounded: the pivots
+        points[dim] = np.stack([np.frombuffer(bytes(r.unit), np.float64) for r in sample])
+    held = spark.sparkContext.broadcast(points)
+    indexed = written(distinct.mapInArrow(_permutations(held, ranked), "k1 long, k2 long, id long, copies long, unit binary, dim int, ranked array<int>"), "permutations")
+    lists = indexed.select("id", "copies", "unit", "dim", "ranked", F.explode("ranked").alias("pivot"))
+    number = F.col("dim").cast("long") * (1 << 20) + F.col("pivot")
+    parts = {r.number: -(-r["count"] // block) for r in lists.groupBy(number.alias("number")).count().where(F.col("count") > block).collect()}  # one row per pivot at most
     cut = F.lit(1)
     if parts:
-        cut = F.coalesce(F.try_element_at(F.create_map(*(F.lit(int(x)) for kv in parts.items() for x in kv)), F.col("pivot")), F.lit(1))
+        cut = F.coalesce(F.try_element_at(F.create_map(*(F.lit(int(x)).cast("long") for kv in parts.items() for x in kv)), number), F.lit(1))
     blocks = lists.withColumn("parts", cut).withColumn("block", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
-    paired = blocks.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).withColumns({"bi": F.least("block", "with").cast("int"), "bj": F.greatest("block", "with").cast("int")})
+    paired = blocks.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts").cast("int") - 1))).withColumns({"bi": F.least("block", "with").cast("int"), "bj": F.greatest("block", "with").cast("int")})
     # a list with one vector or without a counterpart has nothing to compare; the comparison itself finds that out
-    found = written(paired.select("pivot", "bi", "bj", "block", "id", "copies", "unit", "ranked").groupBy("pivot", "bi", "bj").applyInArrow(_compare(threshold, shared), "id long, links long, other long"), "vector-links")
+    found = written(paired.select("dim", "pivot", "bi", "bj", "block", "id", "copies", "unit", "ranked").groupBy("dim", "pivot", "bi", "bj").applyInArrow(_compare(threshold, shared), "id long, links long, other long"), "vector-links")
     label = components(found.where("other IS NOT NULL").select(F.col("id").alias("a"), F.col("other").alias("b")), "vectors")
     links = found.groupBy("id").agg(F.sum("links").alias("links"))
     by_class = (
