@@ -42,6 +42,8 @@ def register(name: str, oracle: str | None = None):
 PLANE = oracles.plane_chain()
 P1 = V["V1"]
 RESIDENTS = oracles.venue_chain(V["V11"], "l_suppkey", "n_regionkey")
+LONG = oracles.venue_chain(V["V10"], "l_suppkey", "n_regionkey")
+VISITS = oracles.venue_chain(V["V8"], "o_custkey", "s_nationkey")
 big = lambda *cols: ", ".join(f"CAST({c} AS BIGINT) AS {c.split('.')[-1]}" for c in cols)
 
 
@@ -90,7 +92,7 @@ def order_positions(spark, sf_dir):
     return order_plane(sf_dir)[0].positions(spark, sf_dir)
 
 
-@register("grid_positions_max_gap", sql(f"SELECT {big('tick', 'object_id', 'x', 'y', 'virtual')} FROM pos WHERE virtual = 0 OR t1 - t0 <= {_GAP} * 1000000", PLANE | {"pos": PLANE["pos"].replace("AS virtual FROM", "AS virtual, t0, t1 FROM")}))
+@register("grid_positions_max_gap", sql(f"SELECT {big('tick', 'object_id', 'x', 'y', 'virtual')} FROM pos WHERE virtual = 0 OR t1 - t0 <= {_GAP * 1_000_000}", PLANE | {"pos": PLANE["pos"].replace("AS virtual FROM", "AS virtual, t0, t1 FROM")}))
 def gap_positions(spark, sf_dir):
     return timegrid.interpolate(src.from_events(spark, sf_dir), events_plane(sf_dir)[0].grid, max_gap=_GAP)
 
@@ -462,7 +464,18 @@ def gatherings_residents(spark, sf_dir):
     return f.gatherings(spark, sf_dir, p)
 
 
-@register("gatherings_visits")
+for _method in ga.METHODS:
+
+    def _long(method):
+        @register(f"gatherings_long_{method}", sql(_FOUND + "gatherings", LONG))
+        def detect(spark, sf_dir):
+            f, _ = venue_residents(sf_dir)
+            return f.gatherings(spark, sf_dir, V["V10"], method)
+
+    _long(_method)
+
+
+@register("gatherings_visits", sql(_FOUND + "gatherings", VISITS))
 def gatherings_visits(spark, sf_dir):
     f, p = venue_visits(sf_dir)
     return f.gatherings(spark, sf_dir, p)
@@ -477,11 +490,45 @@ def bit_signatures(spark, sf_dir):
     return bitvec.signatures(occ).select("crowd_id", "object_id", F.array_join(F.transform("words", lambda w: w.cast("string")), ",").alias("words"))
 
 
-@register("hamming_weights", sql("SELECT crowd_id, object_id, CAST(count(*) AS BIGINT) AS folded, CAST(count(*) AS BIGINT) AS naive, CAST(count(*) AS BIGINT) AS built_in FROM occ GROUP BY 1, 2"))
+_WEIGHTS = "SELECT crowd_id, object_id, CAST(count(*) AS BIGINT) AS folded, CAST(count(*) AS BIGINT) AS naive, CAST(count(*) AS BIGINT) AS built_in FROM occ GROUP BY 1, 2"
+
+
+def _weights(occ):
+    total = lambda count: F.aggregate("words", F.lit(0), lambda acc, w: acc + count(w))
+    return bitvec.signatures(occ).select("crowd_id", "object_id", total(bitvec.fold_popcount).alias("folded"), total(bitvec.naive_popcount).alias("naive"), bitvec.weight(F.col("words")).alias("built_in"))
+
+
+@register("hamming_weights", sql(_WEIGHTS))
 def hamming_weights(spark, sf_dir):
-    _, _, occ = _occ(spark, sf_dir)
-    word = F.col("words")[0]
-    return bitvec.signatures(occ).select("crowd_id", "object_id", bitvec.fold_popcount(word).alias("folded"), bitvec.naive_popcount(word).alias("naive"), bitvec.weight(F.col("words")).alias("built_in"))
+    return _weights(_occ(spark, sf_dir)[2])
+
+
+def _long_occ(spark, sf_dir):
+    f, _ = venue_residents(sf_dir)
+    p = V["V10"]
+    return p, ga.occurrences(cr.steps(f.crowds(spark, sf_dir, p)), f.members(spark, sf_dir, p))
+
+
+@register("hamming_weights_long", sql(_WEIGHTS, LONG))
+def hamming_weights_long(spark, sf_dir):
+    """Signatures of two words: the longest crowd of this fixture has 65 clusters."""
+    return _weights(_long_occ(spark, sf_dir)[1])
+
+
+_WORDS = "SELECT crowd_id, object_id, string_agg(CAST(bits AS VARCHAR), ',' ORDER BY w) AS words FROM (SELECT u.crowd_id, u.object_id, u.w, coalesce(bit_or(CASE WHEN o.pos % 64 = 63 THEN CAST(-9223372036854775808 AS BIGINT) ELSE CAST(1 AS BIGINT) << CAST(o.pos % 64 AS BIGINT) END) FILTER (o.pos IS NOT NULL), 0) AS bits FROM (SELECT crowd_id, object_id, unnest(range(0, max(pos) // 64 + 1)) AS w FROM occ GROUP BY 1, 2) u LEFT JOIN occ o ON o.crowd_id = u.crowd_id AND o.object_id = u.object_id AND o.pos // 64 = u.w GROUP BY 1, 2, 3) GROUP BY 1, 2"
+
+
+@register("bit_signatures_long", sql(_WORDS, LONG))
+def bit_signatures_long(spark, sf_dir):
+    words = bitvec.signatures(_long_occ(spark, sf_dir)[1])
+    return words.select("crowd_id", "object_id", F.array_join(F.transform("words", lambda w: w.cast("string")), ",").alias("words"))
+
+
+@register("mask_and_long", sql("SELECT crowd_id, object_id, count(*) FILTER (pos BETWEEN 60 AND 64) AS inside FROM occ GROUP BY 1, 2", LONG))
+def mask_and_long(spark, sf_dir):
+    """A window over the border between two words."""
+    words = bitvec.signatures(_long_occ(spark, sf_dir)[1])
+    return words.select("crowd_id", "object_id", bitvec.weight_in(F.col("words"), F.lit(60), F.lit(64)).cast("bigint").alias("inside"))
 
 
 @register("mask_and", sql("SELECT crowd_id, object_id, count(*) FILTER (pos BETWEEN 1 AND 3) AS inside FROM occ GROUP BY 1, 2"))
@@ -506,10 +553,11 @@ def incremental_crowds(spark, sf_dir):
     return _state(spark, sf_dir)[3].crowds()
 
 
-@register("open_sequences", sql(f"SELECT substr(sha256(path), 1, 16) AS seq_id, cluster_id AS end_cluster, CAST(length AS BIGINT) AS length, CAST(length >= {P1.k_c} AS BIGINT) AS is_crowd, path FROM walk WHERE tick = 119"))
+@register("open_sequences", sql(f"SELECT substr(sha256(path), 1, 16) AS seq_id, cluster_id AS end_cluster, CAST(length AS BIGINT) AS length, CAST(length >= {P1.k_c} AS BIGINT) AS is_crowd, path FROM walk WHERE tick = {SIX_HOURS.n // 2 - 1}"))
 def open_sequences(spark, sf_dir):
-    _, p, _, after = _state(spark, sf_dir)
-    return after.open_sequences.select(F.col("crowd_id").alias("seq_id"), F.substring_index("path", ":", -1).cast("bigint").alias("end_cluster"), "length", (F.col("length") >= p.k_c).alias("is_crowd"), "path")
+    """The sequences that an update starts from: those that end at the last tick of the first half."""
+    _, p, before, _ = _state(spark, sf_dir)
+    return before.open_sequences.select(F.col("crowd_id").alias("seq_id"), F.substring_index("path", ":", -1).cast("bigint").alias("end_cluster"), "length", (F.col("length") >= p.k_c).alias("is_crowd"), "path")
 
 
 @register("incremental_gatherings", sql(_FOUND + "gatherings"))
