@@ -73,8 +73,31 @@ def prune(cell: DataFrame, symmetric: bool = False, corners: bool = False) -> Da
     return found
 
 
-def refine(candidates: DataFrame, cell: DataFrame, members: DataFrame, delta: int) -> DataFrame:
-    """The candidates whose Hausdorff distance is at most ``delta``.
+def packed_cells(members: DataFrame, delta: int) -> DataFrame:
+    """(tick, cluster_id, cells): the occupied cells of every cluster, each with its points."""
+    per = with_cells(members, delta).groupBy("tick", "cluster_id", "cx", "cy").agg(F.collect_list(F.struct("x", "y")).alias("points"))
+    return per.groupBy("tick", "cluster_id").agg(F.collect_list(F.struct("cx", "cy", "points")).alias("cells"))
+
+
+def _covered(a: Column, b: Column, delta: int) -> Column:
+    """Whether each point in the cells ``a`` has one in the cells ``b`` within ``delta``: nothing to check in a cell that
+    both occupy, and only points of the cells around it elsewhere."""
+    around = lambda p, q: (F.abs(p["cx"] - q["cx"]) <= 2) & (F.abs(p["cy"] - q["cy"]) <= 2) & (F.abs(p["cx"] - q["cx"]) + F.abs(p["cy"] - q["cy"]) < 4)
+    near = lambda s, q: F.exists(q["points"], lambda t: d2(s["x"], s["y"], t["x"], t["y"]) <= F.lit(delta * delta).cast("long"))
+    return F.forall(a, lambda p: F.exists(b, lambda q: (p["cx"] == q["cx"]) & (p["cy"] == q["cy"])) | F.forall(p["points"], lambda s: F.exists(b, lambda q: around(p, q) & near(s, q))))
+
+
+def refine(candidates: DataFrame, members: DataFrame, delta: int) -> DataFrame:
+    """The candidates whose Hausdorff distance is at most ``delta``: the cells of both sides meet in one row, equal cell
+    lists pass without a distance, and the first point without a near one ends a pair."""
+    packed = packed_cells(members, delta)
+    c = candidates.join(packed.select("tick", F.col("cluster_id").alias("src"), F.col("cells").alias("sc")), ["tick", "src"])
+    c = c.join(packed.select((F.col("tick") - 1).alias("tick"), F.col("cluster_id").alias("dst"), F.col("cells").alias("dc")), ["tick", "dst"])
+    return c.where(_covered(F.col("sc"), F.col("dc"), delta) & _covered(F.col("dc"), F.col("sc"), delta)).select("tick", "src", "dst")
+
+
+def refine_by_joins(candidates: DataFrame, cell: DataFrame, members: DataFrame, delta: int) -> DataFrame:
+    """``refine`` without a row that holds a whole cluster, for clusters too large for one.
 
     Equal cell lists pass at once. Otherwise only points in cells that the other cluster does not occupy are
     checked, against the other's points in the cells around them; one point without a near one ends the pair.

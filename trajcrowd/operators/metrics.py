@@ -103,37 +103,57 @@ def bound_violations(clusters: DataFrame, members: DataFrame) -> DataFrame:
     return bounds(clusters, members).where((F.col("gap2") > F.col("side2")) | (F.col("side2") > F.col("h2")) | (F.col("gap2") > F.col("back2")) | (F.col("back2") > F.col("h2")))
 
 
-def range_search_cost(clusters: DataFrame, members: DataFrame, delta: int, method: str) -> DataFrame:
-    """One row: cluster pairs of consecutive ticks, candidates after pruning, pairs for which distances are computed,
-    point distances at most needed for them, and edges.
+#: Ticks between two tables that are searched together as if they were one; no method joins ticks that far apart.
+STRIDE = 1 << 20
+
+
+def side_by_side(tables: list[tuple[int, DataFrame]]) -> DataFrame:
+    """The rows of all tables with ticks shifted so that table ``i`` stands at ``i`` strides: one plan searches them all."""
+    out = None
+    for i, df in tables:
+        moved = df.withColumn("tick", (F.col("tick") + i * STRIDE).cast("int"))
+        out = moved if out is None else out.unionByName(moved)
+    return out
+
+
+def range_search_cost(clusters: DataFrame, members: DataFrame, delta: int, method: str, index: str = "bucket") -> DataFrame:
+    """(slot, method, pairs, candidates, exact, points, edges), one row per table that stands side by side (one, slot 0,
+    where there is but one): cluster pairs of consecutive ticks, candidates after pruning, pairs for which distances are
+    computed, point distances at most needed for them, and edges.
 
     For the grid, pairs with equal cell lists need no distance, and of the others only points of cells that one side
     alone occupies, against points in the cells around.
     """
+    slot = F.floor(F.col("tick") / STRIDE).cast("int").alias("slot")
+    count = lambda df, name, what=F.count(F.lit(1)): df.groupBy(slot).agg(what.alias(name))
     size = clusters.select("tick", "cluster_id", F.col("size").cast("long").alias("size"))
-    pairs = size.withColumnRenamed("size", "a").join(size.select((F.col("tick") - 1).alias("tick"), F.col("size").alias("b")), "tick").agg(F.count(F.lit(1)).alias("pairs"))
-    left = rangesearch.candidates(clusters, members, delta, method)
+    # numbers of clusters per tick, not the pairs themselves
+    per = size.groupBy("tick").agg(F.count(F.lit(1)).alias("n"))
+    pairs = per.join(per.select((F.col("tick") - 1).alias("tick"), F.col("n").alias("m")), "tick")
+    left = rangesearch.candidates(clusters, members, delta, method, **({} if method in ("pairwise", "cell_cover") else {"index": index}))
     own = members.join(clusters.select("tick", "cluster_id"), ["tick", "cluster_id"], "left_semi")
-    edge = rangesearch.edges(clusters, members, delta, method)
     if method == "cell_cover":
         cell = gridindex.cells(own, delta)
-        lists = gridindex.cell_lists(cell).withColumn("entries", F.col("cells"))
+        edge = gridindex.refine(left, own, delta)
+        lists = gridindex.cell_lists(cell)
         c = left.join(lists.select("tick", F.col("cluster_id").alias("src"), F.col("cells").alias("sc")), ["tick", "src"]).join(lists.select((F.col("tick") - 1).alias("tick"), F.col("cluster_id").alias("dst"), F.col("cells").alias("dc")), ["tick", "dst"])
         open_ = c.where("sc <> dc")
         n = cell.select("tick", "cluster_id", F.struct("cx", "cy").alias("cell"), "n")
-        way = lambda df, me, you, mine, yours, step: df.select(F.col("tick").alias("t0"), "src", "dst", (F.col("tick") + step).alias("tick"), F.col(me).alias("cluster_id"), (F.col("tick") + 1 - step).alias("u"), F.col(you).alias("other"), F.explode(F.array_except(mine, yours)).alias("cell"))
+        way = lambda df, me, you, mine, yours, step: df.select((F.col("tick") + step).alias("tick"), F.col(me).alias("cluster_id"), (F.col("tick") + 1 - step).alias("u"), F.col(you).alias("other"), F.explode(F.array_except(mine, yours)).alias("cell"))
         diff = way(open_, "src", "dst", "sc", "dc", 0).union(way(open_, "dst", "src", "dc", "sc", 1)).join(n, ["tick", "cluster_id", "cell"])
-        around = diff.withColumn("c", F.explode(gridindex.affect(F.col("cell.cx"), F.col("cell.cy")))).select("n", "u", "other", F.struct("c.cx", "c.cy").alias("cell"))
+        around = diff.withColumn("c", F.explode(gridindex.affect(F.col("cell.cx"), F.col("cell.cy")))).select("tick", "n", "u", "other", F.struct("c.cx", "c.cy").alias("cell"))
         met = around.join(n.select(F.col("tick").alias("u"), F.col("cluster_id").alias("other"), "cell", F.col("n").alias("m")), ["u", "other", "cell"])
-        work = met.agg(F.coalesce(F.sum(F.col("n").cast("long") * F.col("m")), F.lit(0)).alias("points"))
-        exact = open_.agg(F.count(F.lit(1)).alias("exact"))
+        work = count(met, "points", F.sum(F.col("n").cast("long") * F.col("m")))
+        exact = count(open_, "exact")
     else:
+        edge = rangesearch.exact(left, clusters, members, delta)
         sized = left.join(size.select("tick", F.col("cluster_id").alias("src"), F.col("size").alias("a")), ["tick", "src"]).join(size.select((F.col("tick") - 1).alias("tick"), F.col("cluster_id").alias("dst"), F.col("size").alias("b")), ["tick", "dst"])
-        work = sized.agg(F.coalesce(F.sum(F.col("a") * F.col("b")), F.lit(0)).alias("points"))
-        exact = left.agg(F.count(F.lit(1)).alias("exact"))
-    # five aggregates of one row each
-    out = pairs.join(left.agg(F.count(F.lit(1)).alias("candidates"))).join(exact).join(work).join(edge.agg(F.count(F.lit(1)).alias("edges")))
-    return out.select(F.lit(method).alias("method"), "pairs", "candidates", "exact", "points", "edges")
+        work = count(sized, "points", F.sum(F.col("a") * F.col("b")))
+        exact = count(left, "exact")
+    out = per.select(slot).distinct()
+    for name, df in (("pairs", count(pairs, "pairs", F.sum(F.col("n") * F.col("m")))), ("candidates", count(left, "candidates")), ("exact", exact), ("points", work), ("edges", count(edge, "edges"))):
+        out = out.join(F.broadcast(df), "slot", "left").withColumn(name, F.coalesce(name, F.lit(0)).cast("long"))  # a row per table
+    return out.select("slot", F.lit(method).alias("method"), "pairs", "candidates", "exact", "points", "edges")
 
 
 def detect_cost(crowds: DataFrame, members: DataFrame, p: GatheringParams, method: str, stop: str = "never", memo: bool = True) -> DataFrame:

@@ -78,7 +78,8 @@ def edges(clusters: DataFrame, members: DataFrame, delta: int, method: str = "ce
     """(tick, src, dst): clusters src of a tick and dst of the next at distance at most ``delta``.
 
     ``dist`` may also be ``directed`` (from src only) or ``centroid``; those are searched pair by pair behind the
-    rectangle bound (for ``directed``) or on headers alone.
+    rectangle bound (for ``directed``) or on headers alone. With ``packable=False`` the grid refines by joins, so that
+    no row holds a cluster.
     """
     if dist == "centroid":
         center = members.groupBy("tick", "cluster_id").agg(F.avg("x").alias("cx"), F.avg("y").alias("cy"))
@@ -95,8 +96,10 @@ def edges(clusters: DataFrame, members: DataFrame, delta: int, method: str = "ce
         return require_schema(b.where(covered(F.col("p"), F.col("r"), F.lit(delta * delta).cast("long"))), EDGES)
     if dist != "hausdorff":
         raise ValueError("dist is hausdorff, directed or centroid")
+    packable = options.pop("packable", True)
     pairs = candidates(clusters, members, delta, method, **options)
     if method == "cell_cover":
         own = members.join(clusters.select("tick", "cluster_id"), ["tick", "cluster_id"], "left_semi")
-        return require_schema(gridindex.refine(pairs, gridindex.cells(own, delta), own, delta), EDGES)
+        near = gridindex.refine(pairs, own, delta) if packable else gridindex.refine_by_joins(pairs, gridindex.cells(own, delta), own, delta)
+        return require_schema(near, EDGES)
     return require_schema(exact(pairs, clusters, members, delta), EDGES)

@@ -182,29 +182,17 @@ def _bounds(spark, sf_dir):
     return kept(spark, ("bounds", sf_dir), lambda: metrics.bounds(f.supported(spark, sf_dir, p), f.members(spark, sf_dir, p)))
 
 
-_GAP_SQL = "greatest(0, b.{0}0 - a.{0}1, a.{0}0 - b.{0}1)"
-_PAIR = "FROM strong a JOIN strong b ON b.tick = a.tick + 1"
-
-
-def _rect_gap(ax0, ay0, ax1, ay1, bx0="b.x0", by0="b.y0", bx1="b.x1", by1="b.y1"):
-    dx, dy = f"greatest(0, {bx0} - {ax1}, {ax0} - {bx1})", f"greatest(0, {by0} - {ay1}, {ay0} - {by1})"
-    return f"({dx} * {dx} + {dy} * {dy})"
-
-
-_SIDES = [_rect_gap("a.x0", "a.y0", "a.x1", "a.y0"), _rect_gap("a.x0", "a.y1", "a.x1", "a.y1"), _rect_gap("a.x0", "a.y0", "a.x0", "a.y1"), _rect_gap("a.x1", "a.y0", "a.x1", "a.y1")]
-
-
 @register("hausdorff_consecutive", sql(f"SELECT {big('tick', 'src', 'dst', 'h2')}, round(sqrt(h2), 6) AS h FROM hausdorff"))
 def hausdorff_consecutive(spark, sf_dir):
     return _bounds(spark, sf_dir).select("tick", "src", "dst", "h2", F.round(F.sqrt("h2"), 6).alias("h"))
 
 
-@register("mbr_gap_consecutive", sql(f"SELECT CAST(a.tick AS BIGINT) AS tick, a.cluster_id AS src, b.cluster_id AS dst, CAST({_rect_gap('a.x0', 'a.y0', 'a.x1', 'a.y1')} AS BIGINT) AS gap2 {_PAIR}"))
+@register("mbr_gap_consecutive", sql(f"SELECT CAST(a.tick AS BIGINT) AS tick, a.cluster_id AS src, b.cluster_id AS dst, CAST({oracles.rect_gap('a.x0', 'a.y0', 'a.x1', 'a.y1')} AS BIGINT) AS gap2 {oracles.PAIR}"))
 def mbr_gap_consecutive(spark, sf_dir):
     return _bounds(spark, sf_dir).select("tick", "src", "dst", "gap2")
 
 
-@register("mbr_side_consecutive", sql(f"SELECT CAST(a.tick AS BIGINT) AS tick, a.cluster_id AS src, b.cluster_id AS dst, CAST(greatest({', '.join(_SIDES)}) AS BIGINT) AS side2 {_PAIR}"))
+@register("mbr_side_consecutive", sql(f"SELECT CAST(a.tick AS BIGINT) AS tick, a.cluster_id AS src, b.cluster_id AS dst, CAST(greatest({', '.join(oracles.SIDES)}) AS BIGINT) AS side2 {oracles.PAIR}"))
 def mbr_side_consecutive(spark, sf_dir):
     return _bounds(spark, sf_dir).select("tick", "src", "dst", "side2")
 
@@ -259,6 +247,12 @@ def edges_bucket(spark, sf_dir):
     return rangesearch.edges(f.supported(spark, sf_dir, p), f.members(spark, sf_dir, p), p.delta, "mbr_side", index="bucket", symmetric=True)
 
 
+@register("edges_cell_cover_joins", sql(_EDGES))
+def edges_joins(spark, sf_dir):
+    f, p = events_plane(sf_dir)
+    return rangesearch.edges(f.supported(spark, sf_dir, p), f.members(spark, sf_dir, p), p.delta, symmetric=True, packable=False)
+
+
 @register("edges_directed", sql(f"SELECT {big('tick', 'src', 'dst')} FROM ahead WHERE h <= {P1.delta * P1.delta}"))
 def edges_directed(spark, sf_dir):
     f, p = events_plane(sf_dir)
@@ -271,13 +265,7 @@ def edges_centroid(spark, sf_dir):
     return rangesearch.edges(f.clusters(spark, sf_dir, p), f.members(spark, sf_dir, p), p.delta, dist="centroid")
 
 
-_S = gridindex.side(P1.delta)
-_CELLS = PLANE | {
-    "cells": f"SELECT tick, cluster_id, CAST(floor(x / {_S}.0) AS BIGINT) AS cx, CAST(floor(y / {_S}.0) AS BIGINT) AS cy, count(*) AS n FROM points GROUP BY 1, 2, 3, 4",
-    "uncovered": """SELECT DISTINCT a.tick, a.cluster_id AS src, b.cluster_id AS dst FROM cells a JOIN strong b ON b.tick = a.tick + 1
-        WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = b.tick AND c.cluster_id = b.cluster_id AND abs(c.cx - a.cx) <= 2 AND abs(c.cy - a.cy) <= 2 AND abs(c.cx - a.cx) + abs(c.cy - a.cy) < 4)""",
-    "left_over": f"SELECT a.tick, a.cluster_id AS src, b.cluster_id AS dst {_PAIR} WHERE NOT EXISTS (SELECT 1 FROM uncovered u WHERE u.tick = a.tick AND u.src = a.cluster_id AND u.dst = b.cluster_id)",
-}
+_CELLS = PLANE | oracles.cells(P1)
 
 
 def _cells(spark, sf_dir):
@@ -306,19 +294,12 @@ def affect_candidates_symmetric(spark, sf_dir):
     return gridindex.prune(_cells(spark, sf_dir), symmetric=True)
 
 
-_COUNT = lambda method, cand, exact: f"SELECT '{method}' AS method, (SELECT count(*) {_PAIR}) AS pairs, ({cand}) AS candidates, ({exact}) AS exact, (SELECT count(*) FROM edges) AS edges"
-_GAP_N = f"SELECT count(*) {_PAIR} WHERE {_rect_gap('a.x0', 'a.y0', 'a.x1', 'a.y1')} <= {P1.delta * P1.delta}"
-_SIDE_N = f"SELECT count(*) {_PAIR} WHERE greatest({', '.join(_SIDES)}) <= {P1.delta * P1.delta}"
-_ALL_N = f"SELECT count(*) {_PAIR}"
-_OPEN_N = "SELECT count(*) FROM left_over l WHERE (SELECT string_agg(concat(cx, '/', cy), ',' ORDER BY cx, cy) FROM cells c WHERE c.tick = l.tick AND c.cluster_id = l.src) <> (SELECT string_agg(concat(cx, '/', cy), ',' ORDER BY cx, cy) FROM cells c WHERE c.tick = l.tick + 1 AND c.cluster_id = l.dst)"
-
-
-@register("prune_power", sql(" UNION ALL ".join([_COUNT("pairwise", _ALL_N, _ALL_N), _COUNT("mbr_gap", _GAP_N, _GAP_N), _COUNT("mbr_side", _SIDE_N, _SIDE_N), _COUNT("cell_cover", "SELECT count(*) FROM left_over", _OPEN_N)]), _CELLS))
+@register("prune_power", sql(oracles.search_cost(P1), _CELLS))
 def prune_power(spark, sf_dir):
     f, p = events_plane(sf_dir)
     out = None
     for method in rangesearch.METHODS:
-        row = metrics.range_search_cost(f.supported(spark, sf_dir, p), f.members(spark, sf_dir, p), p.delta, method).drop("points")
+        row = metrics.range_search_cost(f.supported(spark, sf_dir, p), f.members(spark, sf_dir, p), p.delta, method).drop("slot")
         out = row if out is None else out.union(row)
     return out
 

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import re
 
+from trajcrowd.operators.gridindex import side
 from trajcrowd.operators.timegrid import TickGrid
 from trajcrowd.plans.fixtures import SIX_HOURS, V
 from trajcrowd.schema import GatheringParams
@@ -72,6 +73,53 @@ def edges(p: GatheringParams) -> dict[str, str]:
     }
 
 
+PAIR = "FROM strong a JOIN strong b ON b.tick = a.tick + 1"
+
+
+def rect_gap(ax0, ay0, ax1, ay1, bx0="b.x0", by0="b.y0", bx1="b.x1", by1="b.y1"):
+    dx, dy = f"greatest(0, {bx0} - {ax1}, {ax0} - {bx1})", f"greatest(0, {by0} - {ay1}, {ay0} - {by1})"
+    return f"({dx} * {dx} + {dy} * {dy})"
+
+
+SIDES = [rect_gap("a.x0", "a.y0", "a.x1", "a.y0"), rect_gap("a.x0", "a.y1", "a.x1", "a.y1"), rect_gap("a.x0", "a.y0", "a.x0", "a.y1"), rect_gap("a.x1", "a.y0", "a.x1", "a.y1")]
+_NEAR_CELL = "abs(c.cx - a.cx) <= 2 AND abs(c.cy - a.cy) <= 2 AND abs(c.cx - a.cx) + abs(c.cy - a.cy) < 4"
+
+
+def cells(p: GatheringParams) -> dict[str, str]:
+    s = side(p.delta)
+    return {
+        "cells": f"SELECT tick, cluster_id, CAST(floor(x / {s}.0) AS BIGINT) AS cx, CAST(floor(y / {s}.0) AS BIGINT) AS cy, count(*) AS n FROM points GROUP BY 1, 2, 3, 4",
+        "cell_text": "SELECT tick, cluster_id, string_agg(concat(cx, '/', cy), ',' ORDER BY cx, cy) AS cells FROM cells GROUP BY 1, 2",
+        "uncovered": f"SELECT DISTINCT a.tick, a.cluster_id AS src, b.cluster_id AS dst FROM cells a JOIN strong b ON b.tick = a.tick + 1 WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = b.tick AND c.cluster_id = b.cluster_id AND {_NEAR_CELL})",
+        "left_over": f"SELECT a.tick, a.cluster_id AS src, b.cluster_id AS dst {PAIR} WHERE NOT EXISTS (SELECT 1 FROM uncovered u WHERE u.tick = a.tick AND u.src = a.cluster_id AND u.dst = b.cluster_id)",
+        "open_pairs": "SELECT l.* FROM left_over l JOIN cell_text s ON s.tick = l.tick AND s.cluster_id = l.src JOIN cell_text d ON d.tick = l.tick + 1 AND d.cluster_id = l.dst WHERE s.cells <> d.cells",
+        "asked": """SELECT a.tick, a.cx, a.cy, a.n, o.tick + 1 AS u, o.dst AS other FROM open_pairs o JOIN cells a ON a.tick = o.tick AND a.cluster_id = o.src WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = o.tick + 1 AND c.cluster_id = o.dst AND c.cx = a.cx AND c.cy = a.cy)
+            UNION ALL SELECT a.tick, a.cx, a.cy, a.n, o.tick, o.src FROM open_pairs o JOIN cells a ON a.tick = o.tick + 1 AND a.cluster_id = o.dst WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = o.tick AND c.cluster_id = o.src AND c.cx = a.cx AND c.cy = a.cy)""",
+        "checked": f"SELECT a.n * c.n AS m FROM asked a JOIN cells c ON c.tick = a.u AND c.cluster_id = a.other AND {_NEAR_CELL}",
+    }
+
+
+def search_cost(p: GatheringParams, extra: str = "", methods=("pairwise", "mbr_gap", "mbr_side", "cell_cover")) -> str:
+    """What every way of search compares, from the definitions of the bounds and of the cells."""
+    limit = p.delta * p.delta
+    tests = {"pairwise": "true", "mbr_gap": f"{rect_gap('a.x0', 'a.y0', 'a.x1', 'a.y1')} <= {limit}", "mbr_side": f"greatest({', '.join(SIDES)}) <= {limit}"}
+    head = lambda m: f"SELECT '{m}' AS method, (SELECT count(*) {PAIR}) AS pairs"
+    tail = f", (SELECT count(*) FROM edges) AS edges{extra}"
+    rows = []
+    for m in methods:
+        if m == "cell_cover":
+            rows.append(f"{head(m)}, (SELECT count(*) FROM left_over) AS candidates, (SELECT count(*) FROM open_pairs) AS exact, (SELECT CAST(coalesce(sum(m), 0) AS BIGINT) FROM checked) AS points{tail}")
+        else:
+            n = f"(SELECT count(*) {PAIR} WHERE {tests[m]})"
+            rows.append(f"{head(m)}, {n} AS candidates, {n} AS exact, (SELECT CAST(coalesce(sum(a.size * b.size), 0) AS BIGINT) {PAIR} WHERE {tests[m]}) AS points{tail}")
+    return " UNION ALL ".join(rows)
+
+
+def stacked(queries: list[str]) -> str:
+    """All rows of several statements, each with its own expressions."""
+    return " UNION ALL ".join(f"SELECT * FROM ({q})" for q in queries)
+
+
 def crowds(p: GatheringParams) -> dict[str, str]:
     return {
         "walk": """SELECT s.tick AS start_tick, s.tick, s.cluster_id, 1 AS length, concat(s.tick, ':', s.cluster_id) AS path FROM strong s
