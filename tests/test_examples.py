@@ -3,6 +3,8 @@
 import math
 import random
 
+import numpy as np
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -103,12 +105,32 @@ def test_update_equals_detection(seed):
         places = random_places(rng, rng.randrange(1, 8), length)
         sigs = {o: sum(1 << x for x in ps) for o, ps in places.items()}
         old = ga.divide(sigs, 0, old_length - 1, p.k_c, p.k_p, p.m_p, ga.test_bits)[0] if old_length >= p.k_c else None
-        got, _ = inc.update_one(sigs, old, old_length, length, p)
+        ids, rows = as_rows(sigs, length)
+        got, _, _ = inc.update_one(ids, rows, old, old_length, length, p)
         assert sorted(got, key=lambda r: r[:2]) == ga.divide(sigs, 0, length - 1, p.k_c, p.k_p, p.m_p, ga.test_bits)[0]
         before = set(ga.test_bits(sigs, 0, old_length - 1, p.k_p, p.m_p)[1])
         assert {x for x in ga.test_bits(sigs, 0, length - 1, p.k_p, p.m_p)[1] if x < old_length} <= before
 
 
+def as_rows(sigs, length):
+    ids = np.array(sorted(sigs), np.int64)
+    words = bitvec.n_words(length)
+    return ids, np.array([[sigs[o] >> 64 * i & (1 << 64) - 1 for i in range(words)] for o in ids.tolist()], np.uint64).reshape(-1, words)
+
+
+def test_rows_of_words_are_the_same_bits():
+    rng = random.Random(12)
+    for _ in range(200):
+        length, k_c, k_p, m_p = rng.randrange(1, 200), rng.randrange(1, 8), rng.randrange(1, 20), rng.randrange(1, 6)
+        places = {o: [p for p in range(length) if rng.random() < 0.4 + 0.05 * o] for o in range(rng.randrange(1, 10))}
+        sigs = {o: sum(1 << x for x in ps) for o, ps in places.items()}
+        want = ga.divide(sigs, 0, length - 1, k_c, k_p, m_p, ga.test_bits)[:2]
+        ids, rows = as_rows(sigs, length)
+        assert ga.divide_rows(ids, rows, 0, length - 1, k_c, k_p, m_p)[:2] == want
+        objects, at = np.array([o for o in places for _ in places[o]], np.int64), np.array([x for o in places for x in places[o]], np.int64)
+        assert ga.divide_presences(ids, objects, at, 0, length - 1, k_c, k_p, m_p)[:2] == want
+
+
 def test_path_counting():
     rng = random.Random(3)
     for _ in range(50):

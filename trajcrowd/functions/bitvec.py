@@ -18,13 +18,18 @@ def n_words(length: int) -> int:
     return -(-length // WORD)
 
 
-def signatures(occurrences: DataFrame) -> DataFrame:
-    """(crowd_id, object_id, words): bit p of an object says that it is in cluster p of the crowd.
+def word_rows(occurrences: DataFrame, *carried: str) -> DataFrame:
+    """(crowd_id, *carried, object_id, w, bits): the words of every signature that are not zero.
 
     One scan: bits of a word are or-ed before the shuffle, so a word and not a row per presence travels.
     """
     bit = F.expr("shiftleft(1L, pos % 64)")
-    words = occurrences.groupBy("crowd_id", "object_id", F.floor(F.col("pos") / WORD).cast("int").alias("w")).agg(F.bit_or(bit).alias("bits"))
+    return occurrences.groupBy("crowd_id", *carried, "object_id", F.floor(F.col("pos") / WORD).cast("int").alias("w")).agg(F.bit_or(bit).alias("bits"))
+
+
+def signatures(occurrences: DataFrame) -> DataFrame:
+    """(crowd_id, object_id, words): bit p of an object says that it is in cluster p of the crowd."""
+    words = word_rows(occurrences)
     per = words.groupBy("crowd_id", "object_id").agg(F.map_from_entries(F.collect_list(F.struct("w", "bits"))).alias("m"))
     top = F.array_max(F.map_keys("m"))
     return per.select("crowd_id", "object_id", F.transform(F.sequence(F.lit(0), top), lambda i: F.coalesce(F.try_element_at("m", i), F.lit(0).cast("long"))).alias("words"))
@@ -96,11 +101,12 @@ def positions(words: Column) -> Column:
     return F.flatten(F.transform(words, lambda w, i: F.transform(bit(w, i), lambda k: k + i * WORD)))
 
 
-def append(old: Column, old_length: int, new: Column) -> Column:
-    """The signature of a crowd that grew from ``old_length`` to more clusters; ``new`` has the bits of the whole crowd
-    from the word on in which the old crowd ended. Earlier words are taken as they are."""
-    whole = old_length // WORD
-    return F.concat(F.slice(old, 1, whole) if whole else F.expr("cast(array() AS array<bigint>)"), new)
+def append(old: Column, new: Column) -> Column:
+    """The signature of a crowd that grew: the words of both or-ed, the shorter one taken as zero beyond its end. ``new``
+    has the bits of the added clusters at their positions in the whole crowd."""
+    zero = F.lit(0).cast("long")
+    none = F.expr("cast(array() AS array<bigint>)")
+    return F.zip_with(F.coalesce(old, none), F.coalesce(new, none), lambda a, b: F.coalesce(a, zero).bitwiseOR(F.coalesce(b, zero)))
 
 
 def bits_text(words: Column, length: int) -> Column:

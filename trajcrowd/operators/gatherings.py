@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -104,6 +104,59 @@ def divide(objects, lo: int, hi: int, k_c: int, k_p: int, m_p: int, test, drop:
     return sorted(found, key=lambda r: r[:2]), tests, touched
 
 
+def test_rows(rows: np.ndarray, lo: int, hi: int, k_p: int, m_p: int) -> tuple[np.ndarray, np.ndarray]:
+    """``test_bits`` on a matrix of signatures, a row of 64-bit words per object: (which rows take part in lo..hi,
+    positions with too few of them). Words outside lo..hi are not touched, and the two outer ones are masked."""
+    first, last = lo >> 6, hi >> 6
+    inside = rows[:, first : last + 1].copy()
+    inside[:, 0] &= np.uint64(((1 << 64) - 1) << (lo & 63) & ((1 << 64) - 1))
+    inside[:, -1] &= np.uint64((1 << ((hi & 63) + 1)) - 1)
+    live = np.bitwise_count(inside).sum(axis=1, dtype=np.int64) >= k_p
+    inside = inside[live]
+    if len(inside) < m_p:
+        return live, np.arange(lo, hi + 1)
+    n = np.unpackbits(inside.view(np.uint8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return live, np.flatnonzero(n[lo - 64 * first : hi + 1 - 64 * first] < m_p) + lo
+
+
+def divide_rows(ids: np.ndarray, rows: np.ndarray, lo: int, hi: int, k_c: int, k_p: int, m_p: int):
+    """``divide`` on a matrix of signatures: ([(lo, hi, participators)], tests, words touched)."""
+    found, tests, touched, stack = [], 0, 0, [(lo, hi, ids, rows)]
+    while stack:
+        a, b, own, bits = stack.pop()
+        if b - a + 1 < k_c:
+            continue
+        tests += 1
+        touched += len(own) * ((b >> 6) - (a >> 6) + 1)
+        live, invalid = test_rows(bits, a, b, k_p, m_p)
+        if not len(invalid):
+            found.append((a, b, np.sort(own[live]).tolist()))
+        elif (parts := runs(a, b, invalid.tolist(), k_c)):
+            own, bits = own[live], bits[live]
+            stack += [(c, d, own, bits) for c, d in parts]
+    return sorted(found, key=lambda r: r[:2]), tests, touched
+
+
+def divide_presences(ids: np.ndarray, objects: np.ndarray, places: np.ndarray, lo: int, hi: int, k_c: int, k_p: int, m_p: int):
+    """``divide`` by counting presences (object number, position) anew for every part."""
+    found, tests, touched, stack = [], 0, 0, [(lo, hi)]
+    while stack:
+        a, b = stack.pop()
+        if b - a + 1 < k_c:
+            continue
+        tests += 1
+        touched += len(places)
+        inside = (places >= a) & (places <= b)
+        live = np.bincount(objects[inside], minlength=len(ids)) >= k_p
+        n = np.bincount(places[inside & live[objects]] - a, minlength=b - a + 1)
+        invalid = np.flatnonzero(n < m_p) + a
+        if not len(invalid):
+            found.append((a, b, np.sort(ids[live]).tolist()))
+        else:
+            stack += runs(a, b, invalid.tolist(), k_c)
+    return sorted(found, key=lambda r: r[:2]), tests, touched
+
+
 def exhaust(places: dict[int, list[int]], length: int, k_c: int, k_p: int, m_p: int, stop: str, memo: bool):
     """Exhaustive search from the whole down: all windows of n - 1 clusters, and so on.
 
@@ -135,37 +188,53 @@ def exhaust(places: dict[int, list[int]], length: int, k_c: int, k_p: int, m_p:
     return sorted(found, key=lambda r: r[:2]), tests, touched
 
 
+FOUND_SCHEMA = pa.schema([("crowd_id", pa.string()), ("lo", pa.int32()), ("hi", pa.int32()), ("participators", pa.list_(pa.int64())), ("tests", pa.int64()), ("words", pa.int64())])
+
+
+def found_table(name: str, found: list, tests: int, words: int) -> pa.Table:
+    """Rows of ``FOUND``; a crowd without gatherings has one with null bounds."""
+    rows = found or [(None, None, None)]
+    columns = [[name] * len(rows), *([r[i] for r in rows] for i in range(3)), [tests] * len(rows), [words] * len(rows)]
+    return pa.table([pa.array(c, f.type) for c, f in zip(columns, FOUND_SCHEMA, strict=True)], schema=FOUND_SCHEMA)
+
+
+def matrix(table: pa.Table, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """(ids, signatures) of rows (object_id, w, bits)."""
+    ids, at = np.unique(table.column("object_id").to_numpy(), return_inverse=True)
+    rows = np.zeros((len(ids), bitvec.n_words(length)), np.uint64)
+    rows[at, table.column("w").to_numpy()] = table.column("bits").to_numpy().view(np.uint64)
+    return ids, rows
+
+
 def _local(p: GatheringParams, method: str, stop: str, memo: bool):
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
-        name, length = rows["crowd_id"].iloc[0], int(rows["length"].iloc[0])
-        ids = rows["object_id"].tolist()
+    def run(table: pa.Table) -> pa.Table:
+        name, length = table.column("crowd_id")[0].as_py(), table.column("length")[0].as_py()
         if method == "split_bits":
-            sigs = {o: bitvec.to_int(w) for o, w in zip(ids, rows["words"], strict=True)}
-            found, tests, words = divide(sigs, 0, length - 1, p.k_c, p.k_p, p.m_p, test_bits)
-        else:
-            places = {o: sorted(int(x) for x in w) for o, w in zip(ids, rows["places"], strict=True)}
-            if method == "split":
-                found, tests, words = divide(places, 0, length - 1, p.k_c, p.k_p, p.m_p, test_lists, drop=False)
-            else:
-                found, tests, words = exhaust(places, length, p.k_c, p.k_p, p.m_p, stop, memo)
-        out = [(name, a, b, par, tests, words) for a, b, par in found] or [(name, None, None, None, tests, words)]
-        return pd.DataFrame({"crowd_id": [r[0] for r in out], "lo": pd.array([r[1] for r in out], "Int32"), "hi": pd.array([r[2] for r in out], "Int32"), "participators": [r[3] for r in out], "tests": [r[4] for r in out], "words": [r[5] for r in out]})
+            return found_table(name, *divide_rows(*matrix(table, length), 0, length - 1, p.k_c, p.k_p, p.m_p))
+        ids, objects = np.unique(table.column("object_id").to_numpy(), return_inverse=True)
+        places = table.column("pos").to_numpy().astype(np.int64)
+        if method == "split":
+            return found_table(name, *divide_presences(ids, objects, places, 0, length - 1, p.k_c, p.k_p, p.m_p))
+        own = {int(o): [] for o in ids}
+        for o, x in zip(ids[objects].tolist(), places.tolist(), strict=True):
+            own[o].append(x)
+        return found_table(name, *exhaust(own, length, p.k_c, p.k_p, p.m_p, stop, memo))
 
     return run
 
 
 def search(crowds: DataFrame, members: DataFrame, p: GatheringParams, method: str = "split_bits", stop: str = "never", memo: bool = True) -> DataFrame:
     """(crowd_id, lo, hi, participators, tests, words): what a method finds in each crowd, and its work. A crowd
-    without gatherings has one row with null bounds."""
+    without gatherings has one row with null bounds.
+
+    ``split_bits`` sends a row per object and 64 clusters to the crowd's group, the others a row per presence.
+    """
     if method not in METHODS:
         raise ValueError(f"method is one of {METHODS}")
-    occ = occurrences(crowd_steps(crowds), members)
-    if method == "split_bits":
-        own = bitvec.signatures(occ)
-    else:
-        own = occ.groupBy("crowd_id", "object_id").agg(F.collect_list("pos").alias("places"))
-    sized = own.join(crowds.select("crowd_id", "length"), "crowd_id")
-    return sized.groupBy("crowd_id").applyInPandas(_local(p, method, stop, memo), FOUND)
+    at = crowd_steps(crowds).join(crowds.select("crowd_id", "length"), "crowd_id")
+    occ = at.join(members.select("tick", "cluster_id", "object_id"), ["tick", "cluster_id"]).select("crowd_id", "length", "pos", "object_id")
+    own = bitvec.word_rows(occ, "length") if method == "split_bits" else occ.distinct()
+    return own.groupBy("crowd_id").applyInArrow(_local(p, method, stop, memo), FOUND)
 
 
 def _named(found: DataFrame, crowds: DataFrame) -> DataFrame:
@@ -240,4 +309,5 @@ def close(gatherings: DataFrame, scope: str = "global") -> DataFrame:
 
 
 def sample_crowds(crowds: DataFrame, n: int = 1000, seed: int = 0) -> DataFrame:
-    return crowds.orderBy(F.xxhash64("crowd_id", F.lit(seed)), "crowd_id").limit(n)
+    """``n`` crowds drawn at random: the least by a hash of id and seed, so that the draw is the same anywhere."""
+    return crowds.orderBy(F.sha2(F.concat_ws("/", "crowd_id", F.lit(str(seed))), 256)).limit(n)

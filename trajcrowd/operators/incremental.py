@@ -6,7 +6,8 @@ from __future__ import annotations
 import json
 from dataclasses import dataclass, field
 
-import pandas as pd
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -111,40 +112,44 @@ def recompute(clusters: DataFrame, members: DataFrame, p: GatheringParams, metho
     return found, ga.detect(found, members, p)
 
 
-def update_cut(sigs: dict[int, int], old_length: int, length: int, p: GatheringParams):
-    """(right-most invalid position up to ``old_length``, or None; all invalid positions) of a grown crowd."""
-    _, invalid = ga.test_bits(sigs, 0, length - 1, p.k_p, p.m_p)
-    before = [x for x in invalid if x <= old_length]
-    return (max(before) if before else None), invalid
+def update_one(ids, rows, old: list[tuple[int, int, list[int]]] | None, old_length: int, length: int, p: GatheringParams):
+    """Gatherings of a grown crowd: ([(lo, hi, participators)], tests, words).
 
-
-def update_one(sigs: dict[int, int], old: list[tuple[int, int, list[int]]] | None, old_length: int, length: int, p: GatheringParams):
-    """Gatherings of a grown crowd: ([(lo, hi, participators)], tests).
-
-    ``old`` are those of its first ``old_length`` clusters, or None where these were too short to be a crowd. A
-    cluster that is invalid in the grown crowd and lies at or before the first new one cuts it: what was found left
-    of it stays, what lies right of it is searched. Without such a cluster the whole is searched.
+    ``ids`` and ``rows`` are its signatures, ``old`` the gatherings of its first ``old_length`` clusters, or None where
+    these were too short to be a crowd. A cluster that is invalid in the grown crowd and lies at or before the first
+    new one cuts it: what was found left of it stays, what lies right of it is searched. Without such a cluster the
+    whole is searched.
     """
-    cut, invalid = update_cut(sigs, old_length, length, p)
-    if old is None or cut is None:
-        found, tests, _ = ga.divide(sigs, 0, length - 1, p.k_c, p.k_p, p.m_p, ga.test_bits)
-        return found, tests
-    kept = [r for r in old if r[1] < cut]
-    found, tests, _ = ga.divide(sigs, cut + 1, length - 1, p.k_c, p.k_p, p.m_p, ga.test_bits)
-    return kept + found, tests + 1
+    live, invalid = ga.test_rows(rows, 0, length - 1, p.k_p, p.m_p)
+    cuts = invalid[invalid <= old_length]
+    words = len(ids) * rows.shape[1]
+    if old is None or not len(cuts):
+        # the test above was that of the whole
+        if not len(invalid):
+            return ([(0, length - 1, np.sort(ids[live]).tolist())] if length >= p.k_c else []), 1, words
+        parts = ga.runs(0, length - 1, invalid.tolist(), p.k_c)
+        kept = []
+    else:
+        cut = int(cuts[-1])
+        kept = [r for r in old if r[1] < cut]
+        parts = [r for r in ga.runs(0, length - 1, invalid.tolist(), p.k_c) if r[0] > cut]
+    tests = 1
+    ids, rows = ids[live], rows[live]
+    for a, b in parts:
+        found, n, w = ga.divide_rows(ids, rows, a, b, p.k_c, p.k_p, p.m_p)
+        kept, tests, words = kept + found, tests + n, words + w
+    return kept, tests, words
 
 
 def _updated(p: GatheringParams):
-    def run(sigs: pd.DataFrame, old: pd.DataFrame) -> pd.DataFrame:
-        if not len(sigs):
-            return pd.DataFrame({"crowd_id": [], "lo": pd.array([], "Int32"), "hi": pd.array([], "Int32"), "participators": [], "tests": [], "words": []})
-        own = {o: bitvec.to_int(w) for o, w in zip(sigs["object_id"].tolist(), sigs["words"], strict=True)}
+    def run(sigs: pa.Table, old: pa.Table) -> pa.Table:
+        if not sigs.num_rows:
+            return ga.FOUND_SCHEMA.empty_table()
+        one = {c: sigs.column(c)[0].as_py() for c in ("crowd_id", "length", "old_length", "was_crowd")}
         known = None
-        if bool(sigs["was_crowd"].iloc[0]):
-            known = [(int(a), int(b), [int(x) for x in par]) for a, b, par in zip(old["lo"], old["hi"], old["participators"], strict=True)]
-        found, tests = update_one(own, known, int(sigs["old_length"].iloc[0]), int(sigs["length"].iloc[0]), p)
-        rows = found or [(None, None, None)]
-        return pd.DataFrame({"crowd_id": sigs["crowd_id"].iloc[0], "lo": pd.array([r[0] for r in rows], "Int32"), "hi": pd.array([r[1] for r in rows], "Int32"), "participators": [r[2] for r in rows], "tests": tests, "words": 0})
+        if one["was_crowd"]:
+            known = [(r["lo"], r["hi"], r["participators"]) for r in old.to_pylist()]
+        return ga.found_table(one["crowd_id"], *update_one(*ga.matrix(sigs, one["length"]), known, one["old_length"], one["length"], p))
 
     return run
 
@@ -152,11 +157,12 @@ def _updated(p: GatheringParams):
 def update_search(grown: DataFrame, old_found: DataFrame, members: DataFrame, p: GatheringParams) -> DataFrame:
     """As ``gatherings.search`` for crowds that grew: ``grown`` is crowds with old_id, old_length, was_crowd (nulls where
     a crowd is new), ``old_found`` (crowd_id, lo, hi, participators) the gatherings of the old crowds."""
-    sigs = bitvec.signatures(ga.occurrences(cr.steps(grown), members))
-    at = sigs.join(grown.select("crowd_id", "length", F.coalesce("old_length", F.lit(0)).alias("old_length"), F.coalesce("was_crowd", F.lit(False)).alias("was_crowd")), "crowd_id")
+    told = grown.select("crowd_id", "length", F.coalesce("old_length", F.lit(0)).alias("old_length"), F.coalesce("was_crowd", F.lit(False)).alias("was_crowd"))
+    occ = cr.steps(grown).join(told, "crowd_id").join(members.select("tick", "cluster_id", "object_id"), ["tick", "cluster_id"])
+    at = bitvec.word_rows(occ, "length", "old_length", "was_crowd")
     # one old crowd may have grown into several: its gatherings go to each
     known = grown.where("was_crowd").select("crowd_id", "old_id").join(old_found.withColumnRenamed("crowd_id", "old_id"), "old_id").select(F.col("crowd_id").alias("grown_id"), "lo", "hi", "participators")
-    return at.groupBy("crowd_id").cogroup(known.groupBy("grown_id")).applyInPandas(_updated(p), ga.FOUND)
+    return at.groupBy("crowd_id").cogroup(known.groupBy("grown_id")).applyInArrow(_updated(p), ga.FOUND)
 
 
 def prefixes(grown: DataFrame, old_open: DataFrame, k_c: int) -> DataFrame:
