@@ -106,6 +106,14 @@ def sweep(clusters: DataFrame, members: DataFrame, p: GatheringParams, method: s
     return state.crowds()
 
 
+def recompute_crowds(clusters: DataFrame, members: DataFrame, p: GatheringParams, method: str = "cell_cover") -> tuple[DataFrame, DataFrame]:
+    """(crowds, edges) from scratch."""
+    strong = cr.supported(clusters, p.m_c)
+    edge = stored(rangesearch.edges(strong, members, p.delta, method), "edges")
+    found = cr.enumerate_paths(edge, p.k_c)
+    return stored(found.union(cr.single(strong, edge)) if p.k_c == 1 else found, "crowds"), edge
+
+
 def recompute(clusters: DataFrame, members: DataFrame, p: GatheringParams, method: str = "cell_cover") -> tuple[DataFrame, DataFrame]:
     """(crowds, gatherings per crowd) from scratch."""
     found = stored(cr.closed_crowds(clusters, members, p, method), "crowds")

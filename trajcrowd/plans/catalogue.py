@@ -17,6 +17,7 @@ from trajcrowd.operators import gridindex, incremental, metrics, patterns, range
 from trajcrowd.plans import examples, oracles, workloads
 from trajcrowd.plans.fixtures import SIX_HOURS, V, Fixture, events_plane, order_plane, venue_residents, venue_visits
 from trajcrowd.runtime import kept
+from trajcrowd.schema import GatheringParams
 from trajcrowd.sources import trajectories as src
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -169,7 +170,7 @@ def clusters_via_segments(spark, sf_dir):
     return snapshot.cluster_members(f.positions(spark, sf_dir), p.eps, p.min_pts, mode="local", candidates=near)
 
 
-@register("simplified_trajectories")
+@register("simplified_trajectories", sql(f"SELECT n.object_id, n.t + {SIX_HOURS.origin_us} AS us, round(n.x, 6) AS x, round(n.y, 6) AS y FROM numbered n JOIN vertices v ON v.object_id = n.object_id AND v.i = n.i", PLANE | oracles.simplification(20.0)))
 def simplified_trajectories(spark, sf_dir):
     return simplify.simplify(src.from_events(spark, sf_dir), 20.0).select("object_id", F.unix_micros("ts").alias("us"), F.round("x", 6).alias("x"), F.round("y", 6).alias("y"))
 
@@ -555,19 +556,22 @@ def incremental_gatherings(spark, sf_dir):
 # Comparison patterns
 
 
-@register("convoys")
+_COMPANY = PLANE | oracles.SETS | oracles.company("convoy", 4, 3) | oracles.swarm(4, 4)
+
+
+@register("convoys", sql("SELECT * FROM company", _COMPANY))
 def convoys(spark, sf_dir):
     f, p = events_plane(sf_dir)
     return patterns.convoys(f.members(spark, sf_dir, p), 4, 3)
 
 
-@register("swarms")
+@register("swarms", sql("SELECT * FROM swarms", _COMPANY))
 def swarms(spark, sf_dir):
     f, p = events_plane(sf_dir)
     return patterns.swarms(f.members(spark, sf_dir, p), 4, 4)
 
 
-@register("flocks")
+@register("flocks", sql("SELECT * FROM company", PLANE | oracles.discs(P1.eps, 4) | oracles.company("flock", 4, 3, "top_disc")))
 def flocks(spark, sf_dir):
     f, p = events_plane(sf_dir)
     return patterns.flocks(f.positions(spark, sf_dir), p.eps, 4, 3)
@@ -666,7 +670,14 @@ def conversion_by_period(spark, sf_dir):
     return metrics.conversion(metrics.by_period(ticks, grid), "period")
 
 
-@register("effectiveness_all_kinds")
+_ALL_KINDS = _CONTEXT | oracles.SETS | oracles.company("convoy", P1.m_c // 2, 3) | oracles.swarm(P1.m_c // 2, 4) | {
+    "kinds": _CONTEXT["found"],
+    "others": "SELECT DISTINCT kind, pattern_id, CAST(unnest(string_split(ticks, ',')) AS BIGINT) AS tick FROM (SELECT * FROM company UNION ALL SELECT * FROM swarms)",
+    "found": "SELECT kind, pattern_id, start_tick, end_tick FROM kinds UNION ALL SELECT kind, pattern_id, tick, tick FROM others",
+}
+
+
+@register("effectiveness_all_kinds", sql("SELECT kind, period, count(DISTINCT pattern_id) AS n, round(count(DISTINCT pattern_id) / 30.0, 6) AS per_day FROM hours GROUP BY 1, 2", _ALL_KINDS))
 def effectiveness(spark, sf_dir):
     return workloads.by_period(spark, sf_dir)
 
@@ -700,8 +711,66 @@ def presence_sessions(spark, sf_dir):
 
 for _name, (_make, _sql) in examples.QUERIES.items():
     register(_name, _sql)(_make)
+def _sweep(swept: str, sets: list[tuple[int, dict[str, str], GatheringParams]]) -> str:
+    """Counters of the search for every (value, expressions, thresholds); nothing where no cluster is large enough."""
+    return oracles.stacked([sql(oracles.search_cost(p, f", CAST({v} AS BIGINT) AS value, '{swept}' AS swept"), chain | oracles.cells(p)) for v, chain, p in sets])
+
+
+def _venues(p: GatheringParams) -> dict[str, str]:
+    return oracles.venue_chain(p, "o_custkey", "s_nationkey")
+
+
+def _detection(swept: str, make, base: GatheringParams, values: list[int]) -> str:
+    parts = []
+    for v in values:
+        p = base.but(**{swept: v})
+        parts.append(sql(oracles.detect_cost(f", CAST({v} AS BIGINT) AS value, '{swept}' AS swept"), oracles.drawn(make(p), workloads.POOL, 7) | oracles.division(p)))
+    return oracles.stacked(parts)
+
+
+def _batches(chain: dict[str, str], p: GatheringParams, ends: list[int]) -> str:
+    """Clusters and pairs within reach of each batch, and in all ticks up to its end."""
+    rows = []
+    inside = lambda a, b: f"(SELECT count(*) FROM strong WHERE tick BETWEEN {a} AND {b})"
+    pairs = lambda a, b: f"(SELECT count(*) {oracles.PAIR} WHERE a.tick >= {a} AND b.tick <= {b})"
+    for i, end in enumerate(ends):
+        lo = ends[i - 1] if i else 0
+        crowds = f"({oracles.as_of(p, end)})"
+        rows.append(f"SELECT CAST({i} AS BIGINT) AS batch, {inside(lo, end)} AS clusters_extended, {pairs(lo, end)} AS pairs_extended, {inside(0, end)} AS clusters_from_scratch, {pairs(0, end)} AS pairs_from_scratch, {crowds} AS crowds_extended, {crowds} AS crowds_from_scratch")
+    return sql(" UNION ALL ".join(rows), chain)
+
+
+def _updates(chain: dict[str, str], p: GatheringParams, tenths=(2, 4, 6, 8)) -> str:
+    return oracles.stacked([sql(final, chain | more) for more, final in (oracles.update_cost(p, r) for r in tenths)])
+
+
+_PLANE_V = lambda what, values: [(v, oracles.plane_chain(P1.but(**{what: v})), P1.but(**{what: v})) for v in values]
+_VENUE_V = lambda what, values: [(v, _venues(V["V8"].but(**{what: v})), V["V8"].but(**{what: v})) for v in values]
+_K_C = " UNION ALL ".join(f"SELECT CAST({k} AS BIGINT) AS value, (SELECT count(*) FROM crowds WHERE length >= {k}) AS crowds, (SELECT CAST(coalesce(sum(length), 0) AS BIGINT) FROM crowds WHERE length >= {k}) AS clusters_listed, c.*, 'k_c' AS swept FROM cost c" for k in (4, 8, 12))
+_CHANGED = {"m_c": P1.m_c + 2, "delta": P1.delta * 3 // 4, "k_c": P1.k_c + 1, "m_p": P1.m_p + 1, "k_p": P1.k_p - 1}
+_SIZE = "sf0.01"
+_WORKLOAD_SQL = {
+    "w0_preprocess": sql("SELECT CAST(tick AS BIGINT) AS tick, count(*) AS clusters, CAST(sum(size) AS BIGINT) AS objects, CAST(max(size) AS BIGINT) AS largest FROM clusters GROUP BY 1"),
+    "w2_by_condition_all_kinds": sql("SELECT h.kind, c.label, count(*) AS n, d.days, round(count(*) / CAST(d.days AS DOUBLE), 6) AS per_day FROM (SELECT DISTINCT kind, pattern_id, day FROM hours) h JOIN conditions c ON c.day = h.day JOIN (SELECT label, count(*) AS days FROM conditions GROUP BY 1) d ON d.label = c.label GROUP BY 1, 2, d.days", _ALL_KINDS),
+    "w3_crowd_vs_m_c": _sweep("m_c", _PLANE_V("m_c", workloads.plane_m_c(_SIZE))),
+    "w3_crowd_vs_m_c_venues": _sweep("m_c", _VENUE_V("m_c", workloads.VENUE_M_C)),
+    "w4_crowd_vs_delta": _sweep("delta", _PLANE_V("delta", workloads.plane_delta(_SIZE))),
+    "w4_crowd_vs_delta_venues": _sweep("delta", _VENUE_V("delta", workloads.VENUE_DELTA)),
+    "w5_crowd_vs_objects": _sweep("n_objects", [(v, oracles.sampled(PLANE, v), P1) for v in workloads.SHARES]),
+    "w5_crowd_vs_objects_venues": _sweep("n_objects", [(v, oracles.sampled(VISITS, v), V["V8"]) for v in workloads.SHARES]),
+    "w6_crowd_vs_k_c": sql(_K_C, _CELLS | {"cost": oracles.search_cost(P1, methods=("cell_cover",))}),
+    "w7_detect_vs_m_p": _detection("m_p", oracles.plane_chain, V["V3"], workloads.COMMITMENT),
+    "w7_detect_vs_m_p_visits": _detection("m_p", _venues, V["V8"], workloads.COMMITMENT),
+    "w8_detect_vs_k_p": _detection("k_p", oracles.plane_chain, V["V3"], workloads.COMMITMENT),
+    "w8_detect_vs_k_p_visits": _detection("k_p", _venues, V["V8"], workloads.COMMITMENT),
+    "w10_append_days": _batches(PLANE, P1, [23, 47, 71, 95, 119]),
+    "w10_append_months": _batches(VISITS, V["V8"], [42, 52, 62, 72, 82]),
+    "w11_update_ratio": _updates(VISITS, V["V8"]),
+    "w11_update_ratio_residents": _updates(LONG, V["V10"]),
+    "w12_incremental_equal": oracles.stacked([sql(f"SELECT '{k}' AS changed, (SELECT count(*) FROM crowds) AS crowds, (SELECT count(*) FROM gatherings) AS gatherings, CAST(0 AS BIGINT) AS differ", oracles.plane_chain(P1.but(**{k: v}))) for k, v in _CHANGED.items()]),
+}
 for _name, _make in workloads.QUERIES.items():
-    register(_name)(_make)
+    register(_name, _WORKLOAD_SQL.get(_name))(_make)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

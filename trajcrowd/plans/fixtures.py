@@ -24,6 +24,9 @@ def plane(eps: float, min_pts: int, m_c: int, k_c: int, delta: float, k_p: int,
     return GatheringParams(round(eps * 1000), min_pts, m_c, k_c, round(delta * 1000), k_p, m_p)
 
 
+#: Months of the venue fixtures.
+VENUE_TICKS = 83
+
 #: Parameter sets by name.
 V = {
     "V1": plane(6, 4, 8, 4, 20, 3, 3), "V2": plane(5, 4, 8, 4, 30, 3, 3), "V3": plane(6, 5, 8, 4, 30, 3, 3), "V4": plane(6, 4, 8, 4, 40, 3, 3), "V5": plane(8, 5, 10, 6, 20, 3, 3),

@@ -93,9 +93,9 @@ def cells(p: GatheringParams) -> dict[str, str]:
         "uncovered": f"SELECT DISTINCT a.tick, a.cluster_id AS src, b.cluster_id AS dst FROM cells a JOIN strong b ON b.tick = a.tick + 1 WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = b.tick AND c.cluster_id = b.cluster_id AND {_NEAR_CELL})",
         "left_over": f"SELECT a.tick, a.cluster_id AS src, b.cluster_id AS dst {PAIR} WHERE NOT EXISTS (SELECT 1 FROM uncovered u WHERE u.tick = a.tick AND u.src = a.cluster_id AND u.dst = b.cluster_id)",
         "open_pairs": "SELECT l.* FROM left_over l JOIN cell_text s ON s.tick = l.tick AND s.cluster_id = l.src JOIN cell_text d ON d.tick = l.tick + 1 AND d.cluster_id = l.dst WHERE s.cells <> d.cells",
-        "asked": """SELECT a.tick, a.cx, a.cy, a.n, o.tick + 1 AS u, o.dst AS other FROM open_pairs o JOIN cells a ON a.tick = o.tick AND a.cluster_id = o.src WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = o.tick + 1 AND c.cluster_id = o.dst AND c.cx = a.cx AND c.cy = a.cy)
+        "lookups": """SELECT a.tick, a.cx, a.cy, a.n, o.tick + 1 AS u, o.dst AS other FROM open_pairs o JOIN cells a ON a.tick = o.tick AND a.cluster_id = o.src WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = o.tick + 1 AND c.cluster_id = o.dst AND c.cx = a.cx AND c.cy = a.cy)
             UNION ALL SELECT a.tick, a.cx, a.cy, a.n, o.tick, o.src FROM open_pairs o JOIN cells a ON a.tick = o.tick + 1 AND a.cluster_id = o.dst WHERE NOT EXISTS (SELECT 1 FROM cells c WHERE c.tick = o.tick AND c.cluster_id = o.src AND c.cx = a.cx AND c.cy = a.cy)""",
-        "checked": f"SELECT a.n * c.n AS m FROM asked a JOIN cells c ON c.tick = a.u AND c.cluster_id = a.other AND {_NEAR_CELL}",
+        "checked": f"SELECT a.n * c.n AS m FROM lookups a JOIN cells c ON c.tick = a.u AND c.cluster_id = a.other AND {_NEAR_CELL}",
     }
 
 
@@ -104,7 +104,7 @@ def search_cost(p: GatheringParams, extra: str = "", methods=("pairwise", "mbr_g
     limit = p.delta * p.delta
     tests = {"pairwise": "true", "mbr_gap": f"{rect_gap('a.x0', 'a.y0', 'a.x1', 'a.y1')} <= {limit}", "mbr_side": f"greatest({', '.join(SIDES)}) <= {limit}"}
     head = lambda m: f"SELECT '{m}' AS method, (SELECT count(*) {PAIR}) AS pairs"
-    tail = f", (SELECT count(*) FROM edges) AS edges{extra}"
+    tail = f", (SELECT count(*) FROM edges) AS edges{extra} WHERE EXISTS (SELECT 1 FROM strong)"
     rows = []
     for m in methods:
         if m == "cell_cover":
@@ -150,6 +150,117 @@ def gatherings(p: GatheringParams) -> dict[str, str]:
     }
 
 
+def as_of(p: GatheringParams, last: int) -> str:
+    """Number of closed crowds where the data end at tick ``last``."""
+    return f"SELECT count(*) FROM walk w WHERE w.tick <= {last} AND length >= {p.k_c} AND (w.tick = {last} OR NOT EXISTS (SELECT 1 FROM edges e WHERE e.tick = w.tick AND e.src = w.cluster_id))"
+
+
+def sampled(chain: dict[str, str], share: int) -> dict[str, str]:
+    """The chain on the positions of a share of the objects."""
+    return chain | {"every_pos": chain["pos"], "pos": f"SELECT * FROM every_pos WHERE object_id % 100 < {share}"}
+
+
+def drawn(chain: dict[str, str], n: int, seed: int) -> dict[str, str]:
+    """The chain with at most ``n`` crowds, the least by a hash."""
+    return chain | {"every_crowd": chain["crowds"], "crowds": f"SELECT * FROM every_crowd ORDER BY sha256(concat(crowd_id, '/{seed}')) LIMIT {n}"}
+
+
+def division(p: GatheringParams) -> dict[str, str]:
+    """The stretches that test and divide looks at: ``asked`` with the objects that are looked at in each."""
+    return {
+        "objects": "SELECT crowd_id, count(*) AS presences, count(DISTINCT object_id) AS objects FROM occ GROUP BY 1",
+        "enough": f"SELECT crowd_id, lo, hi, pos FROM met WHERE n >= {p.m_p}",
+        "bad": """SELECT w.crowd_id, w.lo, w.hi, s.pos FROM windows w JOIN steps s ON s.crowd_id = w.crowd_id AND s.pos BETWEEN w.lo AND w.hi
+            WHERE NOT EXISTS (SELECT 1 FROM enough e WHERE e.crowd_id = w.crowd_id AND e.lo = w.lo AND e.hi = w.hi AND e.pos = s.pos)""",
+        "fences": "SELECT crowd_id, lo, hi, pos FROM bad UNION ALL SELECT crowd_id, lo, hi, lo - 1 FROM (SELECT DISTINCT crowd_id, lo, hi FROM bad) UNION ALL SELECT crowd_id, lo, hi, hi + 1 FROM (SELECT DISTINCT crowd_id, lo, hi FROM bad)",
+        "gaps": "SELECT crowd_id, lo, hi, pos + 1 AS a, lead(pos) OVER (PARTITION BY crowd_id, lo, hi ORDER BY pos) - 1 AS b FROM fences",
+        "taking": "SELECT crowd_id, lo, hi, count(*) AS n FROM par GROUP BY 1, 2, 3",
+        "parts": f"SELECT g.crowd_id, g.lo, g.hi, g.a, g.b, coalesce(t.n, 0) AS n FROM gaps g LEFT JOIN taking t ON t.crowd_id = g.crowd_id AND t.lo = g.lo AND t.hi = g.hi WHERE g.b - g.a + 1 >= {p.k_c}",
+        "asked": """SELECT c.crowd_id, CAST(0 AS BIGINT) AS lo, CAST(c.length - 1 AS BIGINT) AS hi, o.objects AS n, CAST(-1 AS BIGINT) AS top FROM crowds c JOIN objects o ON o.crowd_id = c.crowd_id
+            UNION ALL SELECT q.crowd_id, t.a, t.b, t.n, CASE WHEN q.top < 0 THEN t.a ELSE q.top END FROM asked q JOIN parts t ON t.crowd_id = q.crowd_id AND t.lo = q.lo AND t.hi = q.hi""",
+    }
+
+
+_WORDS = "(hi // 64 - lo // 64 + 1)"
+
+
+def detect_cost(extra: str = "") -> str:
+    """Work of the three ways of detection over a chain with ``division``."""
+    head = "(SELECT count(*) FROM crowds) AS crowds"
+    tail = f"(SELECT count(*) FROM widest) AS found{extra}"
+    tried = "FROM windows w JOIN objects o ON o.crowd_id = w.crowd_id WHERE NOT EXISTS (SELECT 1 FROM pass g WHERE g.crowd_id = w.crowd_id AND g.lo <= w.lo AND g.hi >= w.hi AND g.hi - g.lo > w.hi - w.lo)"
+    return f"""SELECT 'exhaustive' AS method, {head}, (SELECT count(*) {tried}) AS tests, (SELECT CAST(sum(o.presences) AS BIGINT) {tried}) AS words, {tail}
+        UNION ALL SELECT 'split', {head}, (SELECT count(*) FROM asked), (SELECT CAST(sum(o.presences) AS BIGINT) FROM asked q JOIN objects o ON o.crowd_id = q.crowd_id), {tail}
+        UNION ALL SELECT 'split_bits', {head}, (SELECT count(*) FROM asked), (SELECT CAST(sum(n * {_WORDS}) AS BIGINT) FROM asked), {tail}"""
+
+
+def update_cost(p: GatheringParams, tenths: int) -> tuple[dict[str, str], str]:
+    """(expressions, statement) for an update of crowds that grew from ``tenths`` of their length."""
+    more = division(p) | {
+        "aged": f"SELECT crowd_id, length, CAST(floor(length * {tenths} / 10.0) AS BIGINT) AS old FROM crowds",
+        "cuts": f"SELECT a.crowd_id, max(b.pos) AS cut FROM aged a JOIN bad b ON b.crowd_id = a.crowd_id AND b.lo = 0 AND b.hi = a.length - 1 AND b.pos <= a.old WHERE a.old >= {p.k_c} GROUP BY 1",
+        "anew": "SELECT q.*, q.top < 0 AS whole FROM asked q LEFT JOIN cuts c ON c.crowd_id = q.crowd_id WHERE q.top < 0 OR c.cut IS NULL OR q.top > c.cut",
+        "kept": "SELECT g.* FROM pass g JOIN cuts c ON c.crowd_id = g.crowd_id JOIN aged a ON a.crowd_id = g.crowd_id WHERE g.hi < c.cut AND NOT EXISTS (SELECT 1 FROM pass h WHERE h.crowd_id = g.crowd_id AND h.hi < a.old AND h.lo <= g.lo AND h.hi >= g.hi AND h.hi - h.lo > g.hi - g.lo)",
+        "refound": "SELECT q.crowd_id FROM anew q JOIN pass g ON g.crowd_id = q.crowd_id AND g.lo = q.lo AND g.hi = q.hi",
+    }
+    total = lambda t: f"(SELECT CAST(sum(n * {_WORDS}) AS BIGINT) FROM {t})"
+    return more, f"""SELECT CAST({tenths} AS BIGINT) AS tenths, (SELECT count(*) FROM anew) AS update_tests, {total('anew')} AS update_words, (SELECT count(*) FROM kept) + (SELECT count(*) FROM refound) AS update_found,
+        (SELECT count(*) FROM asked) AS scratch_tests, {total('asked')} AS scratch_words, (SELECT count(*) FROM widest) AS scratch_found"""
+
+
+_NAMED = "SELECT '{kind}' AS kind, substr(sha256(concat(o, '|', t)), 1, 16) AS pattern_id, o AS objects, t AS ticks, n_obj, n_ticks FROM {rows}"
+_TEXT = "array_to_string({}, ',')"
+
+
+def company(kind: str, min_o: int, k: int, sets: str = "sets") -> dict[str, str]:
+    """Convoys (or flocks) over ``sets`` (tick, objs): the objects of all chains of sets at consecutive ticks."""
+    both = "list_sort(list_intersect(m.objs, s.objs))"
+    return {
+        "march": f"SELECT tick, tick, objs FROM {sets} WHERE len(objs) >= {min_o} UNION SELECT m.a, s.tick, {both} FROM march m JOIN {sets} s ON s.tick = m.b + 1 WHERE len({both}) >= {min_o}",
+        "marched": f"SELECT g.a, g.b, g.objs FROM march g WHERE g.b - g.a + 1 >= {k} AND NOT EXISTS (SELECT 1 FROM march h WHERE h.a <= g.a AND h.b >= g.b AND (h.a < g.a OR h.b > g.b OR len(h.objs) > len(g.objs)) AND len(list_intersect(g.objs, h.objs)) = len(g.objs))",
+        "company": _NAMED.format(kind=kind, rows=f"(SELECT {_TEXT.format('objs')} AS o, {_TEXT.format('range(a, b + 1)')} AS t, len(objs) AS n_obj, CAST(b - a + 1 AS BIGINT) AS n_ticks FROM marched)"),
+    }
+
+
+def swarm(min_o: int, min_t: int) -> dict[str, str]:
+    """Swarms: every set of objects that is an intersection of clusters, with all the ticks at which a cluster holds it."""
+    both = "list_sort(list_intersect(m.objs, s.objs))"
+    return {
+        "mixed": f"SELECT objs FROM sets WHERE len(objs) >= {min_o} UNION SELECT {both} FROM mixed m JOIN sets s ON true WHERE len({both}) >= {min_o}",
+        "swarmed": f"SELECT m.objs, list(s.tick ORDER BY s.tick) AS held FROM mixed m JOIN sets s ON len(list_intersect(m.objs, s.objs)) = len(m.objs) GROUP BY 1 HAVING count(*) >= {min_t}",
+        "swarms": _NAMED.format(kind="swarm", rows=f"(SELECT {_TEXT.format('objs')} AS o, {_TEXT.format('held')} AS t, len(objs) AS n_obj, len(held) AS n_ticks FROM swarmed)"),
+    }
+
+
+SETS = {"sets": "SELECT tick, cluster_id, list(object_id ORDER BY object_id) AS objs FROM members GROUP BY 1, 2"}
+
+
+def discs(radius: int, min_o: int) -> dict[str, str]:
+    """Maximal groups within a disc: discs around an object and through two of them."""
+    r2 = radius * radius * (1 + 1e-9)
+    return {
+        "close": f"SELECT a.tick, a.object_id AS a, a.x AS ax, a.y AS ay, b.object_id AS b, b.x AS ox, b.y AS oy, CAST(b.x - a.x AS DOUBLE) AS dx, CAST(b.y - a.y AS DOUBLE) AS dy FROM pos a JOIN pos b ON b.tick = a.tick WHERE (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) <= {4 * r2!r}",
+        "centers": f"""SELECT tick, a, CAST(ax AS DOUBLE) AS cx, CAST(ay AS DOUBLE) AS cy FROM close WHERE a = b UNION ALL SELECT tick, a, (ax + ox) / 2 - s * h * dy / d, (ay + oy) / 2 + s * h * dx / d FROM
+            (SELECT *, sqrt(greatest(0.0, {float(radius * radius)!r} - d * d / 4)) AS h FROM (SELECT *, sqrt(dx * dx + dy * dy) AS d FROM close WHERE a < b) WHERE d > 0), (SELECT unnest([-1.0, 1.0]) AS s)""",
+        "disc": f"SELECT DISTINCT tick, objs FROM (SELECT c.tick, c.a, c.cx, c.cy, list(p.object_id ORDER BY p.object_id) AS objs FROM (SELECT DISTINCT * FROM centers) c JOIN pos p ON p.tick = c.tick AND (p.x - c.cx) * (p.x - c.cx) + (p.y - c.cy) * (p.y - c.cy) <= {r2!r} GROUP BY 1, 2, 3, 4) WHERE len(objs) >= {min_o}",
+        "top_disc": "SELECT * FROM disc g WHERE NOT EXISTS (SELECT 1 FROM disc h WHERE h.tick = g.tick AND len(h.objs) > len(g.objs) AND len(list_intersect(g.objs, h.objs)) = len(g.objs))",
+    }
+
+
+def simplification(tolerance: float) -> dict[str, str]:
+    """Kept samples by repeated cuts at the farthest one."""
+    return {
+        "once": "SELECT object_id, t, min(struct_pack(x := x, y := y)).x AS x, min(struct_pack(x := x, y := y)).y AS y FROM samples GROUP BY 1, 2",
+        "numbered": "SELECT *, row_number() OVER (PARTITION BY object_id ORDER BY t) - 1 AS i FROM once",
+        "lines": f"""SELECT object_id, CAST(0 AS BIGINT), max(i) FROM numbered GROUP BY 1 UNION ALL SELECT object_id, CASE WHEN side = 0 THEN a ELSE k END, CASE WHEN side = 0 THEN k ELSE b END FROM
+            (SELECT l.object_id, l.a, l.b, min(struct_pack(o := -off, i := i)).i AS k, max(off) AS off FROM (SELECT l.*, sqrt((px - t * dx) * (px - t * dx) + (py - t * dy) * (py - t * dy)) AS off FROM
+                (SELECT l.*, p.i, u.x - f.x AS dx, u.y - f.y AS dy, p.x - f.x AS px, p.y - f.y AS py, CASE WHEN (u.x - f.x) * (u.x - f.x) + (u.y - f.y) * (u.y - f.y) > 0 THEN least(1.0, greatest(0.0, ((p.x - f.x) * (u.x - f.x) + (p.y - f.y) * (u.y - f.y)) / ((u.x - f.x) * (u.x - f.x) + (u.y - f.y) * (u.y - f.y)))) ELSE 0.0 END AS t
+                    FROM lines l JOIN numbered f ON f.object_id = l.object_id AND f.i = l.a JOIN numbered u ON u.object_id = l.object_id AND u.i = l.b JOIN numbered p ON p.object_id = l.object_id AND p.i > l.a AND p.i < l.b) l) l
+             GROUP BY 1, 2, 3), (SELECT unnest([0, 1]) AS side) WHERE off > {tolerance!r}""",
+        "vertices": "SELECT object_id, a AS i FROM lines UNION SELECT object_id, b FROM lines",
+    }
+
+
 def query(ctes: dict[str, str], final: str) -> str:
     """Only what the final statement needs, each expression after those it uses."""
     uses = {n: [m for m in ctes if m != n and re.search(rf"\b{m}\b", text)] for n, text in ctes.items()}
@@ -164,7 +275,7 @@ def query(ctes: dict[str, str], final: str) -> str:
     for n in ctes:
         if re.search(rf"\b{n}\b", final):
             visit(n)
-    recursive = {"reach": "(tick, a, b)", "walk": "(start_tick, tick, cluster_id, length, path)", "together": ""}
+    recursive = {"reach": "(tick, a, b)", "walk": "(start_tick, tick, cluster_id, length, path)", "together": "", "asked": "(crowd_id, lo, hi, n, top)", "march": "(a, b, objs)", "mixed": "(objs)", "lines": "(object_id, a, b)"}
     parts = [f"{n}{recursive.get(n, '')} AS {'MATERIALIZED ' if n not in recursive else ''}({ctes[n]})" for n in order]
     return ("WITH RECURSIVE " + ",\n".join(parts) + "\n" if parts else "") + final
 

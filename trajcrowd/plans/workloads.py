@@ -5,15 +5,15 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from trajcrowd.operators import crowds as cr
 from trajcrowd.operators import gatherings as ga
 from trajcrowd.operators import incremental, metrics, patterns, rangesearch, snapshot, timegrid
-from trajcrowd.plans.fixtures import V, events_plane, size_of, venue_visits
+from trajcrowd.plans.fixtures import V, VENUE_TICKS, events_plane, size_of, venue_residents, venue_visits
 from trajcrowd.runtime import kept, stored
-from trajcrowd.schema import GatheringParams
+from trajcrowd.schema import CROWDS, GatheringParams
 from trajcrowd.sources import planted
 from trajcrowd.sources import trajectories as src
 
@@ -31,37 +31,72 @@ def preprocess(spark: SparkSession, sf_dir: str) -> DataFrame:
     return f.clusters(spark, sf_dir, p).groupBy("tick").agg(F.count(F.lit(1)).alias("clusters"), F.sum("size").alias("objects"), F.max("size").alias("largest"))
 
 
-def crowd_vs(spark: SparkSession, sf_dir: str, what: str, values: list, methods=rangesearch.METHODS) -> DataFrame:
-    """Counters of crowd discovery for each method and each value of ``m_c``, ``delta``, ``k_c`` or ``n_objects`` (the
-    share of objects, in per cent). ``k_c`` plays no part before paths are listed, which the equal counters show."""
-    f, base = events_plane(sf_dir)
-    rows = []
-    for v in values:
-        p = base if what == "n_objects" else base.but(**{what: v})
+def _slots(values: list, column: str = "slot") -> Column:
+    """The value that stands in each slot."""
+    return F.element_at(F.array(*(F.lit(int(v)).cast("long") for v in values)), F.col(column) + 1)
+
+
+def crowd_vs(spark: SparkSession, sf_dir: str, what: str, values: list, methods=rangesearch.METHODS, fixture=events_plane) -> DataFrame:
+    """Counters of crowd discovery for each method and each value of ``m_c``, ``delta`` or ``n_objects`` (the share of
+    objects, in per cent). Tables of several values stand side by side and are searched by one plan where the distance
+    is the same for all."""
+    f, base = fixture(sf_dir)
+    if what == "delta":
+        members, strong = f.members(spark, sf_dir, base), stored(f.supported(spark, sf_dir, base), "strong")
+        rows = [metrics.range_search_cost(strong, members, v, m).withColumn("value", F.lit(int(v)).cast("long")) for v in values for m in methods]
+    else:
         if what == "n_objects":
-            pos = timegrid.sample_objects_share(f.positions(spark, sf_dir), v)
-            members = kept(spark, ("members", f.name, sf_dir, p.eps, p.min_pts, "share", v), lambda pos=pos, p=p: snapshot.cluster_members(pos, p.eps, p.min_pts, mode="local"))
-            clusters = snapshot.clusters(members)
+            pos = metrics.side_by_side([(i, timegrid.sample_objects_share(f.positions(spark, sf_dir), v)) for i, v in enumerate(values)])
+            members = stored(snapshot.cluster_members(pos, base.eps, base.min_pts, mode="local"), "members")
+            strong = stored(cr.supported(snapshot.clusters(members), base.m_c), "strong")
+        elif what == "m_c":
+            clusters = f.clusters(spark, sf_dir, base)
+            members = stored(metrics.side_by_side([(i, f.members(spark, sf_dir, base)) for i in range(len(values))]), "members")
+            strong = stored(metrics.side_by_side([(i, cr.supported(clusters, v)) for i, v in enumerate(values)]), "strong")
         else:
-            members, clusters = f.members(spark, sf_dir, p), f.clusters(spark, sf_dir, p)
-        strong = stored(cr.supported(clusters, p.m_c), "strong")
-        for m in methods:
-            rows.append(metrics.range_search_cost(strong, members, p.delta, m).withColumn("value", F.lit(int(v)).cast("long")))
-    return _sum(rows).withColumn("swept", F.lit(what))
+            raise ValueError("crowd_vs sweeps m_c, delta or n_objects")
+        rows = [metrics.range_search_cost(strong, members, base.delta, m).withColumn("value", _slots(values)) for m in methods]
+    return _sum(rows).drop("slot").withColumn("swept", F.lit(what))
+
+
+def crowd_vs_k_c(spark: SparkSession, sf_dir: str, values: list[int], method: str = "cell_cover") -> DataFrame:
+    """What ``k_c`` touches: the search of close clusters does not know it, so its counters (of one run) stand beside
+    every value; the paths that are listed, and their clusters, are fewer the longer a crowd must be."""
+    f, p = events_plane(sf_dir)
+    strong = stored(f.supported(spark, sf_dir, p), "strong")
+    edge = stored(rangesearch.edges(strong, f.members(spark, sf_dir, p), p.delta, method), "edges")
+    cost = stored(metrics.range_search_cost(strong, f.members(spark, sf_dir, p), p.delta, method), "cost")
+    parts = stored(cr.with_component(edge), "parts")
+    rows = []
+    for v in values:
+        listed = parts.groupBy("component").applyInPandas(cr._paths(v, cr.MAX_PATHS), CROWDS)
+        rows.append(listed.agg(F.count(F.lit(1)).alias("crowds"), F.coalesce(F.sum("length"), F.lit(0)).alias("clusters_listed")).select(F.lit(v).cast("long").alias("value"), "crowds", "clusters_listed"))
+    return _sum(rows).join(F.broadcast(cost.drop("slot"))).withColumn("swept", F.lit("k_c"))  # one row of counters
+
 
+#: Closed crowds that detection is measured on.
+POOL = 1000
 
-def _pool(spark: SparkSession, sf_dir: str, n: int = 200) -> tuple[DataFrame, DataFrame, GatheringParams]:
-    """Closed crowds drawn at random, for detection."""
+
+def pool_params(sf_dir: str) -> GatheringParams:
+    return V[{"sf0.001": "V7", "sf0.1": "V13"}.get(size_of(sf_dir), "V3")]
+
+
+def _pool(spark: SparkSession, sf_dir: str, n: int = POOL) -> tuple[DataFrame, DataFrame, GatheringParams]:
+    """At most ``n`` closed crowds drawn at random, for detection."""
     f, _ = events_plane(sf_dir)
-    p = V["V7"] if size_of(sf_dir) == "sf0.001" else V["V2"]
-    if size_of(sf_dir) == "sf0.1":
-        p = V["V13"]
+    p = pool_params(sf_dir)
     return kept(spark, ("pool", sf_dir, n), lambda: ga.sample_crowds(f.crowds(spark, sf_dir, p), n, 7)), f.members(spark, sf_dir, p), p
 
 
-def detect_vs(spark: SparkSession, sf_dir: str, what: str, values: list[int], methods=ga.METHODS) -> DataFrame:
+def _visits_pool(spark: SparkSession, sf_dir: str, n: int = POOL) -> tuple[DataFrame, DataFrame, GatheringParams]:
+    f, p = venue_visits(sf_dir)
+    return kept(spark, ("visits-pool", sf_dir, n), lambda: ga.sample_crowds(f.crowds(spark, sf_dir, p), n, 7)), f.members(spark, sf_dir, p), p
+
+
+def detect_vs(spark: SparkSession, sf_dir: str, what: str, values: list[int], methods=ga.METHODS, pool=_pool) -> DataFrame:
     """Tests and touched words or presences of each detection method for values of ``m_p`` or ``k_p``."""
-    crowds, members, base = _pool(spark, sf_dir)
+    crowds, members, base = pool(spark, sf_dir)
     return _sum(metrics.detect_cost(crowds, members, base.but(**{what: v}), m).withColumn("value", F.lit(v).cast("long")) for v in values for m in methods).withColumn("swept", F.lit(what))
 
 
@@ -71,42 +106,84 @@ def detect_vs_length(spark: SparkSession, sf_dir: str, lengths: list[int], metho
     rows = []
     for n in lengths:
         crowds, members = planted.presence(spark, 4, n, 24)
-        runs = [(m, "never", True) for m in methods] + ([("exhaustive", "first_length", False)] if n <= 12 else [])
+        runs = [(m, "never", True) for m in methods] + ([("exhaustive", "first_length", False)] if n <= 16 else [])
         for m, stop, memo in runs:
             rows.append(metrics.detect_cost(crowds, members, p.but(k_p=max(2, n // 3)), m, stop, memo).withColumn("value", F.lit(n).cast("long")).withColumn("method", F.lit(m if memo else "exhaustive_literal")))
     return _sum(rows).withColumn("swept", F.lit("length"))
 
 
-def append_days(spark: SparkSession, sf_dir: str, batches: int = 5) -> DataFrame:
-    """Ticks searched and crowds known after each batch of ticks, extended from the state and from scratch."""
-    f, p = events_plane(sf_dir)
+def _pairs(clusters: DataFrame) -> DataFrame:
+    """One row: clusters, and pairs of clusters of consecutive ticks, that a search over them starts from."""
+    per = clusters.groupBy("tick").agg(F.count(F.lit(1)).alias("n"))
+    met = per.join(per.select((F.col("tick") - 1).alias("tick"), F.col("n").alias("m")), "tick", "left")
+    return met.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("clusters"), F.coalesce(F.sum(F.col("n") * F.col("m")), F.lit(0)).alias("pairs"))
+
+
+def append_days(spark: SparkSession, sf_dir: str, batches: int = 5, fixture=events_plane, first: int | None = None) -> DataFrame:
+    """After each batch of ticks: clusters and pairs of clusters that the extension and the recomputation search, counted
+    on the tables that each of them reads, and the crowds that each of them then knows. The first batch may be longer."""
+    f, p = fixture(sf_dir)
     c, m = f.clusters(spark, sf_dir, p), f.members(spark, sf_dir, p)
-    size, rows, state = f.grid.n // batches, [], None
+    ticks = f.grid.n if f.grid else VENUE_TICKS
+    head = first or ticks // batches
+    size, rows, state = (ticks - head) // (batches - 1), [], None
     for b in range(batches):
-        new = F.col("tick").between(b * size, (b + 1) * size - 1)
-        last = (b + 1) * size - 1
-        before = 0 if state is None else 1
+        lo, last = (0, head - 1) if b == 0 else (head + (b - 1) * size, head + b * size - 1)
+        new, so_far = F.col("tick").between(lo, last), F.col("tick") <= last
+        strong = cr.supported(c.where(new), p.m_c)
+        read = strong if state is None else strong.select("tick", "cluster_id").union(state.last_clusters.select("tick", "cluster_id"))
+        searched = _pairs(read).select(F.col("clusters").alias("clusters_extended"), F.col("pairs").alias("pairs_extended"))
         state = incremental.start(c.where(new), m.where(new), p, last_tick=last) if state is None else incremental.extend_crowds(state, c.where(new), m.where(new), p, last_tick=last)
-        n = state.crowds().agg(F.count(F.lit(1)).alias("crowds"))
-        rows.append(n.select(F.lit(b).alias("batch"), F.lit(size + before).alias("ticks_extended"), F.lit((b + 1) * size).alias("ticks_from_scratch"), "crowds"))
+        whole, _ = incremental.recompute_crowds(c.where(so_far), m.where(so_far), p)
+        again = _pairs(cr.supported(c.where(so_far), p.m_c)).select(F.col("clusters").alias("clusters_from_scratch"), F.col("pairs").alias("pairs_from_scratch"))
+        known = state.crowds().agg(F.count(F.lit(1)).alias("crowds_extended"))
+        scratch = whole.agg(F.count(F.lit(1)).alias("crowds_from_scratch"))
+        rows.append(searched.join(again).join(known).join(scratch).withColumn("batch", F.lit(b)))  # one row each
     return _sum(rows)
 
 
-def update_ratio(spark: SparkSession, sf_dir: str, tenths: tuple[int, ...] = (2, 4, 6, 8)) -> DataFrame:
-    """Tests of an update against detection from scratch where the old crowd was r tenths of the new one."""
-    f, p = venue_visits(sf_dir)
+def _prefixes_of(crowds: DataFrame, share: Column, k_c: int) -> tuple[DataFrame, DataFrame]:
+    """(crowds as grown from their first part, those first parts that are crowds)."""
+    cut = F.floor(F.col("length") * share).cast("int")
+    grown = crowds.withColumn("old_length", cut).withColumn("was_crowd", cut >= k_c).withColumn("old_id", F.col("crowd_id"))
+    old = grown.where("was_crowd").select("crowd_id", "start_tick", (F.col("start_tick") + cut - 1).alias("end_tick"), F.col("old_length").alias("length"), F.array_join(F.slice(F.split("path", ">"), F.lit(1), cut), ">").alias("path"))
+    return grown, old
+
+
+def update_ratio(spark: SparkSession, sf_dir: str, tenths: tuple[int, ...] = (2, 4, 6, 8), fixture=venue_visits, params: GatheringParams | None = None) -> DataFrame:
+    """Tests and words of an update against detection from scratch where the old crowd was r tenths of the new one."""
+    f, p = fixture(sf_dir)
+    p = params or p
     crowds, members = f.crowds(spark, sf_dir, p), f.members(spark, sf_dir, p)
     rows = []
+    work = lambda df: df.groupBy("crowd_id").agg(F.max("tests").alias("t"), F.max("words").alias("w"), F.count("lo").alias("n")).agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in "twn"))
+    whole = work(ga.search(crowds, members, p)).withColumnsRenamed({"t": "scratch_tests", "w": "scratch_words", "n": "scratch_found"})
     for r in tenths:
-        cut = F.floor(F.col("length") * r / 10).cast("int")
-        grown = crowds.withColumn("old_length", cut).withColumn("was_crowd", cut >= p.k_c).withColumn("old_id", F.col("crowd_id"))
-        old = grown.where("was_crowd").select("crowd_id", "start_tick", (F.col("start_tick") + cut - 1).alias("end_tick"), F.col("old_length").alias("length"), F.array_join(F.slice(F.split("path", ">"), F.lit(1), cut), ">").alias("path"))
+        grown, old = _prefixes_of(crowds, F.lit(r / 10), p.k_c)
         known = ga.search(old, members, p).where("lo IS NOT NULL")
-        fresh = incremental.update_search(grown, known, members, p)
-        whole = ga.search(crowds, members, p)
-        tests = lambda df: df.groupBy("crowd_id").agg(F.max("tests").alias("t"), F.count("lo").alias("n")).agg(F.sum("t").alias("t"), F.sum("n").alias("n"))
-        a, b = tests(fresh), tests(whole).withColumnsRenamed({"t": "scratch_tests", "n": "scratch_found"})
-        rows.append(a.join(b).select(F.lit(r).alias("tenths"), F.col("t").alias("update_tests"), "scratch_tests", F.col("n").alias("update_found"), "scratch_found"))
+        fresh = work(incremental.update_search(grown, known, members, p)).withColumnsRenamed({"t": "update_tests", "w": "update_words", "n": "update_found"})
+        rows.append(fresh.join(whole).withColumn("tenths", F.lit(r)))  # one row each
+    return _sum(rows)
+
+
+def incremental_equal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Crowds and gatherings known after an update in two halves, for other thresholds than the usual ones, and rows in
+    which they differ from detection from scratch (none)."""
+    f, base = events_plane(sf_dir)
+    half, rows = f.grid.n // 2, []
+    for what, v in (("m_c", base.m_c + 2), ("delta", base.delta * 3 // 4), ("k_c", base.k_c + 1), ("m_p", base.m_p + 1), ("k_p", base.k_p - 1)):
+        p = base.but(**{what: max(1, v)})
+        c, m = f.clusters(spark, sf_dir, p), f.members(spark, sf_dir, p)
+        before = incremental.start(c.where(F.col("tick") < half), m.where(F.col("tick") < half), p, last_tick=half - 1)
+        after = incremental.extend_crowds(before, c.where(F.col("tick") >= half), m.where(F.col("tick") >= half), p, last_tick=f.grid.n - 1)
+        known = ga.search(before.crowds(), m, p).where("lo IS NOT NULL")
+        fresh = incremental.update_gatherings(before, after, known, m, p)
+        final = known.join(before.final_crowds.select("crowd_id"), "crowd_id", "left_semi")
+        got = stored(ga._named(final.unionByName(fresh).where("lo IS NOT NULL"), after.crowds()), "updated")
+        crowds, want = incremental.recompute(c, m, p)
+        differ = metrics.set_diff(got, want).agg(F.count(F.lit(1)).alias("differ"))
+        n = after.crowds().agg(F.count(F.lit(1)).alias("crowds")).join(got.agg(F.count(F.lit(1)).alias("gatherings"))).join(differ)  # one row each
+        rows.append(n.select(F.lit(what).alias("changed"), "crowds", "gatherings", "differ"))
     return _sum(rows)
 
 
@@ -170,24 +247,42 @@ def timings(spark: SparkSession, sf_dir: str, what: str, values: list, methods=r
     return out
 
 
-def _around(sf_dir: str, what: str) -> list[int]:
-    p = events_plane(sf_dir)[1]
-    v = getattr(p, what)
-    return [v, v + 2, v + 4] if what == "m_c" else [v // 2, v]
+#: Values of the sweeps around the thresholds of the main fixture, and those on venues; shares of objects in per cent.
+SHARES = [20, 40, 60, 80, 100]
+VENUE_M_C, VENUE_DELTA = [10, 15, 20, 25], [20, 40, 60, 80]
+COMMITMENT = list(range(2, 9))
+
+
+def plane_m_c(sf_dir: str) -> list[int]:
+    v = events_plane(sf_dir)[1].m_c
+    return [v + d for d in ((-2, 0, 2, 4, 7) if v > 4 else (-1, 0, 1, 2, 4))]
+
+
+def plane_delta(sf_dir: str) -> list[int]:
+    v = events_plane(sf_dir)[1].delta
+    return [v * k // 4 for k in (2, 3, 4, 5, 6)]
 
 
 QUERIES = {
     "w0_preprocess": preprocess,
     "w2_by_condition_all_kinds": by_condition,
-    "w3_crowd_vs_m_c": lambda s, d: crowd_vs(s, d, "m_c", _around(d, "m_c"), ("mbr_gap", "mbr_side", "cell_cover")),
-    "w4_crowd_vs_delta": lambda s, d: crowd_vs(s, d, "delta", _around(d, "delta"), ("mbr_gap", "mbr_side", "cell_cover")),
-    "w5_crowd_vs_objects": lambda s, d: crowd_vs(s, d, "n_objects", [60, 100], ("mbr_gap", "mbr_side", "cell_cover")),
-    "w6_crowd_vs_k_c": lambda s, d: crowd_vs(s, d, "k_c", [4, 8], ("cell_cover",)),
-    "w7_detect_vs_m_p": lambda s, d: detect_vs(s, d, "m_p", [2, 3, 5, 8]),
-    "w8_detect_vs_k_p": lambda s, d: detect_vs(s, d, "k_p", [2, 3, 5, 8]),
-    "w9_detect_vs_length": lambda s, d: detect_vs_length(s, d, [8, 12, 24, 48]),
+    "w3_crowd_vs_m_c": lambda s, d: crowd_vs(s, d, "m_c", plane_m_c(d)),
+    "w3_crowd_vs_m_c_venues": lambda s, d: crowd_vs(s, d, "m_c", VENUE_M_C, fixture=venue_visits),
+    "w4_crowd_vs_delta": lambda s, d: crowd_vs(s, d, "delta", plane_delta(d)),
+    "w4_crowd_vs_delta_venues": lambda s, d: crowd_vs(s, d, "delta", VENUE_DELTA, fixture=venue_visits),
+    "w5_crowd_vs_objects": lambda s, d: crowd_vs(s, d, "n_objects", SHARES),
+    "w5_crowd_vs_objects_venues": lambda s, d: crowd_vs(s, d, "n_objects", SHARES, fixture=venue_visits),
+    "w6_crowd_vs_k_c": lambda s, d: crowd_vs_k_c(s, d, [4, 8, 12]),
+    "w7_detect_vs_m_p": lambda s, d: detect_vs(s, d, "m_p", COMMITMENT),
+    "w7_detect_vs_m_p_visits": lambda s, d: detect_vs(s, d, "m_p", COMMITMENT, pool=_visits_pool),
+    "w8_detect_vs_k_p": lambda s, d: detect_vs(s, d, "k_p", COMMITMENT),
+    "w8_detect_vs_k_p_visits": lambda s, d: detect_vs(s, d, "k_p", COMMITMENT, pool=_visits_pool),
+    "w9_detect_vs_length": lambda s, d: detect_vs_length(s, d, [10, 16, 32, 64, 100, 150, 200]),
     "w10_append_days": append_days,
+    "w10_append_months": lambda s, d: append_days(s, d, 5, venue_visits, 43),
     "w11_update_ratio": update_ratio,
+    "w11_update_ratio_residents": lambda s, d: update_ratio(s, d, fixture=venue_residents, params=V["V10"]),
+    "w12_incremental_equal": incremental_equal,
     "w13_case_study": case_study,
     "w13_recall": recall,
 }
