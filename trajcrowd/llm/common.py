@@ -84,22 +84,42 @@ def ranked(df: DataFrame, keys: list[str], order: list[str], name: str) -> DataF
     )
 
 
+#: A key with more than one row in so many is joined by broadcast: there are fewer such keys than this number.
+HOT_SHARE = 1000
+
+
+def hot_join(left: DataFrame, right: DataFrame, keys: list[str], total: int, weight: str) -> DataFrame:
+    """Inner join on ``keys``, which are unique in ``right``; ``weight`` (dropped) says how many rows of ``left`` a key has.
+
+    A key that more than one in ``HOT_SHARE`` of the ``total`` rows of ``left`` carry would fill a task. There are at
+    most ``HOT_SHARE`` such keys, so they are broadcast; only the others are dealt by key.
+    """
+    hot = F.col(weight) * HOT_SHARE > total
+    heavy = right.where(hot).select(*keys, F.struct(*(c for c in right.columns if c not in keys and c != weight)).alias("_hot"))
+    marked = left.join(F.broadcast(heavy), keys, "left")
+    carried = [c for c in right.columns if c not in keys and c != weight]
+    names = [*left.columns, *(c for c in carried)]
+    fast = marked.where("_hot IS NOT NULL").select(*left.columns, *(F.col(f"_hot.{c}").alias(c) for c in carried))
+    slow = marked.where("_hot IS NULL").drop("_hot").join(right.where(~hot).drop(weight).hint("merge"), keys).select(*names)
+    return fast.union(slow)
+
+
 def components(edges: DataFrame, tag: str, max_rounds: int = 64) -> DataFrame:
     """(node, component): the smallest node reachable over undirected ``edges`` (a, b); nodes without edges are absent.
 
     Large-star and small-star rounds: every round links a node's larger (then smaller) neighbours to the least node
     near it, so that a chain shortens geometrically and a star is already done. A node with very many neighbours is
-    only ever aggregated by minimum, which is combined before the shuffle. Each round is a written table; the driver
-    reads two numbers.
+    aggregated by minimum, which is combined before the shuffle, and its edges meet that minimum by broadcast (see
+    ``hot_join``), so that no task holds a hub. Each round is a written table; the driver reads three numbers.
     """
     current = written(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), f"{tag}-edges")
-    seen = None
-    for _ in range(max_rounds):
+    seen, total = None, current.count()
+    for _ in range(max_rounds if total else 0):
         both = current.union(current.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        least = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(least, "a").select("a", "b", "m")
+        low = both.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("w")).select("a", F.least("a", "m").alias("m"), "w")
+        large = hot_join(both.where("b > a"), low, ["a"], total, "w").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        least = large.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("w"))
+        small = hot_join(large, least, ["a"], total, "w")
         after = (
             small.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
             .union(least.select("a", F.col("m").alias("b")))
@@ -108,16 +128,15 @@ def components(edges: DataFrame, tag: str, max_rounds: int = 64) -> DataFrame:
         after = written(after, f"{tag}-round")
         mark = after.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         discard(current)
-        current = after
+        current, total = after, mark[0]
         if mark == seen:
             break
         seen = mark
     else:
-        raise RuntimeError(f"components did not settle in {max_rounds} rounds")
+        if total:
+            raise RuntimeError(f"components did not settle in {max_rounds} rounds")
     roots = current.select(F.col("b").alias("node")).distinct()
-    return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(
-        roots.join(current.select(F.col("a").alias("node")), "node", "left_anti").select("node", F.col("node").alias("component"))
-    )
+    return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(roots.select("node", F.col("node").alias("component")))
 
 
 def unsigned_crc32(text: Column) -> Column:

@@ -15,13 +15,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import components, table, written
+from trajcrowd.llm.common import components, hot_join, table, trimmed, written
 
 #: Pivots ranked per vector, and how many of them two candidates share at least.
 RANKED, SHARED = 8, 3
-#: Least and most pivots; between them their number grows as the square root of the vectors.
-PIVOTS = (64, 4096)
-#: Vectors of a list that are compared in one block.
+#: Pivots at least, and bytes of them at most (they go to every worker); between, they grow as the square root of the vectors.
+LEAST_PIVOTS, PIVOT_BYTES = 64, 64 << 20
+#: Vectors of a home that are verified in one block (four times as many short entries of a list).
 BLOCK = 2048
 
 
@@ -54,58 +54,119 @@ def _clean():
 
 def describe(units: np.ndarray, pivots: np.ndarray, ranked: int) -> np.ndarray:
     """The numbers of the ``ranked`` nearest pivots, nearest first; ties by number."""
-    near = units @ pivots.T
-    top = min(ranked, near.shape[1])
-    return np.argsort(-near, axis=1, kind="stable")[:, :top]
+    top, out = min(ranked, len(pivots)), []
+    step = max(1, (1 << 22) // len(pivots))
+    for i in range(0, len(units), step):
+        near = units[i : i + step] @ pivots.T
+        best = np.argpartition(-near, top - 1, axis=1)[:, :top] if top < len(pivots) else np.broadcast_to(np.arange(top), near.shape)
+        best = np.sort(best, axis=1)
+        order = np.argsort(-np.take_along_axis(near, best, 1), axis=1, kind="stable")
+        out.append(np.take_along_axis(best, order, 1))
+    return np.concatenate(out).astype(np.int32)
 
 
 def _permutations(pivots, ranked: int):
+    """(node, dim, home, block, ranked): each vector's nearest pivots; rows of rare lengths have one list for all of them."""
+
     def run(batches):
         for batch in batches:
-            raw = batch.column(batch.schema.get_field_index("unit"))
-            n = batch.num_rows
+            raw, n = batch.column("unit"), batch.num_rows
             if not n:
                 continue
-            perm = np.empty((n, min(ranked, max((len(p) for p in pivots.value.values()), default=1))), np.int32)
-            perm.fill(-1)
-            sizes = np.array([len(x.as_buffer()) // 8 for x in raw])
-            for dim in np.unique(sizes):
-                own = np.flatnonzero(sizes == dim)
+            dims, lists = batch.column("dim").to_numpy(), [[0]] * n
+            for dim in np.unique(dims):
                 if dim in pivots.value:
+                    own = np.flatnonzero(dims == dim)
                     units = np.stack([np.frombuffer(raw[int(i)].as_buffer(), np.float64) for i in own])
-                    got = describe(units, pivots.value[dim], ranked)
-                    perm[own, : got.shape[1]] = got
-                else:
-                    perm[own, 0] = 0
-            lists = pa.array([[int(p) for p in row if p >= 0] for row in perm], pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([*batch.columns, lists], names=[*batch.schema.names, "ranked"])
+                    for i, row in zip(own.tolist(), describe(units.astype(np.float32), pivots.value[dim], ranked).tolist(), strict=True):
+                        lists[i] = row
+            homes = pa.array([x[0] for x in lists], pa.int32())
+            yield pa.RecordBatch.from_arrays([batch.column("node"), batch.column("dim"), homes, pa.array(lists, pa.list_(pa.int32()))], names=["node", "dim", "home", "ranked"])
 
     return run
 
 
-def _compare(threshold: float, shared: int):
-    """Links in a block pair of one list: each vector's number of linked vectors, and a forest of the links."""
-    schema = pa.schema([("id", pa.int64()), ("links", pa.int64()), ("other", pa.int64())])
+def shared_pairs(lists: list[list[int]], left: np.ndarray, right: np.ndarray, least: int, same: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Rows (a, b), a of ``left`` and b of ``right``, that share ``least`` pivots or more, each pair once (a < b where the
+    sides are the ``same``). Inverted lists are walked: a pair is counted once for every pivot in both its lists."""
+    flat = np.fromiter((p for k in right for p in lists[k]), np.int64)
+    owner = np.repeat(np.arange(len(right)), [len(lists[k]) for k in right])
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    outs = []
+    step = max(1, (1 << 21) // max(1, len(right)))
+    for i in range(0, len(left), step):
+        part = left[i : i + step]
+        asked = np.fromiter((p for k in part for p in lists[k]), np.int64)
+        who = np.repeat(np.arange(len(part)), [len(lists[k]) for k in part])
+        lo, hi = np.searchsorted(flat, asked, "left"), np.searchsorted(flat, asked, "right")
+        n = hi - lo
+        met = owner[np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
+        counts = np.bincount(np.repeat(who, n) * len(right) + met, minlength=len(part) * len(right)).reshape(len(part), len(right))
+        enough = counts >= least
+        if same:
+            enough &= part[:, None] < right[None, :]
+        a, b = np.nonzero(enough)
+        outs.append((part[a], right[b]))
+    return tuple(np.concatenate(x) for x in zip(*outs, strict=True)) if outs else (np.empty(0, np.int64),) * 2
+
+
+def _partners(ranked: int, shared: int):
+    """For one block pair of an inverted list: which block of which home each vector has a candidate in.
+
+    A pair is handled in the list of the least pivot that both have; vectors bring their pivots from there on, and a
+    vector whose pivots are alike in home and block asks once for all that are like it.
+    """
+    schema = pa.schema([("node", pa.int64()), ("home", pa.int32()), ("block", pa.int32()), ("with_home", pa.int32()), ("with_block", pa.int32())])
 
     def run(table):
-        pivot = table.column("pivot")[0].as_py()
         bi, bj = table.column("bi")[0].as_py(), table.column("bj")[0].as_py()
-        ids = table.column("id").to_numpy()
-        order = np.argsort(ids, kind="stable")
-        ids = ids[order]
-        copies = table.column("copies").to_numpy()[order]
-        block = table.column("block").to_numpy()[order]
-        units = [np.frombuffer(x.as_buffer(), np.float64) for x in table.column("unit")]
-        units = [units[i] for i in order]
-        dims = np.array([len(u) for u in units])
-        lists = table.column("ranked").to_pylist()
-        least = min(shared, max(len(x) for x in lists))  # all of a group have equally many
-        marks = np.zeros((len(ids), max(max(x) for x in lists) + 1), np.float32)
-        for row, i in enumerate(order):
-            marks[row, lists[i]] = 1
-        links = np.zeros(len(ids), np.int64)
-        parent = list(range(len(ids)))
-        edges = []
+        nodes, homes, blocks, side = (table.column(c).to_numpy() for c in ("node", "home", "block", "part"))
+        lists = table.column("rest").to_pylist()
+        like: dict[tuple, int] = {}
+        kind = np.fromiter((like.setdefault((h, b, s, *x), len(like)) for h, b, s, x in zip(homes.tolist(), blocks.tolist(), side.tolist(), lists, strict=True)), np.int64, len(lists))
+        kinds = list(like)
+        at = np.array([k[:3] for k in kinds], np.int64).reshape(-1, 3)
+        rest = [k[3:] for k in kinds]
+        left, right = np.flatnonzero(at[:, 2] == bi), np.flatnonzero(at[:, 2] == bj)
+        a, b = shared_pairs(rest, left, right, shared - 1, bi == bj)
+        if bi == bj:  # vectors of one kind are candidates of each other
+            many = np.flatnonzero((np.bincount(kind, minlength=len(kinds)) > 1) & np.fromiter((len(x) >= shared - 1 for x in rest), bool, len(rest)))
+            a, b = np.concatenate((a, many)), np.concatenate((b, many))
+        asks = np.unique(np.concatenate((np.column_stack((a, at[b, :2])), np.column_stack((b, at[a, :2])))), axis=0)
+        by_kind = np.argsort(kind, kind="stable")
+        first, n = np.searchsorted(kind[by_kind], asks[:, 0], "left"), np.bincount(kind, minlength=len(kinds))[asks[:, 0]]
+        who = by_kind[np.repeat(first, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
+        return pa.table([pa.array(nodes[who]), pa.array(homes[who]), pa.array(blocks[who]), pa.array(np.repeat(asks[:, 1], n).astype(np.int32)), pa.array(np.repeat(asks[:, 2], n).astype(np.int32))], schema=schema)
+
+    return run
+
+
+def _verify(threshold: float, shared: int):
+    """Links between two blocks of homes: pivots are counted first, and only pairs that share enough are verified."""
+    schema = pa.schema([("node", pa.int64()), ("links", pa.int64()), ("other", pa.int64())])
+
+    def run(table):
+        nodes = table.column("node").to_numpy()
+        order = np.argsort(nodes, kind="stable")
+        nodes, copies = nodes[order], table.column("copies").to_numpy()[order]
+        raw, lists = table.column("unit"), table.column("ranked").to_pylist()
+        units = np.stack([np.frombuffer(raw[int(i)].as_buffer(), np.float64) for i in order])
+        lists = [lists[i] for i in order]
+        home, block = table.column("home").to_numpy()[order], table.column("block").to_numpy()[order]
+        one = {c: table.column(c)[0].as_py() for c in ("h1", "b1", "h2", "b2")}
+        left = np.flatnonzero((home == one["h1"]) & (block == one["b1"]))
+        right = np.flatnonzero((home == one["h2"]) & (block == one["b2"]))
+        same = (one["h1"], one["b1"]) == (one["h2"], one["b2"])
+        a, b = shared_pairs(lists, left, right, min(shared, max(map(len, lists))), same)
+        near = np.empty(len(a), bool)
+        for i in range(0, len(a), 1 << 16):
+            near[i : i + (1 << 16)] = np.einsum("ij,ij->i", units[a[i : i + (1 << 16)]], units[b[i : i + (1 << 16)]]) >= threshold
+        a, b = a[near], b[near]
+        links = np.zeros(len(nodes), np.int64)
+        np.add.at(links, a, copies[b])
+        np.add.at(links, b, copies[a])
+        parent, edges = list(range(len(nodes))), []
 
         def root(i):
             while parent[i] != i:
@@ -113,30 +174,12 @@ def _compare(threshold: float, shared: int):
                 i = parent[i]
             return i
 
-        left, right = np.flatnonzero(block == bi), np.flatnonzero(block == bj)
-        for dim in np.unique(dims[left]):
-            rows, cols = left[dims[left] == dim], right[dims[right] == dim]
-            if not len(cols):
-                continue
-            wide = np.stack([units[j] for j in cols])
-            for k in range(0, len(rows), 256):
-                part = rows[k : k + 256]
-                near = np.stack([units[i] for i in part]) @ wide.T >= threshold
-                near &= marks[part] @ marks[cols].T >= least
-                # a pair may stand in several lists: the one of its least shared pivot counts it
-                if pivot:
-                    near &= marks[part][:, :pivot] @ marks[cols][:, :pivot].T == 0
-                near &= (part[:, None] < cols[None, :]) if bi == bj else True
-                a, b = np.nonzero(near)
-                np.add.at(links, part[a], copies[cols[b]])
-                np.add.at(links, cols[b], copies[part[a]])
-                for i, j in zip(part[a].tolist(), cols[b].tolist(), strict=True):
-                    x, y = root(i), root(j)
-                    if x != y:
-                        parent[max(x, y)] = min(x, y)
-                        edges.append((ids[i], ids[j]))
-        counted = np.flatnonzero(links)
-        rows = [(int(ids[i]), int(links[i]), None) for i in counted] + [(int(a), 0, int(b)) for a, b in edges]
+        for i, j in zip(a.tolist(), b.tolist(), strict=True):
+            x, y = root(i), root(j)
+            if x != y:
+                parent[max(x, y)] = min(x, y)
+                edges.append((int(nodes[i]), 0, int(nodes[j])))
+        rows = [(int(nodes[i]), int(links[i]), None) for i in np.flatnonzero(links)] + edges
         return pa.table([pa.array([r[c] for r in rows], pa.int64()) for c in range(3)], schema=schema)
 
     return run
@@ -146,47 +189,64 @@ def similar_vectors(vectors: DataFrame, threshold: float = 0.95, ranked: int = R
     """(vec_id, n_links, component_id, kept) for every row of ``vectors`` (vec_id, embedding, ...).
 
     ``n_links`` counts the other vectors linked directly (found, and cosine at least ``threshold``), equal vectors
-    included. Rows without a vec_id and vectors that are null, empty, zero or hold null or non-finite components link with nothing; vectors of
-    different lengths are not compared. An empty table gives an empty result; other columns are ignored.
+    included. Rows without a vec_id and vectors that are null, empty, zero or hold null or non-finite components link
+    with nothing; vectors of different lengths are not compared. Rows that repeat a vec_id are answered each, a cosine
+    just at the threshold links, the length of a vector is not limited. An empty table gives an empty result; other
+    columns are ignored.
 
     Equal vectors are one entry of the index with their number, so a vector that a third of all rows repeat is
-    compared once. Lists longer than ``block`` are compared block against block, each block pair a group of its own;
-    a group returns counts and a spanning forest of its links, never the links themselves.
+    compared once. Inverted lists hold numbers and pivots only. They tell, by counts of shared pivots, in which other
+    home (the vectors with the same nearest pivot, in blocks) a vector has candidates; vectors without any are not
+    looked at again. The others travel, once for every home that they ask for, to be verified. A group returns counts
+    and a spanning forest of its links, never the links themselves.
     """
     spark = vectors.sparkSession
-    clean = written(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).mapInArrow(_clean(), "vec_id long, k1 long, k2 long, unit binary"), "vectors")
-    distinct = written(clean.where("unit IS NOT NULL").groupBy("k1", "k2").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("unit").alias("unit")), "distinct-vectors")
-    distinct = distinct.withColumn("dim", (F.length("unit") / 8).cast("int"))
-    n = {r.dim: r["count"] for r in distinct.groupBy("dim").count().collect()}  # one row per vector length
-    long = {dim: c for dim, c in n.items() if c > max(block, ranked)}
-    total = sum(long.values())
-    wanted = pivots or int(min(PIVOTS[1], max(PIVOTS[0], 1.5 * math.sqrt(max(total, 1)))))
+    clean = written(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).mapInArrow(trimmed(_clean()), "vec_id long, k1 long, k2 long, unit binary"), "vectors")
+    whole = clean.where("unit IS NOT NULL").groupBy("k1", "k2").agg(F.min("vec_id").alias("id"), F.count(F.lit(1)).alias("copies"), F.first("unit").alias("unit"))
+    distinct = written(whole.withColumn("dim", (F.length("unit") / 8).cast("int")).withColumn("node", F.monotonically_increasing_id()), "distinct-vectors")
+    told = distinct.groupBy("dim").agg(F.count(F.lit(1)).alias("n"), F.sum("copies").alias("rows")).collect()  # one row per vector length
+    long = {r.dim: r.n for r in told if r.n > max(block, ranked)}
+    total, rows = sum(long.values()), sum(r["rows"] for r in told)
     points = {}
     for dim, c in long.items():
+        wanted = pivots or int(min(PIVOT_BYTES // (4 * dim), max(LEAST_PIVOTS, 1.5 * math.sqrt(total))))
         sample = distinct.where(F.col("dim") == dim).select("unit", F.xxhash64("k1", "k2").alias("h")).orderBy("h").limit(max(ranked, wanted * c // total)).collect()  # bounded: the pivots
-        points[dim] = np.stack([np.frombuffer(bytes(r.unit), np.float64) for r in sample])
+        points[dim] = np.stack([np.frombuffer(bytes(r.unit), np.float64) for r in sample]).astype(np.float32)
     held = spark.sparkContext.broadcast(points)
-    indexed = written(distinct.mapInArrow(_permutations(held, ranked), "k1 long, k2 long, id long, copies long, unit binary, dim int, ranked array<int>"), "permutations")
-    lists = indexed.select("id", "copies", "unit", "dim", "ranked", F.explode("ranked").alias("pivot"))
-    number = F.col("dim").cast("long") * (1 << 20) + F.col("pivot")
-    parts = {r.number: -(-r["count"] // block) for r in lists.groupBy(number.alias("number")).count().where(F.col("count") > block).collect()}  # one row per pivot at most
-    cut = F.lit(1)
-    if parts:
-        cut = F.coalesce(F.try_element_at(F.create_map(*(F.lit(int(x)).cast("long") for kv in parts.items() for x in kv)), number), F.lit(1))
-    blocks = lists.withColumn("parts", cut).withColumn("block", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int"))
-    paired = blocks.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts").cast("int") - 1))).withColumns({"bi": F.least("block", "with").cast("int"), "bj": F.greatest("block", "with").cast("int")})
-    # a list with one vector or without a counterpart has nothing to compare; the comparison itself finds that out
-    found = written(paired.select("dim", "pivot", "bi", "bj", "block", "id", "copies", "unit", "ranked").groupBy("dim", "pivot", "bi", "bj").applyInArrow(_compare(threshold, shared), "id long, links long, other long"), "vector-links")
-    label = components(found.where("other IS NOT NULL").select(F.col("id").alias("a"), F.col("other").alias("b")), "vectors")
-    links = found.groupBy("id").agg(F.sum("links").alias("links"))
-    by_class = (
-        indexed.select("k1", "k2", "id", "copies").join(links, "id", "left").join(label, F.col("id") == F.col("node"), "left")
-        .select("k1", "k2", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "id").alias("component_id"))
-    )
-    usable = clean.where("unit IS NOT NULL").select("vec_id", "k1", "k2").join(by_class, ["k1", "k2"]).select("vec_id", "n_links", "component_id")
+    described = distinct.select("node", "dim", "unit").mapInArrow(trimmed(_permutations(held, ranked)), "node long, dim int, home int, ranked array<int>")
+    indexed = written(described, "permutations")
+    homes = written(_cut(indexed, ["dim", "home"], block, "block"), "homes")
+    # a vector stands in the list of each pivot that leaves enough others after it
+    ordered = F.array_sort("ranked")
+    entries = homes.withColumn("s", ordered).select("dim", "home", "block", "node", F.explode(F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("s") - (shared - 1))), lambda i: F.struct(F.element_at("s", i).alias("pivot"), F.slice("s", i + 1, F.lit(ranked)).alias("rest")))).alias("e"))
+    single = F.col("dim").isin(*long) if long else F.lit(False)
+    lists = _cut(entries.where(single).select("dim", "home", "block", "node", "e.pivot", "e.rest"), ["dim", "pivot"], 4 * block, "part")
+    paired = lists.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).withColumns({"bi": F.least("part", "with"), "bj": F.greatest("part", "with")})
+    asked = paired.groupBy("dim", "pivot", "bi", "bj").applyInArrow(_partners(ranked, shared), "node long, home int, block int, with_home int, with_block int")
+    # rare lengths: one home whose blocks all ask for each other
+    rare = homes.where(~single).withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("node", "home", "block", F.col("home").alias("with_home"), F.col("with").alias("with_block"))
+    mine, other = F.struct(F.col("home").alias("h"), F.col("block").alias("b")), F.struct(F.col("with_home").alias("h"), F.col("with_block").alias("b"))
+    wanted_in = written(asked.union(rare).select("node", F.least(mine, other).alias("x"), F.greatest(mine, other).alias("y")).distinct(), "partners")
+    body = distinct.select("node", "dim", "copies", "unit").join(homes.select("node", "home", "block", "ranked"), "node")
+    shipped = wanted_in.join(body, "node").select("dim", F.col("x.h").alias("h1"), F.col("x.b").alias("b1"), F.col("y.h").alias("h2"), F.col("y.b").alias("b2"), "node", "copies", "unit", "home", "block", "ranked")
+    found = written(shipped.groupBy("dim", "h1", "b1", "h2", "b2").applyInArrow(_verify(threshold, shared), "node long, links long, other long"), "vector-links")
+    label = components(found.where("other IS NOT NULL").select(F.col("node").alias("a"), F.col("other").alias("b")), "vectors")
+    links = found.groupBy("node").agg(F.sum("links").alias("links"))
+    named = distinct.select("node", "id", "copies", "k1", "k2").join(label, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    least = named.groupBy("component").agg(F.min("id").alias("component_id"))
+    by_class = named.join(least, "component").join(links, "node", "left").select("k1", "k2", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), "component_id", "copies")
+    usable = hot_join(clean.where("unit IS NOT NULL").select("vec_id", "k1", "k2"), by_class, ["k1", "k2"], rows, "copies").select("vec_id", "n_links", "component_id")
     lone = clean.where("unit IS NULL").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return usable.union(lone).select("vec_id", "n_links", "component_id", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
+def _cut(rows: DataFrame, keys: list[str], size: int, name: str) -> DataFrame:
+    """Adds ``name``: the block, of about ``size`` rows, of the key that a row is dealt to, and ``parts``, their number."""
+    n = rows.groupBy(*keys).agg(F.ceil(F.count(F.lit(1)) / size).cast("int").alias("parts"))
+    # keys are pivots, whose number is bounded
+    many = n.where("parts > 1")
+    return rows.join(F.broadcast(many), keys, "left").withColumn("parts", F.coalesce("parts", F.lit(1))).withColumn(name, F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+
+
 def op10_embedding_near_duplicates(spark, sf_dir):
     return similar_vectors(table(spark, sf_dir, "embeddings"))
