@@ -18,9 +18,12 @@ from pyspark.sql import functions as F
 from trajcrowd.llm.common import components, hot_join, table, trimmed, written
 
 #: Pivots ranked per vector, and how many of them two candidates share at least.
-RANKED, SHARED = 8, 3
+RANKED, SHARED = 8, 4
 #: Pivots at least, and bytes of them at most (they go to every worker); between, they grow as the square root of the vectors.
 LEAST_PIVOTS, PIVOT_BYTES = 64, 64 << 20
+#: Pivots are at least this far apart (cosine at most): near copies then rank the same pivots in nearly the same order,
+#: where many pivots among themselves would put noise first.
+APART = 0.8
 #: Vectors of a home that are verified in one block (four times as many short entries of a list).
 BLOCK = 2048
 
@@ -52,6 +55,21 @@ def _clean():
     return run
 
 
+def spread_out(points: np.ndarray, apart: float = APART) -> np.ndarray:
+    """The points, in their order, less those whose cosine with one kept before them exceeds ``apart``."""
+    kept = points[:0]
+    for i in range(0, len(points), 1024):
+        part = points[i : i + 1024]
+        if len(kept):
+            part = part[np.concatenate([(part[k : k + 64] @ kept.T).max(axis=1) for k in range(0, len(part), 64)]) <= apart]
+        near, alive = part @ part.T > apart, np.ones(len(part), bool)
+        for k in range(len(part)):
+            if alive[k]:
+                alive[k + 1 :] &= ~near[k, k + 1 :]
+        kept = np.concatenate((kept, part[alive]))
+    return kept
+
+
 def describe(units: np.ndarray, pivots: np.ndarray, ranked: int) -> np.ndarray:
     """The numbers of the ``ranked`` nearest pivots, nearest first; ties by number."""
     top, out = min(ranked, len(pivots)), []
@@ -158,7 +176,7 @@ def _verify(threshold: float, shared: int):
         left = np.flatnonzero((home == one["h1"]) & (block == one["b1"]))
         right = np.flatnonzero((home == one["h2"]) & (block == one["b2"]))
         same = (one["h1"], one["b1"]) == (one["h2"], one["b2"])
-        a, b = shared_pairs(lists, left, right, min(shared, max(map(len, lists))), same)
+        a, b = shared_pairs(lists, left, right, min(shared, max(map(len, lists))), same)  # all of a length have equally many
         near = np.empty(len(a), bool)
         for i in range(0, len(a), 1 << 16):
             near[i : i + (1 << 16)] = np.einsum("ij,ij->i", units[a[i : i + (1 << 16)]], units[b[i : i + (1 << 16)]]) >= threshold
@@ -209,17 +227,19 @@ def similar_vectors(vectors: DataFrame, threshold: float = 0.95, ranked: int = R
     total, rows = sum(long.values()), sum(r["rows"] for r in told)
     points = {}
     for dim, c in long.items():
-        wanted = pivots or int(min(PIVOT_BYTES // (4 * dim), max(LEAST_PIVOTS, 1.5 * math.sqrt(total))))
+        wanted = pivots or int(min(PIVOT_BYTES // (4 * dim), max(LEAST_PIVOTS, 4 * math.sqrt(total))))
         sample = distinct.where(F.col("dim") == dim).select("unit", F.xxhash64("k1", "k2").alias("h")).orderBy("h").limit(max(ranked, wanted * c // total)).collect()  # bounded: the pivots
-        points[dim] = np.stack([np.frombuffer(bytes(r.unit), np.float64) for r in sample]).astype(np.float32)
-    held = spark.sparkContext.broadcast(points)
+        points[dim] = spread_out(np.stack([np.frombuffer(bytes(r.unit), np.float64) for r in sample]).astype(np.float32))
+    held = spark.sparkContext.broadcast({d: x for d, x in points.items() if len(x) > shared})
     described = distinct.select("node", "dim", "unit").mapInArrow(trimmed(_permutations(held, ranked)), "node long, dim int, home int, ranked array<int>")
     indexed = written(described, "permutations")
     homes = written(_cut(indexed, ["dim", "home"], block, "block"), "homes")
     # a vector stands in the list of each pivot that leaves enough others after it
     ordered = F.array_sort("ranked")
     entries = homes.withColumn("s", ordered).select("dim", "home", "block", "node", F.explode(F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("s") - (shared - 1))), lambda i: F.struct(F.element_at("s", i).alias("pivot"), F.slice("s", i + 1, F.lit(ranked)).alias("rest")))).alias("e"))
-    single = F.col("dim").isin(*long) if long else F.lit(False)
+    # a length with fewer pivots apart than two candidates share has one home or few: compared directly as rare lengths are
+    indexed_lengths = [d for d, x in points.items() if len(x) > shared]
+    single = F.col("dim").isin(*indexed_lengths) if indexed_lengths else F.lit(False)
     lists = _cut(entries.where(single).select("dim", "home", "block", "node", "e.pivot", "e.rest"), ["dim", "pivot"], 4 * block, "part")
     paired = lists.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).withColumns({"bi": F.least("part", "with"), "bj": F.greatest("part", "with")})
     asked = paired.groupBy("dim", "pivot", "bi", "bj").applyInArrow(_partners(ranked, shared), "node long, home int, block int, with_home int, with_block int")
