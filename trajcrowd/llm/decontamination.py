@@ -1,9 +1,9 @@
 """Benchmark decontamination with a positional inverted index over the training documents.
 
 The index is partitioned by document: a shard holds some thousand documents, whose words are numbered through, and for
-each distinct word the list of its positions. Test windows go to every shard in blocks of bounded size. In a shard, a
-window's lists are intersected from its rarest word on, each list moved back by the word's offset in the window; what
-survives all words is an exact occurrence. Proximity matches use the same lists with a tolerance.
+each distinct word the sorted list of its positions. Test windows go to every shard in blocks of bounded size. In a
+shard, a window's lists are intersected from its rarest word on, each list moved back by the word's offset in the window;
+what survives all words is an exact occurrence. Proximity matches use the same lists with a tolerance.
 """
 
 from __future__ import annotations
@@ -36,62 +36,71 @@ def windows_of(item: list[bytes], size: int) -> Iterator[tuple[bytes, ...]]:
 
 #: A row holds a whole shard: pages are closed by size and not after a hundred rows.
 _PAGES = {"parquet.page.size.row.check.min": "1", "parquet.page.size.row.check.max": "4"}
-SHARD = "doc_ids array<long>, doc_starts array<long>, terms array<binary>, list_ends array<long>, postings binary"
+SHARD = "doc_ids array<long>, doc_keys array<long>, doc_starts array<long>, doc_words array<long>, terms array<binary>, list_ends array<long>, postings binary"
+#: Candidate positions looked at together in a shard.
+CANDIDATES = 1 << 20
+#: How far apart the words of a proximity match may stand in the registered query.
+SLOP = 12
 
 
 def _index(gap: int):
-    schema = pa.schema([("doc_ids", pa.list_(pa.int64())), ("doc_starts", pa.list_(pa.int64())), ("terms", pa.list_(pa.binary())), ("list_ends", pa.list_(pa.int64())), ("postings", pa.binary())])
+    kinds = {"doc_ids": pa.list_(pa.int64()), "doc_keys": pa.list_(pa.int64()), "doc_starts": pa.list_(pa.int64()), "doc_words": pa.list_(pa.int64()), "terms": pa.list_(pa.binary()), "list_ends": pa.list_(pa.int64()), "postings": pa.binary()}
+    schema = pa.schema(list(kinds.items()))
 
-    def shard(ids, starts, numbers, flat):
+    def shard(docs, numbers, flat):
         tokens = np.concatenate(flat) if flat else np.empty(0, np.int32)
         order = np.argsort(tokens, kind="stable").astype(np.uint32)
         n_gap = int((tokens == 0).sum())  # the separators between documents have number 0
         ends = np.cumsum(np.bincount(tokens, minlength=len(numbers) + 1)[1:])
-        row = {"doc_ids": ids, "doc_starts": starts, "terms": list(numbers), "list_ends": ends.tolist(), "postings": order[n_gap:].tobytes()}
+        ids, keys, starts, sizes = ([d[i] for d in docs] for i in range(4))
+        row = {"doc_ids": ids, "doc_keys": keys, "doc_starts": starts, "doc_words": sizes, "terms": list(numbers), "list_ends": ends.tolist(), "postings": order[n_gap:].tobytes()}
         return pa.RecordBatch.from_pylist([row], schema=schema)
 
     def run(batches):
-        ids, starts, numbers, flat, at = [], [], {}, [], 0
+        docs, numbers, flat, at = [], {}, [], 0
         for batch in batches:
-            for doc_id, text in zip(batch.column(0), batch.column(1), strict=True):
+            for doc_id, key, text in zip(*batch.columns, strict=True):
                 own = words(text.as_py())
-                ids.append(doc_id.as_py())
-                starts.append(at)
+                docs.append((doc_id.as_py(), key.as_py(), at, len(own)))
                 number = numbers.setdefault
                 a = np.fromiter((number(w, len(numbers) + 1) for w in own), np.int32, len(own))
                 flat += [a, np.zeros(gap, np.int32)]
                 at += len(own) + gap
                 if at >= SHARD_WORDS:
-                    yield shard(ids, starts, numbers, flat)
-                    ids, starts, numbers, flat, at = [], [], {}, [], 0
-        if ids:
-            yield shard(ids, starts, numbers, flat)
+                    yield shard(docs, numbers, flat)
+                    docs, numbers, flat, at = [], {}, [], 0
+        if docs:
+            yield shard(docs, numbers, flat)
 
     return run
 
 
+def text_key(text):
+    """Tells rows of one doc_id with different texts apart; equal rows have equal answers."""
+    return F.xxhash64(F.coalesce(text, F.lit("")))
+
+
 def build_index(docs: DataFrame, gap: int = 16) -> DataFrame:
     """Index shards of ``docs`` (doc_id, text, ...), one row each, as a written table.
 
     Documents in a shard are ``gap`` or more positions apart, so that no match of up to ``gap`` words crosses them.
-    A null or wordless text takes part with no positions.
+    A null or wordless text takes part with no positions; a text longer than a shard is a shard of its own.
     """
-    return written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(trimmed(_index(gap)), SHARD), "postings", **_PAGES)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_key(F.col("text")).alias("key"), "text")
+    return written(rows.mapInArrow(trimmed(_index(gap)), SHARD), "postings", **_PAGES)
 
 
 class _Shard:
-    def __init__(self, row: dict, gap: int):
+    """The lists of a shard as one sorted array of (term, position): a list is a run of it, and whether a term stands at
+    a position, or which position of it comes next, is a binary search."""
+
+    def __init__(self, row: dict):
         self.starts = np.asarray(row["doc_starts"], np.int64)
+        self.sizes = np.asarray(row["doc_words"], np.int64)
         self.numbers = {w: i + 1 for i, w in enumerate(row["terms"])}
         self.ends = np.concatenate(([0, 0], np.asarray(row["list_ends"], np.int64)))
-        self.lists = np.frombuffer(row["postings"], np.uint32)
-        self.gap = gap
-        self.size = int(self.starts[-1]) + 1 if len(self.starts) else 0
-        if len(self.lists):
-            self.size = max(self.size, int(self.lists.max()) + 1)
-        # membership in a position list is answered by the word that stands at a position
-        self.at = np.zeros(self.size + 2 * gap + 2, np.int32)
-        self.at[self.lists] = np.repeat(np.arange(1, len(self.ends) - 1, dtype=np.int32), np.diff(self.ends[1:]))
+        self.lists = np.frombuffer(row["postings"], np.uint32).astype(np.int64)
+        self.keys = (np.repeat(np.arange(1, len(self.ends) - 1), np.diff(self.ends[1:])) << 32) | self.lists
 
     def frequency(self, term):
         return self.ends[term + 1] - self.ends[term]
@@ -101,14 +110,21 @@ class _Shard:
         n = self.frequency(rare)
         window = np.repeat(np.arange(len(rare)), n)
         inside = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        start = self.lists[np.repeat(self.ends[rare], n) + inside].astype(np.int64) - offset[window]
+        start = self.lists[np.repeat(self.ends[rare], n) + inside] - offset[window]
         return window[start >= 0], start[start >= 0]
 
+    def next(self, term, position):
+        """The least position of ``term`` from ``position`` on, or one beyond all where there is none."""
+        asked = (term << 32) | np.maximum(position, 0)
+        at = np.minimum(np.searchsorted(self.keys, asked), max(0, len(self.keys) - 1))
+        found = self.keys[at]
+        return np.where((found >= asked) & (found >> 32 == term), found & 0xFFFFFFFF, 1 << 40)
+
 
 class Windows:
     """Test windows as numbers of their distinct words; width is that of the longest, 0 stands for no word."""
 
-    def __init__(self, windows: list[tuple[bytes, ...]], width: int):
+    def __init__(self, windows: list[list[bytes]], width: int):
         number: dict[bytes, int] = {}
         for w in windows:
             for x in w:
@@ -117,91 +133,92 @@ class Windows:
         self.table = np.array([[number[x] for x in w] + [0] * (width - len(w)) for w in windows], np.int64).reshape(-1, width)
         self.lengths = (self.table > 0).sum(axis=1)
 
-    def numbered(self, shard: _Shard) -> tuple[np.ndarray, np.ndarray]:
-        """(the shard's numbers of the words of the windows whose words it all has, which windows those are)."""
+    def in_shard(self, shard: _Shard) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(which windows have all their words in the shard, the shard's numbers of these words, their places by rarity)."""
         get = shard.numbers.get
         own = np.fromiter((get(w, -1) for w in self.words), np.int64, len(self.words))
         terms = np.concatenate((np.zeros(1, np.int64), own))[self.table]
         live = np.flatnonzero((terms >= 0).all(axis=1))
-        return terms[live], live
-
-
-def phrase_hits(shard: _Shard, windows: Windows) -> tuple[np.ndarray, np.ndarray]:
-    """(window, start) of every exact occurrence in the shard."""
-    terms, live = windows.numbered(shard)
-    if not len(live):
-        return np.empty(0, np.int64), np.empty(0, np.int64)
-    often = np.where(terms > 0, shard.frequency(np.maximum(terms, 1)), np.iinfo(np.int64).max)
-    by_rarity = np.argsort(often, axis=1, kind="stable")
-    first = by_rarity[:, 0]
-    rows = np.arange(len(terms))
-    window, start = shard.candidates(terms[rows, first], first)
-    for k in range(1, windows.width):
-        offset = by_rarity[window, k]
-        wanted = terms[window, offset]
-        keep = (wanted == 0) | (shard.at[np.minimum(start + offset, len(shard.at) - 1)] == wanted)
-        window, start = window[keep], start[keep]
-    return live[window], start
-
-
-def proximity_hits(shard: _Shard, windows: Windows, slop: int) -> tuple[np.ndarray, np.ndarray]:
-    """(window, position of its rarest word) where each word of the window stands within ``slop`` of that word, in any
-    order; ``slop`` is at most the gap between documents."""
-    terms, live = windows.numbered(shard)
-    if not len(live):
-        return np.empty(0, np.int64), np.empty(0, np.int64)
-    often = np.where(terms > 0, shard.frequency(np.maximum(terms, 1)), np.iinfo(np.int64).max)
-    by_rarity = np.argsort(often, axis=1, kind="stable")
-    first = by_rarity[:, 0]
-    window, pos = shard.candidates(terms[np.arange(len(terms)), first], np.zeros(len(terms), np.int64))
-    reach = np.arange(-slop, slop + 1)
-    for k in range(1, windows.width):
-        wanted = terms[window, by_rarity[window, k]]
-        near = np.zeros(len(window), bool)
-        for d in reach:
-            near |= shard.at[np.clip(pos + d, 0, len(shard.at) - 1)] == wanted
-        keep = near | (wanted == 0)
-        window, pos = window[keep], pos[keep]
-    return live[window], pos
-
-
-def _search(block, gap: int, width: int, slop: int | None):
-    """Per document with a match: covered positions as runs, matched items, and items matched by proximity."""
-    schema = pa.schema([("doc_id", pa.int64()), ("shard", pa.int64()), ("place", pa.int32()), ("n_words", pa.int64()), ("runs", pa.list_(pa.int64())), ("items", pa.list_(pa.string())), ("near_items", pa.list_(pa.string()))])
+        terms = terms[live]
+        often = np.where(terms > 0, shard.frequency(np.maximum(terms, 1)), np.iinfo(np.int64).max)
+        return live, terms, np.argsort(often, axis=1, kind="stable")
+
+
+def _portions(shard: _Shard, rare: np.ndarray):
+    """Runs of windows whose rarest words have about ``CANDIDATES`` positions together."""
+    total = np.cumsum(shard.frequency(rare)) // CANDIDATES
+    cuts = np.concatenate(([0], np.flatnonzero(np.diff(total)) + 1, [len(rare)]))
+    return zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)
+
+
+def search_shard(shard: _Shard, windows: Windows, slop: int | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(window, start) of every exact occurrence, and (window, position of its rarest word) of every proximity match.
+
+    The list of a window's rarest word gives the candidates. For an exact match they are intersected with the lists of
+    the other words, rarest first, each moved back by the word's offset; for proximity every other word must stand
+    within ``slop`` positions of the rarest one, in any order (``slop`` is at most the gap between documents).
+    """
+    live, terms, by_rarity = windows.in_shard(shard)
+    out: list[list[np.ndarray]] = [[], [], [], []]
+    if len(live) and len(shard.keys):
+        first = by_rarity[:, 0]
+        rare = terms[np.arange(len(terms)), first]
+        for lo, hi in _portions(shard, rare):
+            begin, start = shard.candidates(rare[lo:hi], first[lo:hi])
+            begin = begin + lo
+            exact, at = begin, start
+            for k in range(1, windows.width):
+                offset = by_rarity[exact, k]
+                wanted = terms[exact, offset]
+                keep = (wanted == 0) | (shard.next(wanted, at + offset) == at + offset)
+                exact, at = exact[keep], at[keep]
+            out[0].append(live[exact])
+            out[1].append(at)
+            if slop is not None:
+                near, pos = begin, start + first[begin]
+                for k in range(1, windows.width):
+                    wanted = terms[near, by_rarity[near, k]]
+                    keep = (wanted == 0) | (shard.next(wanted, pos - slop) <= pos + slop)
+                    near, pos = near[keep], pos[keep]
+                out[2].append(live[near])
+                out[3].append(pos)
+    return tuple(np.concatenate(x) if x else np.empty(0, np.int64) for x in out)
+
+
+def _search(block, width: int, slop: int | None):
+    """Per document: covered positions as runs, matched items, and items matched by proximity."""
+    kinds = {"doc_id": pa.int64(), "key": pa.int64(), "shard": pa.int64(), "place": pa.int32(), "n_words": pa.int64(), "runs": pa.list_(pa.int64()), "items": pa.list_(pa.string()), "near_items": pa.list_(pa.string())}
+    schema = pa.schema(list(kinds.items()))
+
+    def named(owners, bounds, window, at):
+        of = np.searchsorted(bounds, at, "right") - 1
+        items: dict[int, set] = {}
+        for d, w in set(zip(of.tolist(), window.tolist(), strict=True)):
+            items.setdefault(d, set()).update(owners[w])
+        return items
 
     def run(batches):
-        windows, owners = block.value
-        windows = Windows(windows, width)
-        lengths = windows.lengths
+        texts, owners = block.value
+        windows = Windows(texts, width)
         for batch in batches:
             for i in range(batch.num_rows):
                 row = {c: batch.column(j)[i].as_py() for j, c in enumerate(batch.schema.names)}
-                shard = _Shard(row, gap)
-                docs = len(shard.starts)
-                bounds = np.append(shard.starts, len(shard.at))
-                words_of = np.add.reduceat((shard.at > 0).astype(np.int64), shard.starts) if docs else np.empty(0, np.int64)
-                window, start = phrase_hits(shard, windows)
-                edge = np.zeros(len(shard.at) + 1, np.int32)
+                shard = _Shard(row)
+                window, start, near, pos = search_shard(shard, windows, slop)
+                items, near_items = named(owners, shard.starts, window, start), named(owners, shard.starts, near, pos)
+                size = int(shard.starts[-1] + shard.sizes[-1]) if len(shard.starts) else 0
+                edge = np.zeros(size + 1, np.int32)
                 np.add.at(edge, start, 1)
-                np.add.at(edge, start + lengths[window], -1)
+                np.add.at(edge, start + windows.lengths[window], -1)
                 hit = np.cumsum(edge)[:-1] > 0
-                of = np.searchsorted(bounds, start, "right") - 1
-                items: dict[int, set] = {}
-                for d, w in set(zip(of.tolist(), window.tolist(), strict=True)):
-                    items.setdefault(d, set()).update(owners[w])
-                near: dict[int, set] = {}
-                if slop is not None:
-                    window, pos = proximity_hits(shard, windows, slop)
-                    at = np.searchsorted(bounds, pos, "right") - 1
-                    for d, w in set(zip(at.tolist(), window.tolist(), strict=True)):
-                        near.setdefault(d, set()).update(owners[w])
                 out = []
-                for d in range(docs):
+                for d in range(len(shard.starts)):
                     runs = []
                     if d in items:
-                        step = np.diff(np.concatenate(([0], hit[bounds[d] : bounds[d + 1]].astype(np.int8), [0])))
+                        own = hit[shard.starts[d] : shard.starts[d] + shard.sizes[d]].astype(np.int8)
+                        step = np.diff(np.concatenate(([0], own, [0])))
                         runs = np.stack((np.flatnonzero(step == 1), np.flatnonzero(step == -1)), 1).ravel().tolist()
-                    out.append({"doc_id": row["doc_ids"][d], "shard": row["shard"], "place": d, "n_words": int(words_of[d]), "runs": runs, "items": sorted(items.get(d, ())), "near_items": sorted(near.get(d, ()))})
+                    out.append({"doc_id": row["doc_ids"][d], "key": row["doc_keys"][d], "shard": row["shard"], "place": d, "n_words": row["doc_words"][d], "runs": runs, "items": sorted(items.get(d, ())), "near_items": sorted(near_items.get(d, ()))})
                 yield pa.RecordBatch.from_pylist(out, schema=schema)
 
     return run
@@ -215,85 +232,85 @@ def _covered(lists) -> int:
     return total
 
 
+FOUND = "doc_id long, key long, n_words long, n_hit long, items array<string>, n_near long, runs array<long>"
+
+
 def _merge(batches):
     """One row per document from the rows of one or more blocks of windows."""
-    schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("n_near", pa.int64()), ("runs", pa.list_(pa.int64()))])
+    schema = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("n_near", pa.int64()), ("runs", pa.list_(pa.int64()))])
     for batch in batches:
-        rows = batch.to_pylist()
         out = []
-        for r in rows:
+        for r in batch.to_pylist():
             runs = [x for x in r["runs"] if x]
             out.append({
-                "doc_id": r["doc_id"], "n_words": r["n_words"], "n_hit": _covered(runs), "runs": sorted(y for x in runs for y in x) if len(runs) > 1 else (runs[0] if runs else []),
+                "doc_id": r["doc_id"], "key": r["key"], "n_words": r["n_words"], "n_hit": _covered(runs), "runs": sorted(y for x in runs for y in x) if len(runs) > 1 else (runs[0] if runs else []),
                 "items": sorted({x for part in r["items"] for x in part}), "n_near": len({x for part in r["near_items"] for x in part}),
             })
         yield pa.RecordBatch.from_pylist(out, schema=schema)
 
 
-def _blocks(benchmark: DataFrame, size: int, most: int):
-    """Blocks of distinct windows with the items they come from; only one block is on the driver at a time."""
-    found: dict[tuple[bytes, ...], set[str]] = {}
-    for row in benchmark.select(F.col("item_id").cast("string"), "text").where("item_id is not null").toLocalIterator():
-        for w in windows_of(words(row[1]), size):
-            found.setdefault(w, set()).add(row[0])
-        if len(found) >= most:
-            yield [*found], [sorted(x) for x in found.values()]
-            found = {}
-    if found:
-        yield [*found], [sorted(x) for x in found.values()]
+def _windows(size: int):
+    def run(batches):
+        for batch in batches:
+            for item, text in zip(batch.column(0), batch.column(1), strict=True):
+                own = sorted(set(windows_of(words(text.as_py()), size)))
+                for i in range(0, len(own), 4096):
+                    part = own[i : i + 4096]
+                    yield pa.RecordBatch.from_arrays([pa.array([item.as_py()] * len(part), pa.string()), pa.array(part, pa.list_(pa.binary()))], names=["item", "window"])
+
+    return run
+
+
+def benchmark_windows(benchmark: DataFrame, size: int) -> DataFrame:
+    """(window, items): the distinct windows of the benchmark, with the items that each comes from, as a written table."""
+    items = benchmark.where("item_id IS NOT NULL").select(F.col("item_id").cast("string").alias("item"), "text")
+    found = items.mapInArrow(trimmed(_windows(size)), "item string, window array<binary>")
+    return written(found.groupBy("window").agg(F.array_sort(F.collect_set("item")).alias("items")), "windows")
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10, slop: int | None = None, block_windows: int = BLOCK_WINDOWS) -> DataFrame:
-    """(doc_id, n_words, n_hit, items, n_near, runs) for every row of ``docs``.
+    """(doc_id, key, n_words, n_hit, items, n_near, runs) for every row of ``docs``; ``key`` is a hash of the text.
 
     ``n_hit`` counts the words inside any occurrence of a benchmark window, ``runs`` bounds them by word numbers,
     ``items`` lists the items with occurring windows as sorted strings, and ``n_near`` counts items of which a window
-    has all its words within ``slop`` positions of its rarest one (0 without ``slop``). Null texts have no words;
-    items without words or id have no windows; repeated rows are answered each; an empty side gives zero hits.
-    However large the benchmark, a block of at most ``block_windows`` windows is broadcast at once; with more than
-    one block the index is stored and searched once per block.
+    has all its words within ``slop`` positions of its rarest one (0 without ``slop``; of words equally rare the first
+    counts as rarest). Null texts have no words, texts may be of any length; items without words or id have no
+    windows; repeated rows are answered each; an empty side gives zero hits.
+
+    The index is stored. Windows are made in Spark, and blocks of about ``block_windows`` of them, chosen by hash, go to
+    the workers one after another, whatever the size of the benchmark; each block searches the stored lists once.
     """
     spark, gap = docs.sparkSession, max(size, slop or 0)
-    found_schema = "doc_id long, shard long, place int, n_words long, runs array<long>, items array<string>, near_items array<string>"
+    found_schema = "doc_id long, key long, shard long, place int, n_words long, runs array<long>, items array<string>, near_items array<string>"
     lists = ["runs", "items", "near_items"]
-    blocks = list_of_two(_blocks(benchmark, size, block_windows))
-    first, more = next(blocks)
-    if not more:
-        # a single block passes over each shard once, as it is built
-        build, find = _index(gap), _search(spark.sparkContext.broadcast(first), gap, size, slop)
-        unnamed = lambda shard: shard.append_column("shard", pa.array([0], pa.int64()))
-        once = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lambda batches: find(map(unnamed, build(batches))), found_schema)
-        merged = once.withColumns({c: F.array(c) for c in lists})
+    windows = benchmark_windows(benchmark, size)
+    blocks = max(1, -(-windows.count() // block_windows))
+    index = build_index(docs, gap).withColumn("shard", F.monotonically_increasing_id())
+    parts = None
+    for i in range(blocks):
+        rows = windows.where(F.pmod(F.xxhash64("window"), F.lit(blocks)) == i).collect()  # bounded: one block
+        block = spark.sparkContext.broadcast(([list(map(bytes, r["window"])) for r in rows], [r["items"] for r in rows]))
+        found = index.mapInArrow(trimmed(_search(block, size, slop)), found_schema)
+        parts = found if blocks == 1 else written(found, "hits") if parts is None else parts.union(written(found, "hits"))
+    if blocks == 1:
+        merged = parts.withColumns({c: F.array(c) for c in lists})
     else:
-        index = build_index(docs, gap).withColumn("shard", F.monotonically_increasing_id())
-        search = lambda block: index.mapInArrow(_search(spark.sparkContext.broadcast(block), gap, size, slop), found_schema)
-        parts = written(search(first), "hits")
-        for block, _ in blocks:
-            parts = parts.union(written(search(block), "hits"))
-        merged = parts.groupBy("shard", "place", "doc_id", "n_words").agg(*(F.collect_list(c).alias(c) for c in lists))  # a row per block
-    return merged.select("doc_id", "n_words", *lists).mapInArrow(_merge, "doc_id long, n_words long, n_hit long, items array<string>, n_near long, runs array<long>")
-
-
-def list_of_two(blocks):
-    """(block, whether another follows); an empty benchmark is one empty block."""
-    held = next(blocks, ([], []))
-    for block in blocks:
-        yield held, True
-        held = block
-    yield held, False
+        merged = parts.groupBy("shard", "place", "doc_id", "key", "n_words").agg(*(F.collect_list(c).alias(c) for c in lists))  # a row per block
+    return merged.select("doc_id", "key", "n_words", *lists).mapInArrow(_merge, FOUND)
 
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> DataFrame:
-    """The rows of ``docs``, all columns, that hold no benchmark window; rows without a doc_id stay."""
-    leaking = find_leaks(docs, benchmark, size).where("n_hit > 0").select(F.col("doc_id").alias("_leaking_id")).distinct()
-    return docs.join(leaking, docs["doc_id"].cast("long") == leaking["_leaking_id"], "left_anti")
+    """The rows of ``docs``, all columns, that hold no benchmark window; rows that share an id with a leaking one are
+    judged by their own text."""
+    leaking = find_leaks(docs, benchmark, size).where("n_hit > 0").select(F.col("doc_id").alias("_id"), F.col("key").alias("_key")).distinct()
+    return docs.join(leaking, docs["doc_id"].cast("long").eqNullSafe(leaking["_id"]) & (text_key(docs["text"]) == leaking["_key"]), "left_anti")
 
 
 def op1_decontamination(spark, sf_dir):
-    found = find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), size=10)
+    found = find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), size=10, slop=SLOP)
     return found.select(
         "doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"),
-        F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
+        F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"), "n_near",
     )
 
 
