@@ -355,6 +355,31 @@ def test_near_duplicates_of_odd_tables(spark):
     assert sorted(r.doc_id for r in nd.without_near_duplicates(odd, 2).where("doc_id IS NOT NULL").collect()) == [5, 7]
 
 
+def test_one_id_on_several_texts(spark):
+    """Each row is judged by its own text, whatever the order of the rows."""
+    words = [f"w{i}" for i in range(40)]
+    a, b = " ".join(words), " ".join(f"v{i}" for i in range(40))
+    near = " ".join([*words[:39], "x"])
+    for rows in ([(1, a), (1, b), (2, near)], [(1, b), (1, a), (2, near)]):
+        got = sorted((r.doc_id, r.n_shingles, r.component_id) for r in nd.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 2).collect())
+        assert got == [(1, 39, 1), (1, 39, 1), (2, 39, 1)]
+    bench = spark.createDataFrame([(1, a)], "item_id long, text string")
+    kept = dec.without_leaks(spark.createDataFrame([(1, a), (1, b), (None, a), (None, b)], "doc_id long, text string"), bench)
+    assert sorted((r.doc_id, r.text) for r in kept.collect() if r.doc_id) == [(1, b)] and kept.count() == 2
+
+
+def test_hubs_are_joined_apart(spark, monkeypatch):
+    from trajcrowd.llm import common
+
+    monkeypatch.setattr(common, "HOT_SHARE", 3)
+    edges = [(0, i) for i in range(1, 40)] + [(50 + i, 90) for i in range(30)] + [(39, 90)]
+    got = {r.node: r.component for r in components(spark.createDataFrame(edges, "a long, b long"), "t").collect()}
+    assert set(got.values()) == {0} and len(got) == 71
+    left = spark.createDataFrame([(1, "a")] * 8 + [(2, "b"), (3, "c")], "k long, v string")
+    right = spark.createDataFrame([(1, "x", 8), (2, "y", 1)], "k long, u string, w long")
+    assert sorted(map(tuple, common.hot_join(left, right, ["k"], 10, "w").collect())) == [(1, "a", "x")] * 8 + [(2, "b", "y")]
+
+
 def test_chain_of_near_copies(spark, monkeypatch):
     """Each text is near its neighbour only; the rest of a region is compared in several blocks."""
     monkeypatch.setattr(nd, "BLOCK_SHINGLES", 64)

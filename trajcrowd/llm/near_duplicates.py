@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import components, table, trimmed, written
+from trajcrowd.llm.common import components, hot_join, table, trimmed, written
 
 #: Bands of rows: a pair at Jaccard 0.8 shares no band with probability (1 - 0.8 ** 6) ** 48 = 5e-7.
 BANDS, ROWS = 48, 6
@@ -114,14 +114,25 @@ def _signed(bands: int, rows: int, width: int):
 
 
 def _sets(width: int, wanted=None):
+    """(node, shingles) of the distinct sets that are wanted: {doc_id: [(k1, k2, node)]}, or columns k1, k2, node of a row.
+
+    A row is asked by its doc_id and answers only if its own set is meant, for one id may stand on several texts.
+    """
+
     def run(batches):
         for batch in (whole.slice(at, 1000) for whole in batches for at in range(0, whole.num_rows, 1000)):
-            ids, blobs = [], []
-            for doc_id, text in zip(batch.column(0), batch.column(1), strict=True):
-                if wanted is None or doc_id.as_py() in wanted.value:
-                    ids.append(doc_id.as_py())
-                    blobs.append(shingle_set(text.as_py(), width).tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(blobs, pa.binary())], names=["id", "shingles"])
+            nodes, blobs = [], []
+            asked = zip(*(batch.column(i).to_pylist() for i in (2, 3, 4)), strict=True) if wanted is None else None
+            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                means = [next(asked)] if wanted is None else wanted.value.get(doc_id, ())
+                if means:
+                    own = shingle_set(text.as_py(), width)
+                    k1, k2 = np.frombuffer(xxhash.xxh3_128_digest(own.tobytes()), np.int64).tolist()
+                    for a, b, node in means:
+                        if (a, b) == (k1, k2):
+                            nodes.append(node)
+                            blobs.append(own.tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(blobs, pa.binary())], names=["id", "shingles"])
 
     return run
 
@@ -144,36 +155,43 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, bands: i
     """(doc_id, n_shingles, component_id, kept) for every row of ``docs`` (doc_id, text, ...).
 
     Links join documents whose shingle sets have 100 * intersection >= ``percent`` * union, confirmed on the full
-    sets. ``component_id`` is the smallest doc_id reachable, ``kept`` marks it. Null, empty and wordless texts have
-    no shingles and are linked with nothing; so are rows without a doc_id, which are kept. Rows that repeat a doc_id are
-    answered each. An empty table gives none; other columns are ignored.
+    sets of whole texts. ``component_id`` is the smallest doc_id reachable, ``kept`` marks it. Null, empty and wordless
+    texts have no shingles and are linked with nothing; so are rows without a doc_id, which are kept. Rows that repeat a
+    doc_id are answered each, by their own text. An empty table gives none; other columns are ignored.
     """
     spark = docs.sparkSession
     text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     signed = written(text.mapInArrow(trimmed(_signed(bands, rows, width)), "doc_id long, n long, k1 long, k2 long, bands array<long>"), "signed")
-    # one representative per distinct set; copies only ever cost this aggregate
-    least = signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("k1", "k2").agg(F.min("doc_id").alias("id"), F.min("n").alias("n"), F.first("bands").alias("bands"))
-    least = written(least, "distinct-sets")
+    # one representative per distinct set, with a number of its own; copies only ever cost this aggregate
+    least = signed.where("n > 0 AND doc_id IS NOT NULL").groupBy("k1", "k2").agg(F.min("doc_id").alias("doc_id"), F.min("n").alias("n"), F.count(F.lit(1)).alias("copies"), F.first("bands").alias("bands"))
+    least = written(least.withColumn("id", F.monotonically_increasing_id()), "distinct-sets")
     members = least.select("id", "n", F.explode("bands").alias("bucket"))
-    buckets = members.groupBy("bucket").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("size")).where("size > 1").select("bucket", "rep")
-    shared = written(members.join(buckets, "bucket"), "buckets")
+    buckets = members.groupBy("bucket").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("size")).where("size > 1")
+    shared = written(members.join(buckets.drop("size"), "bucket"), "buckets")
     pairs = shared.where("id <> rep").groupBy("id").agg(F.min("rep").alias("rep")).select(F.col("rep").alias("a"), F.col("id").alias("b"))
-    wanted = written(shared.select("id").distinct(), "candidates")
-    if (n := wanted.count()) <= BROADCAST_IDS:
-        ids = spark.sparkContext.broadcast({r.id for r in wanted.toLocalIterator()} if n else set())
-        sets = text.mapInArrow(trimmed(_sets(width, ids)), "id long, shingles binary")
+    wanted = written(least.select("doc_id", "k1", "k2", "id").join(shared.select("id").distinct(), "id", "left_semi").select("doc_id", "k1", "k2", F.col("id").alias("node")), "candidates")
+    if wanted.count() <= BROADCAST_IDS:
+        means: dict[int, list] = {}
+        for r in wanted.toLocalIterator():  # at most BROADCAST_IDS
+            means.setdefault(r.doc_id, []).append((r.k1, r.k2, r.node))
+        sets = text.mapInArrow(trimmed(_sets(width, spark.sparkContext.broadcast(means))), "id long, shingles binary")
     else:
-        sets = text.join(wanted.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").mapInArrow(trimmed(_sets(width)), "id long, shingles binary")
-    sets = written(sets, "sets").dropDuplicates(["id"]) if _repeated_ids(signed) else written(sets, "sets")
+        sets = text.join(wanted, "doc_id").select("doc_id", "text", "k1", "k2", "node").mapInArrow(trimmed(_sets(width)), "id long, shingles binary")
+    sets = written(sets, "sets").dropDuplicates(["id"])  # rows of one id with one text give one set
     linked = written(verify(pairs, sets, percent), "links")
     label = components(linked, "near")
     late = written(_between_components(shared, label, sets, percent), "links")
     if not late.isEmpty():
         label = components(label.select(F.col("node").alias("a"), F.col("component").alias("b")).union(late), "near")
-    by_set = least.select("k1", "k2", "id").join(label, F.col("id") == F.col("node"), "left").select("k1", "k2", F.coalesce("component", "id").alias("component_id"))
-    out = signed.select("doc_id", "n", "k1", "k2").join(by_set, ["k1", "k2"], "left")
-    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    # only sets that are linked, or stand on several rows, say anything that a row does not know itself
+    named = least.select("id", "doc_id", "k1", "k2", "copies").join(label, F.col("id") == F.col("node"), "left").withColumn("component", F.coalesce("component", "id"))
+    first = named.where("node IS NOT NULL").groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    by_set = named.join(first, "component", "left").select("k1", "k2", F.coalesce("component_id", "doc_id").alias("component_id"), "copies")
+    own = signed.select("doc_id", "n", "k1", "k2")
+    total = own.count()
+    out = hot_join(own.where("n > 0 AND doc_id IS NOT NULL"), by_set, ["k1", "k2"], total, "copies").select("doc_id", "n", "component_id")
+    lone = own.where("n = 0 OR doc_id IS NULL").select("doc_id", "n", F.col("doc_id").alias("component_id"))
+    return out.union(lone).select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 
 
 def _between_components(shared: DataFrame, label: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -244,11 +262,6 @@ def _compared(percent: int):
     return run
 
 
-def _repeated_ids(signed: DataFrame) -> bool:
-    n = signed.agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
-    return n[0] != n[1]
-
-
 def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The (a, b) whose full sets are similar enough."""
     both = pairs.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("left")), "a").join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("right")), "b")
@@ -256,7 +269,9 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def without_near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` with all their columns, less all but one of every group of near copies."""
+    """The rows of ``docs`` with all their columns, less all but one of every group of near copies: the row whose id names
+    the group stays, and of rows that repeat an id with one text one. Rows without an id, words or text stay; an empty
+    table gives an empty one."""
     kept = near_duplicates(docs, width, percent).where("kept AND doc_id IS NOT NULL").select(F.col("doc_id").alias("_kept_id")).distinct()
     rest = docs.join(kept, docs["doc_id"].cast("long") == kept["_kept_id"], "left_semi")
     ids = docs.agg(F.count("doc_id"), F.count_distinct("doc_id")).first()
