@@ -70,8 +70,9 @@ CONTEXT = 24
 
 
 def find_candidates(text: Column) -> tuple[Column, Column]:
-    base = F.concat(*(spans(text, p, k, i, check, 0, glance) for i, (k, p, check, glance) in enumerate(BASE)))
-    more = F.concat(*(spans(text, p, k, len(BASE) + i, check, 0, glance) for i, (k, p, check, glance) in enumerate(CANDIDATES)))
+    """Base spans and candidates, each with what stands around it up to the next match of its kind."""
+    base = F.concat(*(spans(text, p, k, i, check, 0, glance, CONTEXT) for i, (k, p, check, glance) in enumerate(BASE)))
+    more = F.concat(*(spans(text, p, k, len(BASE) + i, check, 0, glance, CONTEXT) for i, (k, p, check, glance) in enumerate(CANDIDATES)))
     return base, more
 
 
@@ -147,15 +148,14 @@ SHAPES = 512
 def detect(docs: DataFrame) -> DataFrame:
     """All rows of ``docs`` (doc_id, text): doc_id, ``base`` spans, ``added`` spans that the classifier admits.
 
-    A null text is an empty one and has no spans. Repeated ids stay apart, further columns are ignored, and an empty
-    table gives an empty result. Base spans always stay; the classifier decides on the other candidates.
+    A null text is an empty one and has no spans; long texts cost in proportion to their matches. Repeated ids stay
+    apart, further columns are ignored, and an empty table gives an empty result. Base spans always stay; the classifier decides on the other candidates.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     base, more = find_candidates(text)
-    around = lambda found: F.transform(found, lambda s: s.withField("left", F.substring(text, F.greatest(s["start"] - CONTEXT, F.lit(0)) + 1, F.least(s["start"], F.lit(CONTEXT)))).withField("right", F.substring(text, s["end"] + 1, F.lit(CONTEXT))))
     kept = written(
         docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").select("doc_id", text.alias("text"))
-        .withColumns({"base": base, "more": more}).select("doc_id", around(F.col("base")).alias("base"), around(F.col("more")).alias("more"))
+        .select("doc_id", base.alias("base"), more.alias("more"))
         .withColumn("row", F.monotonically_increasing_id()),
         "personal",
     )
