@@ -198,6 +198,19 @@ def test_language_model(spark, docs, texts):
     assert (empty.tokens, empty.words) == (0, 0) and lm.score_texts(docs, empty).where("isnan(score)").count() == 0
 
 
+def test_counts_beyond_32_bits():
+    """Blocks and files take eight bytes a number where four do not hold it."""
+    key, n = np.array([3, 9], np.uint64), [np.array([5, (1 << 33) + 7])]
+    (row,) = lm._blocks("gram", 2, [key, key], n, 1, np.zeros(2, np.int64))
+    whole = lm._merge(2, 1, None)(lm.pa.Table.from_batches([lm._batch([row, row])]))
+    done = next(r for r in whole.to_pylist() if r["kind"] == "done")
+    raw = np.frombuffer(done["data"], np.uint8)
+    assert raw[:8].view(np.uint64)[0] == 8 and sorted(raw[24:40].view(np.uint64).tolist()) == [10, (1 << 34) + 14]
+    assert done["stats"][6] == 2 * (12 + (1 << 33))
+    small = lm._stored(None, "word", 1, 0, key, [np.array([1, 2]), np.array([3, 4])])
+    assert len(small) == 8 + 16 + 16
+
+
 class Brute:
     """The model from its definition, in dictionaries."""
 

@@ -29,9 +29,19 @@ from trajcrowd.llm.near_duplicates import word_hashes
 BEGIN, END = np.uint64(0x1D8AF066F4E5C2A7), np.uint64(0x7A5662E5D3D94F1B)
 #: Tokens reduced at once in a worker, UTF-8 bytes of text per bucket, buckets at least, parts of a context.
 TOKENS_AT_ONCE, BUCKET_BYTES, LEAST_BUCKETS, SPREAD = 1 << 21, 8 << 20, 64, 16
+#: Numbers of a block or file are 4 bytes wide, or 8 where one of them does not fit.
+NARROW, WIDE = 4, 8
 ROWS = "kind string, level int, bucket int, n long, stats array<long>, data binary"
 _C = (np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53), np.uint64(0x9E3779B97F4A7C15))
-COUNT = {"gram": (np.uint32,), "word": (np.uint32, np.uint32), "context": (np.uint32,) * 4}
+COUNT = {"gram": 1, "word": 2, "context": 4}
+
+
+def _width(numbers: list[np.ndarray]) -> int:
+    return WIDE if any(len(x) and int(x.max()) >= 1 << 32 for x in numbers) else NARROW
+
+
+def _whole(width: int) -> type:
+    return np.uint64 if width == WIDE else np.uint32
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -51,7 +61,8 @@ def gram_keys(columns: list[np.ndarray]) -> np.ndarray:
 def bucket_of(columns: list[np.ndarray], buckets: int) -> np.ndarray:
     if len(columns) == 1:
         return (gram_keys(columns) % np.uint64(buckets)).astype(np.int64)
-    part = columns[-1] % np.uint64(SPREAD)
+    # a frequent context is followed by very many words: it is dealt over more buckets the more there are
+    part = columns[-1] % np.uint64(max(SPREAD, buckets // 8))
     return (_mix(gram_keys(columns[:-1]) + part * _C[2]) % np.uint64(buckets)).astype(np.int64)
 
 
@@ -86,8 +97,10 @@ def _blocks(kind: str, level: int, columns, numbers, buckets: int, bucket) -> It
     for b in range(buckets):
         lo, hi = int(cuts[b]), int(cuts[b + 1])
         if hi > lo:
-            data = b"".join(c[lo:hi].tobytes() for c in columns) + b"".join(x[lo:hi].astype(np.uint32).tobytes() for x in numbers)
-            yield (kind, level, b, hi - lo, None, data)
+            own = [x[lo:hi] for x in numbers]
+            width = _width(own)
+            data = b"".join(c[lo:hi].tobytes() for c in columns) + b"".join(x.astype(_whole(width)).tobytes() for x in own)
+            yield (kind, level, b, hi - lo, [-width], data)
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
@@ -126,8 +139,10 @@ def _file(folder: str, kind: str, level: int, bucket: int) -> str:
     return os.path.join(folder, f"{kind}-{level}-{bucket}.bin")
 
 
-def _stored(folder: str | None, kind: str, level: int, bucket: int, arrays: list[np.ndarray]) -> bytes | None:
-    data = b"".join(a.tobytes() for a in arrays)
+def _stored(folder: str | None, kind: str, level: int, bucket: int, key: np.ndarray, numbers: list[np.ndarray]) -> bytes | None:
+    """A width, the sorted keys, their numbers: as a file of the folder, or as bytes where there is none."""
+    width = _width(numbers)
+    data = np.uint64(width).tobytes() + key.tobytes() + b"".join(x.astype(_whole(width)).tobytes() for x in numbers)
     if folder is None:
         return data
     name = _file(folder, kind, level, bucket)
@@ -144,19 +159,19 @@ def _merge(order: int, buckets: int, folder: str | None):
         kind, level, bucket = rows.column("kind")[0].as_py(), rows.column("level")[0].as_py(), rows.column("bucket")[0].as_py()
         if kind == "done":
             return rows
-        parts = [(n.as_py(), memoryview(d.as_buffer())) for n, d in zip(rows.column("n"), rows.column("data"), strict=True)]
+        parts = [(n.as_py(), -w.as_py()[0], memoryview(d.as_buffer())) for n, w, d in zip(rows.column("n"), rows.column("stats"), rows.column("data"), strict=True)]
         n_cols = 1 if kind == "context" else level
         n_numbers = 4 if kind == "context" else 1 if level == order else 2
-        column = lambda i: np.concatenate([np.frombuffer(d, np.uint64, n, 8 * n * i) for n, d in parts])
-        number = lambda i: np.concatenate([np.frombuffer(d, np.uint32, n, 8 * n * n_cols + 4 * n * i) for n, d in parts]).astype(np.int64)
+        column = lambda i: np.concatenate([np.frombuffer(d, np.uint64, n, 8 * n * i) for n, _, d in parts])
+        number = lambda i: np.concatenate([np.frombuffer(d, _whole(w), n, 8 * n * n_cols + w * n * i).astype(np.int64) for n, w, d in parts])
         out: list[tuple] = []
         if kind == "context":
             key = column(0)
             order_ = np.argsort(key, kind="stable")
             key = key[order_]
             head = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-            sums = [np.add.reduceat(number(i)[order_], head).astype(np.uint32) for i in range(4)]
-            data = _stored(folder, "context", level, bucket, [key[head], *sums])
+            sums = [np.add.reduceat(number(i)[order_], head) for i in range(4)]
+            data = _stored(folder, "context", level, bucket, key[head], sums)
             out.append(("done", level, bucket, len(head), [1], data))
         else:
             columns = [column(i) for i in range(level)]
@@ -165,7 +180,7 @@ def _merge(order: int, buckets: int, folder: str | None):
             key, columns, uses, cont = _reduced(columns, uses, cont)
             stats = [0, *(int((cont == k).sum()) for k in (1, 2, 3, 4)), int(cont.sum()), int(uses.sum()), len(key)]
             name, numbers = ("word", [cont, uses]) if level == 1 else ("gram", [cont])
-            data = _stored(folder, name, level, bucket, [key, *(x.astype(np.uint32) for x in numbers)])
+            data = _stored(folder, name, level, bucket, key, numbers)
             out.append(("done", level, bucket, len(key), stats, data))
             if level > 1:
                 context = gram_keys(columns[:-1])
@@ -241,9 +256,9 @@ class Reader:
             raw = np.memmap(_file(self.folder, kind, level, bucket), np.uint8, "r")
         except (FileNotFoundError, ValueError):  # no grams in the bucket
             return None
-        numbers = len(COUNT[kind])
-        n = len(raw) // (8 + 4 * numbers)
-        return raw[: 8 * n].view(np.uint64), [raw[8 * n + 4 * n * i : 8 * n + 4 * n * (i + 1)].view(np.uint32) for i in range(numbers)]
+        width, raw, numbers = int(raw[:8].view(np.uint64)[0]), raw[8:], COUNT[kind]
+        n = len(raw) // (8 + width * numbers)
+        return raw[: 8 * n].view(np.uint64), [raw[8 * n + width * n * i : 8 * n + width * n * (i + 1)].view(_whole(width)) for i in range(numbers)]
 
     def numbers(self, kind: str, level: int, keys: np.ndarray, bucket: np.ndarray) -> list[np.ndarray]:
         """The numbers of each key, 0 where it is absent; equal keys are looked up once."""
@@ -251,7 +266,7 @@ class Reader:
         at = bucket[first]
         order = np.argsort(at, kind="stable")
         cuts = np.searchsorted(at[order], np.arange(self.model.buckets + 1))
-        out = [np.zeros(len(distinct), np.float64) for _ in COUNT[kind]]
+        out = [np.zeros(len(distinct), np.float64) for _ in range(COUNT[kind])]
         for b in np.flatnonzero(np.diff(cuts)):
             found = self.mapped(kind, level, int(b))
             if found is None or not len(found[0]):
@@ -345,8 +360,9 @@ def _scored(held):
 def score_texts(docs: DataFrame, model: Model) -> DataFrame:
     """(doc_id, n_tokens, n_known, base_score, score) for every row of ``docs`` (doc_id, text, ...).
 
-    A null text is an empty one: one token, the end. Scores are log10 probabilities of whole texts; the perplexity is
-    10 ** (-score / n_tokens). Repeated rows are scored each; other columns are ignored.
+    A null text is an empty one: one token, the end. Scores are log10 probabilities of whole texts of any length; the
+    perplexity is 10 ** (-score / n_tokens). Repeated rows are scored each, equal texts alike; an empty table gives an
+    empty result; other columns are ignored.
     """
     held = docs.sparkSession.sparkContext.broadcast(model)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(trimmed(_scored(held)), "doc_id long, n_tokens long, n_known long, base_score double, score double")

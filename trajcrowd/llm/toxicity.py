@@ -362,8 +362,11 @@ def within_budget(rows: list[tuple[int, int]], chars: int) -> list[tuple[int, in
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[int], float | None]:
     """At most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a hash of the id within
-    each class, wherever they stand in the table; and the share of toxic ones among all labels."""
-    picked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"), F.xxhash64("doc_id", F.lit(17)).alias("h")).dropDuplicates(["doc_id"])
+    each class, wherever they stand in the table; and the share of toxic ones among all labels. A document that is labelled
+    both ways is toxic; rows that repeat its id with other texts are texts of their own under its label."""
+    picked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"))
+    # of conflicting labels of a document the toxic one counts
+    picked = picked.groupBy("doc_id").agg(F.max("toxic").alias("toxic")).withColumn("h", F.xxhash64("doc_id", F.lit(17)))
     parts = [picked.where(F.col("toxic") == c).orderBy("h", "doc_id").limit(docs_per_class) for c in (0, 1)]
     chosen = parts[0].union(parts[1])  # at most twice docs_per_class rows
     whole = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("text IS NOT NULL")
