@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajcrowd.llm.common import fold, table, trimmed
+from trajcrowd.llm.common import fold, table, trim, trimmed
 from trajcrowd.llm.near_duplicates import forget_words, shingle_set, signature
 
 #: Weight of a unit of spread; the widest step between two letters of a triple.
@@ -185,14 +185,19 @@ def with_insertions(words: list[bytes]) -> dict[bytes, bytes]:
 
 def _squared_hinge(x: np.ndarray, y: np.ndarray, cost: np.ndarray, ridge: float) -> tuple[np.ndarray, float]:
     """Linear support vector machine with squared hinge loss, by Newton steps on the rows inside the margin."""
-    x = np.hstack((x, np.ones((len(x), 1), x.dtype)))
-    w, keep = np.zeros(x.shape[1]), ridge * np.eye(x.shape[1])
+    n = x.shape[1] + 1
+    w, keep = np.zeros(n), ridge * np.eye(n)
     keep[-1, -1] = 1e-6
     for _ in range(30):
-        inside = y * (x @ w) < 1
-        a = x[inside].astype(np.float64)
-        b = a * cost[inside][:, None]
-        fresh = np.linalg.solve(keep + b.T @ a, b.T @ y[inside])
+        gram, goal = keep.copy(), np.zeros(n)
+        # rows in portions: in double precision they are never held together
+        for i in range(0, len(x), 1024):
+            a = np.column_stack((x[i : i + 1024], np.ones(len(x[i : i + 1024])))).astype(np.float64)
+            inside = y[i : i + 1024] * (a @ w) < 1
+            b = a[inside] * cost[i : i + 1024][inside][:, None]
+            gram += b.T @ a[inside]
+            goal += b.T @ y[i : i + 1024][inside]
+        fresh = np.linalg.solve(gram, goal)
         if np.abs(fresh - w).max() < 1e-6:
             break
         w = 0.5 * w + 0.5 * fresh if _ > 10 else fresh
@@ -232,11 +237,14 @@ def train(texts: list[str], toxic: list[int], share: float | None = None, landma
     """Fits a machine whose scores are probabilities where ``share`` of all texts are toxic (that of ``toxic`` where it is
     not given); without both classes it answers the share of toxic texts for every text."""
     texts, toxic = without_copies(texts, toxic)
+    trim()
     y = np.asarray(toxic)
     if not len(y) or y.min() == y.max():
         share = float(y.mean()) if len(y) else 0.0
         return Machine(np.zeros(SIZE), 0.0, 0.0, math.log((share + 1e-3) / (1 - share + 1e-3)))
     vocabulary, owned = _words(texts)
+    del texts
+    trim()
     seen = np.zeros((2, len(vocabulary)), np.int64)
     for own, label in zip(owned, y, strict=True):
         seen[int(label), own] += 1
@@ -292,6 +300,8 @@ def train(texts: list[str], toxic: list[int], share: float | None = None, landma
         chosen = [vocabulary[own[np.argmax(value[own])]] for own in owned]
     top = np.array([value[own].max() for own in owned]) + bias
     slope, shift = _platt(top, y, share or float(y.mean()))
+    features.cache_clear()
+    trim()
     return Machine(weights, bias, slope, shift)
 
 
