@@ -38,7 +38,7 @@ def windows_of(item: list[bytes], size: int) -> Iterator[tuple[bytes, ...]]:
 _PAGES = {"parquet.page.size.row.check.min": "1", "parquet.page.size.row.check.max": "4"}
 SHARD = "doc_ids array<long>, doc_keys array<long>, doc_starts array<long>, doc_words array<long>, terms array<binary>, list_ends array<long>, postings binary"
 #: Candidate positions looked at together in a shard.
-CANDIDATES = 1 << 20
+CANDIDATES = 1 << 18
 #: How far apart the words of a proximity match may stand in the registered query.
 SLOP = 12
 
@@ -187,7 +187,7 @@ def search_shard(shard: _Shard, windows: Windows, slop: int | None = None) -> tu
 
 def _search(block, width: int, slop: int | None):
     """Per document: covered positions as runs, matched items, and items matched by proximity."""
-    kinds = {"doc_id": pa.int64(), "key": pa.int64(), "shard": pa.int64(), "place": pa.int32(), "n_words": pa.int64(), "runs": pa.list_(pa.int64()), "items": pa.list_(pa.string()), "near_items": pa.list_(pa.string())}
+    kinds = {"doc_id": pa.int64(), "key": pa.int64(), "shard": pa.int64(), "place": pa.int32(), "n_words": pa.int64(), "runs": pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])), "items": pa.list_(pa.string()), "near_items": pa.list_(pa.string())}
     schema = pa.schema(list(kinds.items()))
 
     def named(owners, bounds, window, at):
@@ -217,36 +217,22 @@ def _search(block, width: int, slop: int | None):
                     if d in items:
                         own = hit[shard.starts[d] : shard.starts[d] + shard.sizes[d]].astype(np.int8)
                         step = np.diff(np.concatenate(([0], own, [0])))
-                        runs = np.stack((np.flatnonzero(step == 1), np.flatnonzero(step == -1)), 1).ravel().tolist()
+                        runs = [{"start": i, "end": j} for i, j in zip(np.flatnonzero(step == 1).tolist(), np.flatnonzero(step == -1).tolist(), strict=True)]
                     out.append({"doc_id": row["doc_ids"][d], "key": row["doc_keys"][d], "shard": row["shard"], "place": d, "n_words": row["doc_words"][d], "runs": runs, "items": sorted(items.get(d, ())), "near_items": sorted(near_items.get(d, ()))})
                 yield pa.RecordBatch.from_pylist(out, schema=schema)
 
     return run
 
 
-def _covered(lists) -> int:
-    end, total = -1, 0
-    for a, b in sorted((r[i], r[i + 1]) for r in lists for i in range(0, len(r), 2)):
-        total += max(0, b - max(a, end))
-        end = max(end, b)
-    return total
+def _covered(spans):
+    """Words in the union of sorted ``spans``: each adds what lies beyond the furthest end before it."""
+    begin = F.struct(F.lit(0).cast("long").alias("end"), F.lit(0).cast("long").alias("total"))
 
+    def add(state, span):
+        fresh = span["end"] - F.greatest(span["start"], state["end"])
+        return F.struct(F.greatest(state["end"], span["end"]).alias("end"), (state["total"] + F.greatest(fresh, F.lit(0))).alias("total"))
 
-FOUND = "doc_id long, key long, n_words long, n_hit long, items array<string>, n_near long, runs array<long>"
-
-
-def _merge(batches):
-    """One row per document from the rows of one or more blocks of windows."""
-    schema = pa.schema([("doc_id", pa.int64()), ("key", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("items", pa.list_(pa.string())), ("n_near", pa.int64()), ("runs", pa.list_(pa.int64()))])
-    for batch in batches:
-        out = []
-        for r in batch.to_pylist():
-            runs = [x for x in r["runs"] if x]
-            out.append({
-                "doc_id": r["doc_id"], "key": r["key"], "n_words": r["n_words"], "n_hit": _covered(runs), "runs": sorted(y for x in runs for y in x) if len(runs) > 1 else (runs[0] if runs else []),
-                "items": sorted({x for part in r["items"] for x in part}), "n_near": len({x for part in r["near_items"] for x in part}),
-            })
-        yield pa.RecordBatch.from_pylist(out, schema=schema)
+    return F.aggregate(spans, begin, add, lambda state: state["total"])
 
 
 def _windows(size: int):
@@ -271,7 +257,8 @@ def benchmark_windows(benchmark: DataFrame, size: int) -> DataFrame:
 def find_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10, slop: int | None = None, block_windows: int = BLOCK_WINDOWS) -> DataFrame:
     """(doc_id, key, n_words, n_hit, items, n_near, runs) for every row of ``docs``; ``key`` is a hash of the text.
 
-    ``n_hit`` counts the words inside any occurrence of a benchmark window, ``runs`` bounds them by word numbers,
+    ``n_hit`` counts the words inside any occurrence of a benchmark window, ``runs`` bounds them by word numbers (sorted;
+    runs of different blocks of windows may overlap),
     ``items`` lists the items with occurring windows as sorted strings, and ``n_near`` counts items of which a window
     has all its words within ``slop`` positions of its rarest one (0 without ``slop``; of words equally rare the first
     counts as rarest). Null texts have no words, texts may be of any length; items without words or id have no
@@ -281,7 +268,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10, slop: int
     the workers one after another, whatever the size of the benchmark; each block searches the stored lists once.
     """
     spark, gap = docs.sparkSession, max(size, slop or 0)
-    found_schema = "doc_id long, key long, shard long, place int, n_words long, runs array<long>, items array<string>, near_items array<string>"
+    found_schema = "doc_id long, key long, shard long, place int, n_words long, runs array<struct<start:long,end:long>>, items array<string>, near_items array<string>"
     lists = ["runs", "items", "near_items"]
     windows = benchmark_windows(benchmark, size)
     blocks = max(1, -(-windows.count() // block_windows))
@@ -292,11 +279,10 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10, slop: int
         block = spark.sparkContext.broadcast(([list(map(bytes, r["window"])) for r in rows], [r["items"] for r in rows]))
         found = index.mapInArrow(trimmed(_search(block, size, slop)), found_schema)
         parts = found if blocks == 1 else written(found, "hits") if parts is None else parts.union(written(found, "hits"))
-    if blocks == 1:
-        merged = parts.withColumns({c: F.array(c) for c in lists})
-    else:
-        merged = parts.groupBy("shard", "place", "doc_id", "key", "n_words").agg(*(F.collect_list(c).alias(c) for c in lists))  # a row per block
-    return merged.select("doc_id", "key", "n_words", *lists).mapInArrow(_merge, FOUND)
+    if blocks > 1:
+        parts = parts.groupBy("shard", "place", "doc_id", "key", "n_words").agg(*(F.flatten(F.collect_list(c)).alias(c) for c in lists))  # a row per block
+    merged = parts.withColumns({c: F.array_sort(F.array_distinct(c)) for c in lists})
+    return merged.select("doc_id", "key", "n_words", _covered(F.col("runs")).alias("n_hit"), "items", F.size("near_items").cast("long").alias("n_near"), "runs")
 
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame, size: int = 10) -> DataFrame:
