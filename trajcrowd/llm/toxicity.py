@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import functools
 import math
+import pickle
 import unicodedata
 from collections import Counter
 
@@ -370,10 +371,11 @@ def within_budget(rows: list[tuple[int, int]], chars: int) -> list[tuple[int, in
     return sorted(out)
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[int], float | None]:
-    """At most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a hash of the id within
-    each class, wherever they stand in the table; and the share of toxic ones among all labels. A document that is labelled
-    both ways is toxic; rows that repeat its id with other texts are texts of their own under its label."""
+def sample_rows(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[DataFrame, float | None]:
+    """(place, toxic, text) of at most ``docs_per_class`` labelled texts of each class and ``chars`` characters, the least by a
+    hash of the id within each class, wherever they stand in the table; and the share of toxic ones among all labels. A
+    document that is labelled both ways is toxic; rows that repeat its id with other texts are texts of their own under its
+    label."""
     picked = labels.where("toxic IN (0, 1) AND doc_id IS NOT NULL").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"))
     # of conflicting labels of a document the toxic one counts
     picked = picked.groupBy("doc_id").agg(F.max("toxic").alias("toxic")).withColumn("h", F.xxhash64("doc_id", F.lit(17)))
@@ -383,12 +385,35 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SA
     sizes = whole.join(F.broadcast(chosen), "doc_id").select("h", "doc_id", F.xxhash64("text").alias("t"), "toxic", F.length("text").alias("size")).dropDuplicates(["doc_id", "t"])
     order = ["h", "doc_id", "t"]
     found = sorted(r for c in (0, 1) for r in sizes.where(F.col("toxic") == c).orderBy(*order).limit(docs_per_class).collect())
-    taken = [(found[i].doc_id, found[i].t, i, size) for i, size in within_budget([(r.toxic, r.size) for r in found], chars)]
-    keys = docs.sparkSession.createDataFrame(taken, "doc_id long, t long, place int, size int")
-    rows = whole.withColumn("t", F.xxhash64("text")).join(F.broadcast(keys), ["doc_id", "t"]).select("place", F.expr("left(text, size)").alias("text")).dropDuplicates(["place"])
-    texts = {r.place: r.text for r in rows.toLocalIterator()}
+    taken = [(found[i].doc_id, found[i].t, i, found[i].toxic, size) for i, size in within_budget([(r.toxic, r.size) for r in found], chars)]
+    keys = docs.sparkSession.createDataFrame(taken, "doc_id long, t long, place int, toxic int, size int")
+    rows = whole.withColumn("t", F.xxhash64("text")).join(F.broadcast(keys), ["doc_id", "t"]).select("place", "toxic", F.expr("left(text, size)").alias("text")).dropDuplicates(["place"])
     n = {r.toxic: r["count"] for r in picked.groupBy("toxic").count().collect()}  # two rows
-    return [texts[i] for i in sorted(texts)], [found[i].toxic for i in sorted(texts)], n[1] / (n[0] + n[1]) if len(n) == 2 else None
+    return rows, n[1] / (n[0] + n[1]) if len(n) == 2 else None
+
+
+def labelled_sample(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS, chars: int = SAMPLE_CHARS) -> tuple[list[str], list[int], float | None]:
+    """The texts and labels of ``sample_rows`` in the order of their places."""
+    rows, share = sample_rows(docs, labels, docs_per_class, chars)
+    held = sorted(rows.toLocalIterator())
+    return [r.text for r in held], [r.toxic for r in held], share
+
+
+def _training(share: float | None):
+    def run(table):
+        table = table.sort_by("place")
+        machine = train(table.column("text").to_pylist(), table.column("toxic").to_pylist(), share)
+        trim()
+        return pa.table([pa.array([pickle.dumps(machine)], pa.binary())], names=["machine"])
+
+    return run
+
+
+def learnt(docs: DataFrame, labels: DataFrame, docs_per_class: int = SAMPLE_DOCS) -> Machine:
+    """A machine trained by one task, which holds the sample (its size is bounded); the driver sees the machine alone."""
+    rows, share = sample_rows(docs, labels, docs_per_class)
+    found = rows.groupBy().applyInArrow(_training(share), "machine binary").first()
+    return pickle.loads(bytes(found.machine)) if found else train([], [], share)
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, parts: int = 5, docs_per_class: int = SAMPLE_DOCS) -> DataFrame:
@@ -397,8 +422,7 @@ def score_documents(docs: DataFrame, labels: DataFrame, parts: int = 5, docs_per
     Only labels of documents outside the held-out fold are learnt from. Empty and null texts are scored as texts
     with one empty word. Repeated rows are scored each; other columns are ignored; an empty table gives no rows.
     """
-    texts, toxic, share = labelled_sample(docs, labels.where(fold(F.col("doc_id"), parts) != 0), docs_per_class)
-    return apply_machine(docs, train(texts, toxic, share), parts)
+    return apply_machine(docs, learnt(docs, labels.where(fold(F.col("doc_id"), parts) != 0), docs_per_class), parts)
 
 
 def apply_machine(docs: DataFrame, machine: Machine, parts: int = 5) -> DataFrame:
@@ -409,8 +433,7 @@ def apply_machine(docs: DataFrame, machine: Machine, parts: int = 5) -> DataFram
 
 def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5) -> DataFrame:
     """The rows of ``docs``, all columns, whose score is below ``threshold``."""
-    texts, toxic, share = labelled_sample(docs, labels)
-    held = docs.sparkSession.sparkContext.broadcast(train(texts, toxic, share))
+    held = docs.sparkSession.sparkContext.broadcast(learnt(docs, labels))
     place = docs.columns.index("text")
 
     def run(batches):
