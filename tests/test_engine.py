@@ -263,3 +263,39 @@ def test_monotone_thresholds(spark, small):
     a, b = (rangesearch.edges(strong, members, d, "mbr_side", index="bucket") for d in (p.delta // 2, p.delta))
     assert a.exceptAll(b).count() == 0
     assert cr.supported(clusters, p.m_c + 2).exceptAll(strong).count() == 0
+
+
+def test_crowded_ticks_take_memory_for_points_not_for_pairs(monkeypatch):
+    """60 copies of every object at its place: 100 million near pairs, which once were held in one array."""
+    import tracemalloc
+
+    import numpy as np
+
+    rng = np.random.default_rng(4)
+    xs, ys = (np.tile(rng.integers(0, 200, 170), 60) for _ in "xy")
+    ids = np.arange(len(xs))
+    tracemalloc.start()
+    cluster, at = snapshot.cluster_rows(ids, xs, ys, 400, 5, "lowest")
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert set(cluster.tolist()) == {0} and sorted(at.tolist()) == ids.tolist() and peak < 100e6
+    # against plain definitions, and whatever the size of a block
+    for block in (1 << 20, 5):
+        monkeypatch.setattr(snapshot, "PAIR_BLOCK", block)
+        for _ in range(60):
+            n, eps, least = int(rng.integers(1, 40)), int(rng.integers(1, 12)), int(rng.integers(1, 7))
+            ids, xs, ys = rng.permutation(99)[:n], rng.integers(-20, 20, n), rng.integers(-20, 20, n)
+            gap = (xs[:, None] - xs) ** 2 + (ys[:, None] - ys) ** 2
+            near = gap <= eps * eps
+            core = near.sum(1) >= least
+            label = np.where(core, ids, 99)
+            for _ in range(n):
+                label = np.where(core, np.where(near & core, label, 99).min(1), 99)
+            inner = {(int(label[k]), k) for k in range(n) if core[k]}
+            reach = {k: [(int(gap[k, j]), int(label[j])) for j in range(n) if near[k, j] and core[j]] for k in range(n) if not core[k]}
+            want = {
+                "none": inner, "all": inner | {(c, k) for k, r in reach.items() for _, c in r},
+                "lowest": inner | {(min(c for _, c in r), k) for k, r in reach.items() if r}, "nearest": inner | {(min(r)[1], k) for k, r in reach.items() if r},
+            }
+            for border, rows_ in want.items():
+                assert sorted(snapshot.cluster_points(ids, xs, ys, eps, least, border)) == sorted(rows_)
