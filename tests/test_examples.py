@@ -15,6 +15,7 @@ from trajcrowd.operators import patterns
 from trajcrowd.operators.crowds import count_paths, list_paths
 from trajcrowd.plans import examples
 from trajcrowd.schema import GatheringParams
+from trajcrowd.sources import trajectories as src_tables
 
 
 def rows(df):
@@ -176,3 +177,33 @@ def test_params_are_checked():
         GatheringParams(1, 1, 1, 0, 10, 1, 1)
     with pytest.raises(ValueError):
         GatheringParams(1, 1, 1, 1, 2, 1, 1)
+
+
+MOVED = ["worked_example_1", "worked_example_2", "worked_example_3", "worked_example_5", "worked_example_6", "worked_example_7", "w9_detect_vs_length"]
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_examples_read_given_tables(spark, name):
+    """They once made their data up."""
+    from trajcrowd.plans import catalogue
+    from trajcrowd.runtime import forget
+
+    sf = "/root/testdata/sf0.01"
+    forget(spark)
+    source = catalogue.queries()[name]
+    seen = []
+    read = src_tables.read_table
+    src_tables.read_table = lambda s, d, t: seen.append(t) or read(s, d, t)
+    try:
+        got = source(spark, sf)
+    finally:
+        src_tables.read_table = read
+    assert {"events", "lineitem"} & set(seen)
+    found = rows(got)
+    assert found
+    if name in catalogue.oracle_sql():
+        duckdb = pytest.importorskip("duckdb")
+        db = duckdb.connect()
+        for t in ("events", "lineitem", "supplier", "nation", "orders"):
+            db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+        assert found == sorted(map(tuple, db.execute(catalogue.oracle_sql()[name]).fetchall()))
