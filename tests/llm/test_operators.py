@@ -585,3 +585,13 @@ def test_pipeline(spark, docs, texts, tmp_path):
     assert "[secret]" in after[7].text and after[7].n_chars == len(after[7].text)
     packed = kept.toPandas()
     assert set(packed.doc_id) == set(after) and corpus_pipeline.run(spark, str(tmp_path)).count() == len(packed)
+
+
+def test_rounds_let_go_of_what_the_driver_holds(spark, monkeypatch):
+    """Every round broadcasts; the driver's JVM collects those of earlier rounds before the next one."""
+    from trajcrowd.llm import common
+
+    calls, real = [], common.let_go
+    monkeypatch.setattr(common, "let_go", lambda s: calls.append(1) or real(s))
+    found = common.components(spark.createDataFrame([(i, i + 1) for i in range(6)], "a long, b long"), "chain").collect()
+    assert {r.component for r in found} == {0} and len(calls) >= 2

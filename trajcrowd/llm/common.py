@@ -129,6 +129,7 @@ def components(edges: DataFrame, tag: str, max_rounds: int = 64) -> DataFrame:
         mark = after.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         discard(current)
         current, total = after, mark[0]
+        let_go(current.sparkSession)
         if mark == seen:
             break
         seen = mark
@@ -156,6 +157,12 @@ def trim() -> None:
         libc.malloc_trim(0)
 
 
+def let_go(spark: SparkSession) -> None:
+    """Has the driver's JVM collect what earlier jobs left: broadcast tables and shuffles of plans that nothing refers to
+    any more are only taken out of memory once their handles are collected, which short jobs by themselves never cause."""
+    spark.sparkContext._jvm.System.gc()
+
+
 def trimmed(run):
     """``run`` over Arrow batches, followed by ``trim`` after every batch of the input."""
 
