@@ -595,3 +595,17 @@ def test_rounds_let_go_of_what_the_driver_holds(spark, monkeypatch):
     monkeypatch.setattr(common, "let_go", lambda s: calls.append(1) or real(s))
     found = common.components(spark.createDataFrame([(i, i + 1) for i in range(6)], "a long, b long"), "chain").collect()
     assert {r.component for r in found} == {0} and len(calls) >= 2
+
+
+def test_few_edges_take_no_rounds(spark, monkeypatch):
+    """Up to a bound one task joins all edges, without a broadcast in the driver; it gives what the rounds give."""
+    from trajcrowd.llm import common
+
+    rng = random.Random(4)
+    edges = [(rng.randrange(-300, 300), rng.randrange(-300, 300)) for _ in range(260)] + [(i, i + 1) for i in range(1000, 1300)] + [(2000, i) for i in range(1900, 2100)] + [(5000, 5000)]
+    rng.shuffle(edges)
+    df = spark.createDataFrame(edges, "a long, b long")
+    rounds = sorted(common.components(df, "t", local_edges=0).collect())
+    monkeypatch.setattr(common, "hot_join", None)
+    assert sorted(common.components(df, "t").collect()) == rounds and len(rounds) > 700
+    assert common.components(df.where("a = b"), "t").collect() == []

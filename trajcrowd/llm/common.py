@@ -8,6 +8,7 @@ import shutil
 import tempfile
 import uuid
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -104,9 +105,39 @@ def hot_join(left: DataFrame, right: DataFrame, keys: list[str], total: int, wei
     return fast.union(slow)
 
 
-def components(edges: DataFrame, tag: str, max_rounds: int = 64) -> DataFrame:
+#: Edges up to which one task finds all components: some 200 MB of a worker, where rounds cost the driver plans and broadcasts.
+LOCAL_EDGES = 1 << 21
+
+
+def least_reachable(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct nodes of the edges (a, b), in order, and the least node that each reaches."""
+    nodes, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    label = np.arange(len(nodes))
+    while True:
+        left, right = label[x], label[y]
+        apart = left != right
+        if not apart.any():
+            return nodes, nodes[label]
+        x, y, left, right = x[apart], y[apart], left[apart], right[apart]
+        np.minimum.at(label, np.maximum(left, right), np.minimum(left, right))
+        while (label != (up := label[label])).any():
+            label = up
+
+
+def _in_one_task(batches):
+    parts = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
+    if parts:
+        nodes, least = least_reachable(*(np.concatenate(x) for x in zip(*parts, strict=True)))
+        for at in range(0, len(nodes), 1 << 16):
+            yield pa.RecordBatch.from_arrays([pa.array(c[at : at + (1 << 16)], pa.int64()) for c in (nodes, least)], names=["node", "component"])
+    trim()
+
+
+def components(edges: DataFrame, tag: str, max_rounds: int = 64, local_edges: int | None = None) -> DataFrame:
     """(node, component): the smallest node reachable over undirected ``edges`` (a, b); nodes without edges are absent.
 
+    Up to ``local_edges`` distinct edges (``LOCAL_EDGES``) are joined in one task; more take rounds of joins.
     Large-star and small-star rounds: every round links a node's larger (then smaller) neighbours to the least node
     near it, so that a chain shortens geometrically and a star is already done. A node with very many neighbours is
     aggregated by minimum, which is combined before the shuffle, and its edges meet that minimum by broadcast (see
@@ -114,6 +145,13 @@ def components(edges: DataFrame, tag: str, max_rounds: int = 64) -> DataFrame:
     """
     current = written(edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct(), f"{tag}-edges")
     seen, total = None, current.count()
+    let_go(current.sparkSession)
+    if total <= (LOCAL_EDGES if local_edges is None else local_edges):
+        long = current.select(F.col("a").cast("long"), F.col("b").cast("long"))
+        found = written(long.repartition(1).mapInArrow(_in_one_task, "node long, component long"), tag)
+        discard(current)
+        let_go(current.sparkSession)
+        return found
     for _ in range(max_rounds if total else 0):
         both = current.union(current.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("w")).select("a", F.least("a", "m").alias("m"), "w")
