@@ -299,3 +299,24 @@ def test_crowded_ticks_take_memory_for_points_not_for_pairs(monkeypatch):
             }
             for border, rows_ in want.items():
                 assert sorted(snapshot.cluster_points(ids, xs, ys, eps, least, border)) == sorted(rows_)
+
+
+def test_workers_give_back_what_large_groups_took(spark, monkeypatch):
+    """Kernels of ticks, graphs and crowds reach Spark wrapped, and a group of many rows ends with its memory given back."""
+    from trajcrowd import runtime
+    from trajcrowd.operators import gatherings, graph
+
+    calls = []
+    monkeypatch.setattr(runtime, "trim", lambda: calls.append(1))
+    assert runtime.tidy(len)(range(runtime.LARGE_GROUP)) == runtime.LARGE_GROUP and calls == [1]
+    assert runtime.tidy(len)(range(3)) == 3 and calls == [1]
+    wrapped = []
+    for module in (snapshot, graph, gatherings):
+        monkeypatch.setattr(module, "tidy", lambda f: wrapped.append(f.__qualname__.split(".")[0]) or runtime.tidy(f))
+    pos = spark.createDataFrame([(0, i, i, 0, False) for i in range(9)], "tick int, object_id long, x long, y long, virtual boolean")
+    members = snapshot.cluster_members(pos, 1, 2, mode="local")
+    assert len({r.cluster_id for r in members.collect()}) == 1
+    graph.components(spark.createDataFrame([(1, 2)], "a long, b long"), []).collect()
+    crowds = spark.createDataFrame([("x", 0, 0, 1, "0:0")], "crowd_id string, start_tick int, end_tick int, length int, path string")
+    gatherings.search(crowds, members, GatheringParams(1, 2, 1, 1, 3, 1, 1))
+    assert wrapped == ["_local", "_joined", "_local"]
