@@ -108,6 +108,23 @@ def test_explosion_is_refused(spark, small):
         cr.enumerate_paths(f.edges(spark, SF, p), p.k_c, max_paths=1).collect()
 
 
+def test_all_crowds_are_counted_without_listing(spark, small):
+    f, p, _, clusters = small
+    edge, strong = f.edges(spark, SF, p), f.supported(spark, SF, p)
+    for k in (2, p.k_c):
+        listed = cr.all_crowds(cr.enumerate_paths(edge, k), k).groupBy("length").count()
+        assert rows(cr.all_crowds_count(strong, edge, k)) == rows(listed)
+    ones = cr.all_crowds_count(strong, edge, 1).where("length = 1")
+    assert rows(ones) == [(1, strong.count())]
+    # five clusters a tick, all close to all of the next: 5 ** n crowds of n clusters in each place, more than can be listed
+    full = spark.range(29).select(F.col("id").cast("int").alias("tick"), F.explode(F.sequence(F.lit(0), F.lit(4))).alias("src"))
+    full = full.withColumn("dst", F.explode(F.sequence(F.lit(0), F.lit(4))))
+    some = cr.all_crowds_count(strong, full.where("tick < 9"), 3)
+    assert some.dtypes == [("length", "bigint"), ("n", "bigint")] and rows(some) == sorted([(n, 5**n * (11 - n)) for n in range(3, 11)], key=str)
+    many = cr.all_crowds_count(strong, full, 3)
+    assert many.dtypes == [("length", "bigint"), ("n", "string")] and rows(many) == sorted([(n, str(5**n * (31 - n))) for n in range(3, 31)], key=str)
+
+
 def test_empty_input(spark, small):
     f, p, members, clusters = small
     none = clusters.where("false")
