@@ -3,6 +3,7 @@
 import math
 import random
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -108,6 +109,28 @@ def test_explosion_is_refused(spark, small):
         cr.enumerate_paths(f.edges(spark, SF, p), p.k_c, max_paths=1).collect()
 
 
+def test_paths_are_listed_in_blocks(monkeypatch):
+    monkeypatch.setattr(cr, "PATH_BLOCK", 100)
+    full = pd.DataFrame([(t, a, b) for t in range(5) for a in range(4) for b in range(4)], columns=["tick", "src", "dst"])
+    found = list(cr.path_blocks(full, 3, cr.MAX_PATHS))
+    assert max(map(len, found)) <= 100 and len(set(pd.concat(found)["path"])) == sum(map(len, found)) == 4**6
+
+
+def test_recursion_is_counted_first_and_has_no_row_limit(spark):
+    edge = spark.range(5).select(F.col("id").cast("int").alias("tick"), F.explode(F.sequence(F.lit(0), F.lit(3))).alias("src"))
+    edge = edge.withColumn("dst", F.explode(F.sequence(F.lit(0), F.lit(3)))).select("tick", F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"))
+    clusters = edge.select("tick", F.col("src").alias("cluster_id")).union(edge.select(F.col("tick") + 1, "dst")).distinct()
+    with pytest.raises(cr.PathExplosion, match="4096 paths in the component"):
+        cr.closed_crowds_sql(edge, clusters, 3, max_paths=4095)
+    before = spark.conf.get("spark.sql.cteRecursionRowLimit")
+    spark.conf.set("spark.sql.cteRecursionRowLimit", "1000")
+    try:
+        assert rows(cr.closed_crowds_sql(edge, clusters, 3)) == rows(cr.enumerate_paths(edge, 3))
+        assert spark.conf.get("spark.sql.cteRecursionRowLimit") == "1000"
+    finally:
+        spark.conf.set("spark.sql.cteRecursionRowLimit", before)
+
+
 def test_all_crowds_are_counted_without_listing(spark, small):
     f, p, _, clusters = small
     edge, strong = f.edges(spark, SF, p), f.supported(spark, SF, p)

@@ -66,11 +66,11 @@ class MaximalPaths:
     def terminate(self):
         import pandas as pd
 
-        from trajcrowd.operators.crowds import MAX_PATHS, _paths
+        from trajcrowd.operators.crowds import MAX_PATHS, path_blocks
 
         if self.rows:
-            found = _paths(self.k_c, MAX_PATHS)(pd.DataFrame(self.rows, columns=["tick", "src", "dst"]))
-            yield from found.itertuples(index=False, name=None)
+            for found in path_blocks(pd.DataFrame(self.rows, columns=["tick", "src", "dst"]), self.k_c, MAX_PATHS):
+                yield from found.itertuples(index=False, name=None)
 
 
 def register(spark: SparkSession) -> None:
