@@ -75,6 +75,24 @@ def test_edges_agree(spark, small):
     assert metrics.bound_violations(strong, members).count() == 0
 
 
+def test_crowded_places_are_compared_once(spark):
+    rng = random.Random(5)
+    at = [(t, c, 40 * c + rng.randrange(90), rng.randrange(60)) for t in range(3) for c in range(6) for _ in range(12)]
+    members = spark.createDataFrame([(t, c, 1000 * c + 100 * i + k, x, y) for k, (t, c, x, y) in enumerate(at) for i in range(5)], "tick int, cluster_id long, object_id long, x long, y long")
+    packed = gridindex.packed_cells(members, 40).select(F.aggregate("cells", F.lit(0), lambda n, c: n + F.size(c["points"])).alias("n"))
+    assert packed.agg(F.sum("n")).first()[0] == len(set(at))
+    places = {}
+    for t, c, x, y in at:
+        places.setdefault((t, c), set()).add((x, y))
+    far = lambda a, b: max(min((x - u) ** 2 + (y - v) ** 2 for u, v in b) for x, y in a)
+    clusters = snapshot.clusters(members)
+    for delta in (25, 40):
+        ahead = {(t, a, b): far(p, q) <= delta**2 for (t, a), p in places.items() for (u, b), q in places.items() if u == t + 1}
+        both = {(t, a, b): ok and far(places[t + 1, b], places[t, a]) <= delta**2 for (t, a, b), ok in ahead.items()}
+        assert rows(rangesearch.edges(clusters, members, delta, dist="directed")) == sorted((k for k, ok in ahead.items() if ok), key=str)
+        assert rows(rangesearch.edges(clusters, members, delta, packable=False)) == sorted((k for k, ok in both.items() if ok), key=str)
+
+
 def test_components_both_ways(spark):
     rng = random.Random(4)
     made = [(g, rng.randrange(60), rng.randrange(60)) for g in range(3) for _ in range(40)] + [(7, i, i + 1) for i in range(40)]
