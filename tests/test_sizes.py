@@ -8,7 +8,7 @@ from trajcrowd.plans import catalogue, fixtures
 
 SOURCE = "/root/testdata/sf0.01"
 #: Queries that once had other thresholds where the folder was named sf0.1.
-SAME = ["affect_candidates", "cluster_cells", "all_crowds_count", "bit_signatures", "border_nearest", "border_none", "closed_crowds_sql", "closed_crowds_sweep", "cluster_members", "edges_cell_cover_joins", "edges_centroid", "edges_directed", "edges_mbr_gap", "edges_mbr_side"]
+SAME = ["affect_candidates", "cluster_cells", "all_crowds_count", "bit_signatures", "border_nearest", "border_none", "closed_crowds_sql", "closed_crowds_sweep", "cluster_members", "edges_cell_cover_joins", "edges_centroid", "edges_directed", "edges_mbr_gap", "edges_mbr_side", "worked_example_7"]
 
 
 def rows(df):
